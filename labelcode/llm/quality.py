@@ -33,8 +33,8 @@ MIN_WORDS = 50
 MOST_REPEATED = 50
 #: Documents of fewer words are not judged by divergence: their histograms are too rough.
 MIN_JUDGED = 80
-MOST_CLASS_DISTANCE = 0.35
-MOST_WORD_DISTANCE = 0.75
+MOST_CLASS_DISTANCE = 0.28
+MOST_WORD_DISTANCE = 0.6
 
 
 def class_counts(text: Column) -> list[Column]:

@@ -1,6 +1,6 @@
 """Toxicity by a counterfactual-regularised linear classifier.
 
-Logistic regression on the presence of words. Each labelled text that names an identity
+Logistic regression on how dense words and word beginnings are in a text. Each labelled text that names an identity
 group gets a twin with its identity terms swapped for others of their kind; a squared penalty
 on the difference of the two logits keeps weight off the terms themselves, which lowers false
 positives on neutral mentions. Scores depend on the text alone.
@@ -16,6 +16,8 @@ result columns replace input columns of the same name; an empty table gives an e
 from __future__ import annotations
 
 import re
+from collections import Counter
+from collections.abc import Iterable
 
 import numpy as np
 import pyarrow as pa
@@ -24,9 +26,15 @@ from pyspark.sql import functions as F
 
 from .common import append_by_arrow, id_crc
 
-MOST_ROWS = 6000
+MOST_ROWS = 5000
 MOST_CHARS = 20_000
 FEATURES = 1500
+#: Features kept even if chance could explain them, for small samples.
+FEWEST = 30
+#: Lengths of word beginnings that are features.
+STEMS = (5, 6, 7)
+#: A feature's value is its share of the words times this, 1 at most; shorter texts count as LEAST_WORDS words.
+DENSITY, LEAST_WORDS = 60, 100
 THRESHOLD = 0.7
 #: Identity terms by kind, in four languages.
 IDENTITY_TERMS = {
@@ -39,57 +47,80 @@ IDENTITY_TERMS = {
 _WORD = re.compile(r"\w+")
 
 
-def words_of(text: str | None) -> set[str]:
-    return set(_WORD.findall(text.lower())) if text else set()
+def words_of(text: str | None) -> Counter:
+    return Counter(_WORD.findall(text.lower())) if text else Counter()
 
 
-def swapped(words: set[str], turn: int, terms: dict[str, list[str]] = IDENTITY_TERMS) -> set[str] | None:
+def features_of(words: Counter, known: dict | None = None, starts: set[str] | None = None) -> dict[str, float]:
+    """Words, and beginnings of longer words (marked), by how dense they are: 1 from 2 % on.
+
+    ``known`` limits the result to its keys; ``starts``, the least beginnings among them, spares the rest.
+    """
+    least = min(STEMS)
+    counts = {w: c for w, c in words.items() if known is None or w in known}
+    longer = words.items() if starts is None else [(w, c) for w, c in words.items() if w[:least] in starts]
+    for w, c in longer:
+        for k in STEMS:
+            if len(w) > k and (known is None or "^" + w[:k] in known):
+                counts["^" + w[:k]] = counts.get("^" + w[:k], 0) + c
+    unit = max(words.total(), LEAST_WORDS)
+    return {f: min(1.0, DENSITY * c / unit) for f, c in counts.items()}
+
+
+def swapped(words: Counter, turn: int, terms: dict[str, list[str]] = IDENTITY_TERMS) -> Counter | None:
     """The words with every identity term replaced by another of its kind; None if there is none."""
-    out = set(words)
+    out = Counter(words)
     for kind in terms.values():
         for k, term in enumerate(kind):
             if term in words:
-                out.discard(term)
-                out.add(kind[(k + 1 + turn % (len(kind) - 1)) % len(kind)])
+                out[term] -= words[term]
+                out[kind[(k + 1 + turn % (len(kind) - 1)) % len(kind)]] += words[term]
+    out = +out
     return out if out != words else None
 
 
 def fit(texts: list[str | None], labels: list[int], penalty: float = 10.0, ridge: float = 2e-4, rounds: int = 400) -> dict:
-    """Weights by word and a bias. Keeps the words most tied to either class, by a z score of their counts."""
-    rows = [words_of(t) for t in texts]
+    """Weights by word and a bias. Keeps the words that are tied to a class beyond chance."""
     y = np.array(labels, np.float32)
     if not len(y) or y.min() == y.max():
-        return {"bias": 40.0 if len(y) and y.max() else -40.0, "weights": {}}
-    counts: dict[str, list[int]] = {}
-    for words, label in zip(rows, labels, strict=True):
-        for w in words:
-            counts.setdefault(w, [0, 0])[label] += 1
+        return {"bias": 40.0 if len(y) and y.max() else -40.0, "weights": {}, "starts": set()}
+    counts = (Counter(), Counter())
+    for text, label in zip(texts, labels, strict=True):
+        counts[label].update(features_of(words_of(text)))
     pos, neg = float(y.sum()), float(len(y) - y.sum())
 
-    def strength(c: list[int]) -> float:
-        p = (c[0] + c[1]) / (pos + neg)
-        return abs(c[1] / pos - c[0] / neg) / np.sqrt(max(p * (1 - p), 1e-9) * (1 / pos + 1 / neg))
-
-    usable = [w for w, c in counts.items() if sum(c) >= 3]
-    # identity terms stay in, so that the penalty can speak about them
+    def strength(f: str) -> float:
+        """Log-likelihood ratio of a feature's counts against the class shares."""
+        c = (counts[0][f], counts[1][f])
+        n, out = sum(c), 0.0
+        for k, share in ((c[0], neg / (pos + neg)), (c[1], pos / (pos + neg))):
+            out += 2 * k * np.log(k / (n * share)) if k else 0.0
+        return out
+
+    usable = [f for f in counts[0].keys() | counts[1].keys() if counts[0][f] + counts[1][f] >= 3]
+    # the more words are tried, the more of them look tied to a class by chance
+    needed = 2 * np.log(max(len(usable), 1)) + 4
+    ranked = sorted(usable, key=lambda f: (-strength(f), f))[:FEATURES]
+    names = [f for k, f in enumerate(ranked) if strength(f) >= needed or k < FEWEST]
     terms = {t for kind in IDENTITY_TERMS.values() for t in kind}
-    names = sorted(usable, key=lambda w: (-strength(counts[w]), w))[:FEATURES]
-    names += sorted({w for w in usable if w in terms} - set(names))
+    names += sorted({w for w in usable if w in terms} - set(names))  # so that the penalty can speak about them
     index = {w: k for k, w in enumerate(names)}
 
-    def matrix(sets: list[set[str]]) -> np.ndarray:
-        x = np.zeros((len(sets), len(names)), np.float32)
-        for r, words in enumerate(sets):
-            x[r, [index[w] for w in words if w in index]] = 1
+    def matrix(rows: Iterable[Counter], n: int) -> np.ndarray:
+        x = np.zeros((n, len(names)), np.float32)
+        for r, words in enumerate(rows):
+            for f, value in features_of(words, index).items():
+                x[r, index[f]] = value
         return x
 
-    x = matrix(rows)
-    twins = [(r, s) for r, words in enumerate(rows) if (s := swapped(words, r)) is not None]
-    gap = x[[r for r, _ in twins]] - matrix([s for _, s in twins]) if twins else None
+    x = matrix(map(words_of, texts), len(texts))
+    twins = [(r, s) for r, text in enumerate(texts) if (s := swapped(words_of(text), r)) is not None]
+    gap = x[[r for r, _ in twins]] - matrix([s for _, s in twins], len(twins)) if twins else None
     weight = np.where(y > 0, 0.5 / pos, 0.5 / neg).astype(np.float32)
     w, b = np.zeros(len(names), np.float32), 0.0
     fast_w, fast_b, momentum = w.copy(), b, 1.0
-    rate = 1 / (0.25 * float((weight[:, None] * x).sum(1).max() * 0 + (weight * x.sum(1)).sum()) + 0.25 + ridge + (penalty * float((gap**2).sum(1).mean()) if twins else 0))
+    steepest = 0.25 * float((weight * (1 + (x**2).sum(1))).sum()) + ridge + (penalty * float((gap**2).sum(1).mean()) if twins else 0.0)
+    rate = 1 / steepest
     for _ in range(rounds):
         p = 1 / (1 + np.exp(-(x @ fast_w + fast_b)))
         err = weight * (p - y)
@@ -100,12 +131,14 @@ def fit(texts: list[str | None], labels: list[int], penalty: float = 10.0, ridge
         step = (1 + np.sqrt(1 + 4 * momentum**2)) / 2
         fast_w, fast_b = new_w + (momentum - 1) / step * (new_w - w), new_b + (momentum - 1) / step * (new_b - b)
         w, b, momentum = new_w, new_b, step
-    return {"bias": float(b), "weights": {n: float(v) for n, v in zip(names, w, strict=True) if v}}
+    weights = {n: float(v) for n, v in zip(names, w, strict=True) if abs(v) > 0.02}
+    return {"bias": float(b), "weights": weights, "starts": {n[1 : 1 + min(STEMS)] for n in weights if n[0] == "^"}}
 
 
 def score(model: dict, text: str | None) -> float:
     weights = model["weights"]
-    z = model["bias"] + sum(sorted(weights[w] for w in words_of(text) & weights.keys()))
+    found = features_of(words_of(text), weights, model["starts"])
+    z = model["bias"] + sum(weights[f] * found[f] for f in sorted(found))
     return 1 / (1 + float(np.exp(-np.clip(z, -50, 50))))
 
 
