@@ -167,7 +167,7 @@ def louvain(edges: DataFrame, labels: DataFrame, seed: int = 0, engine: str | No
 
     'driver' gathers the label graph, after a check that it has at most DRIVER_EDGES edges; else 'distributed'.
     """
-    spark = edges.sparkSession
+    spark, edges, labels = edges.sparkSession, written(edges), written(labels)
     if engine is None:
         engine = "driver" if edges.limit(DRIVER_EDGES + 1).count() <= DRIVER_EDGES else "distributed"
     if engine == "distributed":

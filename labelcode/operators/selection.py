@@ -60,7 +60,7 @@ def sweep_uhl(y: DataFrame, dim: DataFrame, caps: list[int], hub_counts: list[in
     Clustering is label-sized and runs per configuration; examples are reduced to distinct label sets first.
     """
     spark = y.sparkSession
-    y = written(y)
+    y, dim = written(y), written(dim)
     n = y.select("ex_id").distinct().count()
     n_labels = dim.count()
     rows = []
