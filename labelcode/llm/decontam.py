@@ -113,6 +113,8 @@ def _block_hits(block: Block, maybe: np.ndarray, h: np.ndarray, first: np.ndarra
     k = np.minimum(np.searchsorted(block.keys, h[at]), len(block.keys) - 1)
     same = block.keys[k] == h[at]
     at, k = at[same], k[same]
+    if not len(at):
+        return none, none
     found_w, found_p = [], []
     fan = block.first[k + 1] - block.first[k]
     cut = 0
