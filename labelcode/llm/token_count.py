@@ -86,7 +86,7 @@ class Transducer:
 
     def prime(self, words: set[bytes]) -> None:
         """Compiles the emissions of one space and a word, for many words in one call of the library."""
-        new = list(words - self.after_space.keys())
+        new = [w for w in words if w not in self.after_space]
         if len(self.after_space) + len(new) > REMEMBERED:
             self.after_space = {b"": 1}
             new = list(words - {b""})

@@ -18,6 +18,7 @@ from __future__ import annotations
 
 import hashlib
 import io
+import re
 import struct
 import uuid
 import zlib
@@ -39,11 +40,43 @@ DICTIONARY_BYTES = 64 << 10
 #: Documents in the dictionary's training sample, and the most bytes of text of each.
 SAMPLE_DOCS, SAMPLE_TEXT = 400, 16 << 10
 #: Words whose ids a worker remembers.
-REMEMBERED = 400_000
+REMEMBERED = 1_200_000
+
+
+#: What a word of plain letters, digits and ASCII marks falls into, as the tokenizer's own rule cuts it.
+_CUT = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[a-zß-öø-ÿ]+|[0-9]|[!-/:-@\[-`{-~]+")
+_PLAIN = re.compile("[!-~À-ÖØ-öø-ÿ]*")
+_PROBES = r"""don't It'S a1b22 Ünïcode x--y. ß ''s hello e.g., WORLD'Lls ÿØå 3,14% a_b `~!@#$%^&*()[]{}|;:\",./?= 'vex 'D'm"""
+
+
+def byte_letters() -> dict[int, str]:
+    """The letter that stands for each byte in a byte-level vocabulary: itself if printable, else one from 256 on."""
+    shown = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    spare = (b for b in range(256) if b not in set(shown))
+    return {b: chr(b) for b in shown} | {b: chr(256 + k) for k, b in enumerate(spare)}
+
+
+class Recent(dict):
+    """A bounded memory in two generations: what is not used for a whole generation is forgotten."""
+
+    def __init__(self, most: int):
+        super().__init__()
+        self.most, self.older = most // 2, {}
+
+    def recall(self, keys: set) -> set:
+        """Makes the known among ``keys`` current; returns the unknown."""
+        new = {k for k in keys if k not in self}
+        if len(self) + len(new) > self.most:
+            self.older = dict(self)
+            self.clear()
+            new = keys
+        found = {k for k in new if k in self.older}
+        self.update([(k, self.older[k]) for k in found])
+        return new - found
 
 
 class WordEncoder:
-    """Ids of whole texts by way of their distinct words."""
+    """Ids of whole texts by way of their distinct words, and of these by way of the tokenizer's own pieces."""
 
     def __init__(self, path: str):
         import os
@@ -52,27 +85,59 @@ class WordEncoder:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.wide = self.tokenizer.get_vocab_size() > 1 << 16
-        self.kind = np.dtype("<u4" if self.wide else "<u2")
-        self.known: dict[bytes, bytes] = {}
+        self.kind = np.dtype("<u4" if self.tokenizer.get_vocab_size() > 1 << 16 else "<u2")
+        self.known, self.pieces = Recent(REMEMBERED), Recent(REMEMBERED)
+        self.letters = byte_letters()
         self.end = np.array([END_ID], self.kind).tobytes()
+        self.code = struct.Struct("<I" if self.kind.itemsize == 4 else "<H").pack
+        self.marks = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
+        # cutting and merging here must agree with the tokenizer on probes; if not, whole words go to it
+        probes = _PROBES.split()
+        self.short = self._whole(probes) == self._parted(probes)
+
+    def _whole(self, words: list[str]) -> list[bytes]:
+        many = getattr(self.tokenizer, "encode_batch_fast", self.tokenizer.encode_batch)
+        return [b"".join(map(self.code, e.ids)) for e in many(words, add_special_tokens=False)]
+
+    def _merged(self, piece: str) -> bytes:
+        spelt = piece if piece.isascii() else piece.encode().decode("latin-1").translate(self.letters)
+        return b"".join([self.code(t.id) for t in self.tokenizer.model.tokenize(spelt)])
+
+    def _parted(self, words: list[str]) -> list[bytes]:
+        cut = [_CUT.findall(w.lower()) for w in words]
+        for piece in self.pieces.recall(set().union(*cut)):
+            self.pieces[piece] = self._merged(piece)
+        get = self.pieces.__getitem__
+        return [b"".join(map(get, c)) for c in cut]
+
+    def learn(self, words: list[bytes]) -> None:
+        """Encodes new words: plain ones by pieces, all others whole."""
+        text = [w.decode() for w in words]
+        plain = [self.short and _PLAIN.fullmatch(t) is not None and not any(m in t for m in self.marks) for t in text]
+        for own, encode in ((True, self._parted), (False, self._whole)):
+            for at in range(0, len(words), 20_000):
+                rows = [k for k in range(at, min(at + 20_000, len(words))) if plain[k] == own]
+                if rows:
+                    self.known.update(zip([words[k] for k in rows], encode([text[k] for k in rows]), strict=True))
 
     def encode(self, texts: list[bytes]) -> list[bytes]:
         """Serialised ids of each text with the end id."""
         split = [t.split() for t in texts]
-        new = list({w for words in split for w in words} - self.known.keys())
-        if len(self.known) + len(new) > REMEMBERED:
-            self.known = {}
-            new = list({w for words in split for w in words})
-        many = getattr(self.tokenizer, "encode_batch_fast", self.tokenizer.encode_batch)
-        for at in range(0, len(new), 20_000):
-            part = new[at : at + 20_000]
-            for w, e in zip(part, many([x.decode() for x in part], add_special_tokens=False), strict=True):
-                self.known[w] = np.array(e.ids, self.kind).tobytes()
+        self.learn(list(self.known.recall(set().union(*split))))
         get = self.known.__getitem__
         return [b"".join(map(get, words)) + self.end for words in split]
 
 
+_ENCODERS: dict[str, WordEncoder] = {}
+
+
+def encoder(path: str) -> WordEncoder:
+    """One encoder for all tasks that a worker process runs."""
+    if path not in _ENCODERS:
+        _ENCODERS[path] = WordEncoder(path)
+    return _ENCODERS[path]
+
+
 def open_uri(uri: str) -> tuple[pafs.FileSystem, str]:
     return pafs.FileSystem.from_uri(uri if "://" in uri or uri.startswith("file:") else f"file://{uri}")
 
@@ -148,7 +213,7 @@ def _write(folder: str, tokenizer: str, held, id_type: pa.DataType):
         coder, writer, name = None, None, ""
         for batch in batches:
             if coder is None:
-                coder = WordEncoder(tokenizer)
+                coder = encoder(tokenizer)
                 name = f"{folder}/part-{part:06d}-{uuid.uuid4().hex}.tok"
                 fs, path = open_uri(name)
                 writer = FileWriter(fs.open_output_stream(path), held.value, coder.kind.itemsize, id_type)
