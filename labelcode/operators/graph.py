@@ -156,13 +156,13 @@ def _louvain_distributed(edges: DataFrame, labels: DataFrame, passes: int, seed:
         stale = 0 if q > best_q else stale + 1
         if q > best_q:
             best, best_q = new, q
-        if stale >= 3:
+        if stale >= 2:
             break
         now = new
     return best
 
 
-def louvain(edges: DataFrame, labels: DataFrame, seed: int = 0, engine: str | None = None, passes: int = 12) -> DataFrame:
+def louvain(edges: DataFrame, labels: DataFrame, seed: int = 0, engine: str | None = None, passes: int = 8) -> DataFrame:
     """clusters(label_id, cluster_id) of high modularity; names are the least label of each.
 
     'driver' gathers the label graph, after a check that it has at most DRIVER_EDGES edges; else 'distributed'.

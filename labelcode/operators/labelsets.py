@@ -57,7 +57,7 @@ def profile(y: DataFrame, n_examples: int | None = None) -> DataFrame:
     per_ex = sizes.agg(n.cast("long").alias("examples"), F.sum("c").alias("memberships"), F.max("c").alias("largest"), F.count_if(F.col("c") >= 2).alias("several"))
     labels = y.agg(F.count_distinct("label_id").alias("labels"))
     return per_ex.crossJoin(labels).select(
-        "examples", "labels", "largest", F.round(F.col("memberships") / F.col("examples"), 6).alias("mean_size"), F.round(F.col("several") / F.col("examples"), 6).alias("share_several")
+        "examples", "labels", "largest", F.round(F.try_divide("memberships", "examples"), 6).alias("mean_size"), F.round(F.try_divide("several", "examples"), 6).alias("share_several")
     )
 
 

@@ -81,7 +81,7 @@ def fp_rate_by_card(y: DataFrame, yhat: DataFrame, n_labels: int) -> DataFrame:
 def exclusivity(y: DataFrame, clusters: DataFrame) -> DataFrame:
     """(n, several, rate): examples that meet two clusters or more."""
     m = y.join(clusters.select("label_id", "cluster_id"), "label_id").groupBy("ex_id").agg(F.count_distinct("cluster_id").alias("c"))
-    return m.agg(F.count("*").alias("n"), F.count_if(F.col("c") >= 2).alias("several")).select("n", "several", F.round(F.col("several") / F.col("n"), 6).alias("rate"))
+    return m.agg(F.count("*").alias("n"), F.count_if(F.col("c") >= 2).alias("several")).select("n", "several", F.round(F.try_divide("several", "n"), 6).alias("rate"))
 
 
 def cluster_of_example(y: DataFrame, clusters: DataFrame) -> DataFrame:
@@ -126,7 +126,7 @@ def hub_overlap(hubs: DataFrame) -> DataFrame:
     """(h, among, share): hubs that are among the h most frequent labels; ids are ranks by frequency."""
     n = hubs.agg(F.count("*").alias("h"))
     g = hubs.crossJoin(F.broadcast(n)).groupBy("h").agg(F.count_if(F.col("label_id") < F.col("h")).alias("among"))
-    return g.select("h", "among", F.round(F.col("among") / F.col("h"), 6).alias("share"))
+    return g.select("h", "among", F.round(F.try_divide("among", "h"), 6).alias("share"))
 
 
 def tail(dim: DataFrame) -> DataFrame:
