@@ -87,7 +87,8 @@ def runs_of(data: np.ndarray, offsets: np.ndarray, span: int = SPAN) -> tuple[np
         return none
     w, t = where[inside], text[inside]
     new = np.flatnonzero(np.concatenate([[True], (w[1:] != w[:-1]) | (t[1:] != t[:-1])]))
-    return t[new], inside[new], np.diff(np.append(new, len(inside))), full[w[new]]
+    # the least hashes crowd near zero: mixed again, they spread over the slices
+    return t[new], inside[new], np.diff(np.append(new, len(inside))), mixed(full[w[new]])
 
 
 def _piece_counts(n_slices: int, span: int):
@@ -215,51 +216,76 @@ def _fingerprints(raw: np.ndarray, starts: np.ndarray, counts: np.ndarray, span:
 
 
 def _decide(h: np.ndarray, ids: np.ndarray, ties: np.ndarray, start: np.ndarray, n: np.ndarray, raw: np.ndarray, begin: np.ndarray, span: int) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
-    """(row, first string, strings) that are later than an equal one. Rows are short texts of one slice."""
-    body = [raw[a : a + span - 1 + k].tobytes() for a, k in zip(begin.tolist(), n.tolist(), strict=True)]
-    order = sorted(range(len(body)), key=lambda i: (h[i], body[i], ids[i], ties[i], start[i]))
-    head: list[int] = []
-    copies: list[int] = []
-    for i in order:
-        if head and body[head[-1]] == body[i]:
-            f = head[-1]
-            if (ids[f], ties[f], start[f]) != (ids[i], ties[i], start[i]):
-                copies.append(i)
-        else:
-            head.append(i)
-    if copies:
-        c = np.array(copies)
-        yield c, np.zeros(len(c), np.int64), n[c]
-    if len(head) < 2:
-        return
-    rows = np.array(head)
-    key = h[rows]
-    crowd = np.concatenate([[False], key[1:] == key[:-1]]) | np.concatenate([key[1:] == key[:-1], [False]])
-    rows = rows[crowd]
-    if not len(rows):
-        return
-    marks, owner = _fingerprints(raw, begin[rows], n[rows], span)
-    _, back, times = np.unique(marks, return_inverse=True, return_counts=True)
-    again = times[back] > 1
-    at = np.arange(len(owner)) - np.repeat(np.cumsum(n[rows]) - n[rows], n[rows])
-    pick = np.flatnonzero(again)
-    if not len(pick):
+    """(row, first string, strings) that are later than an equal one. Rows are short texts of one slice.
+
+    Whole pieces at a time, COLLECTION rows or the rows of one piece, so temporary arrays stay small.
+    """
+    order = np.argsort(h, kind="stable")
+    ends = np.append(np.flatnonzero(h[order][1:] != h[order][:-1]) + 1, len(order))
+    cut = 0
+    while cut < len(order):
+        fit = int(np.searchsorted(ends, cut + COLLECTION, "right")) - 1
+        end = int(ends[fit]) if fit >= 0 and ends[fit] > cut else int(ends[np.searchsorted(ends, cut, "right")])
+        yield from _decide_pieces(order[cut:end], h, ids, ties, start, n, raw, begin, span)
+        cut = end
+
+
+def _merge_equal(row: np.ndarray, off: np.ndarray, count: np.ndarray, ids: np.ndarray, ties: np.ndarray, start: np.ndarray, raw: np.ndarray, begin: np.ndarray, span: int) -> tuple[np.ndarray, np.ndarray, list[bytes]]:
+    """(kept, later, texts of the kept) among short texts (row, off, count): of equal texts the earliest is kept."""
+    spot = start[row] + off
+    order = np.lexsort((spot, ties[row], ids[row]))
+    body = [raw[a : a + span - 1 + k].tobytes() for a, k in zip((begin[row] + off)[order].tolist(), count[order].tolist(), strict=True)]
+    heads: dict[bytes, int] = {}
+    first = np.array([heads.setdefault(t, i) for t, i in zip(body, order.tolist(), strict=True)])
+    same = (ids[row[first]] == ids[row[order]]) & (ties[row[first]] == ties[row[order]]) & (spot[first] == spot[order])
+    return np.fromiter(heads.values(), np.int64, len(heads)), order[~same], list(heads)
+
+
+def _decide_pieces(own: np.ndarray, h: np.ndarray, ids: np.ndarray, ties: np.ndarray, start: np.ndarray, n: np.ndarray, raw: np.ndarray, begin: np.ndarray, span: int) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """Merges equal texts and trims strings that are alone, in turn until neither changes; what is left is ordered."""
+    row, off, count = own, np.zeros(len(own), np.int64), n[own]
+    while len(row) > 1:
+        kept, later, texts = _merge_equal(row, off, count, ids, ties, start, raw, begin, span)
+        if len(later):
+            yield row[later], off[later], count[later]
+        by_piece = np.argsort(h[row[kept]], kind="stable")
+        kept, texts = kept[by_piece], [texts[k] for k in by_piece.tolist()]
+        key = h[row[kept]]
+        crowd = np.concatenate([[False], key[1:] == key[:-1]]) | np.concatenate([key[1:] == key[:-1], [False]])
+        keep = np.flatnonzero(crowd)
+        row, off, count, texts = row[kept[keep]], off[kept[keep]], count[kept[keep]], [texts[k] for k in keep.tolist()]
+        if not len(row):
+            return
+        marks, owner, at = [], [], []
+        for a in range(0, len(row), 2048):
+            part = count[a : a + 2048]
+            lead = np.cumsum(part + span - 1) - (part + span - 1)
+            m, o = _fingerprints(np.frombuffer(b"".join(texts[a : a + 2048]), np.uint8), lead, part, span)
+            marks.append(m)
+            owner.append(o + a)
+            at.append(np.arange(len(o)) - np.repeat(np.cumsum(part) - part, part))
+        marks, owner, at = np.concatenate(marks), np.concatenate(owner), np.concatenate(at)
+        _, back, times = np.unique(marks, return_inverse=True, return_counts=True)
+        pick = np.flatnonzero(times[back] > 1)
+        if not len(pick):
+            return
+        if len(pick) == len(marks):
+            break  # every string is repeated among texts that all differ
+        lead = np.flatnonzero(np.concatenate([[True], (owner[pick][1:] != owner[pick][:-1]) | (at[pick][1:] != at[pick][:-1] + 1)]))
+        row, off, count = row[owner[pick[lead]]], off[owner[pick[lead]]] + at[pick[lead]], np.diff(np.append(lead, len(pick)))
+    if len(row) < 2:
         return
-    new = np.concatenate([[True], (owner[pick][1:] != owner[pick][:-1]) | (at[pick][1:] != at[pick][:-1] + 1)])
-    lead = np.flatnonzero(new)
-    row, off, count = rows[owner[pick[lead]]], at[pick[lead]], np.diff(np.append(lead, len(pick)))
     place = np.lexsort((ties[row], ids[row]))
     kinds = np.concatenate([[0], np.cumsum((ids[row][place][1:] != ids[row][place][:-1]) | (ties[row][place][1:] != ties[row][place][:-1]))])
     rank = np.empty(len(row), np.int64)
     rank[place] = kinds
-    cut, groups = 0, h[row]
-    while cut < len(row):  # whole pieces at a time
+    cut, pieces = 0, h[row]
+    while cut < len(row):
         end = min(cut + COLLECTION, len(row))
-        while end < len(row) and groups[end] == groups[end - 1]:
+        while end < len(row) and pieces[end] == pieces[end - 1]:
             end += 1
         part = slice(cut, end)
-        texts = [raw[begin[r] + o : begin[r] + o + span - 1 + c].tobytes() for r, o, c in zip(row[part].tolist(), off[part].tolist(), count[part].tolist(), strict=True)]
-        t, o = later_strings(texts, rank[part], start[row[part]] + off[part], span)
+        t, o = later_strings(texts[part], rank[part], start[row[part]] + off[part], span)
         if len(t):
             yield row[part][t], off[part][t] + o, np.ones(len(t), np.int64)
         cut = end
@@ -281,20 +307,33 @@ _SHORT = "slice int, h binary, id binary, tie binary, start binary, n binary, ra
 def _short_texts(held, n_slices: int, span: int):
     """Sends the runs of repeated pieces to their slices; of equal runs in one flush, the earliest only."""
 
-    def flush(parts: list[tuple]) -> Iterator[pa.RecordBatch]:
+    def flush(parts: list[tuple], turn: int) -> Iterator[pa.RecordBatch]:
         h, ids, ties, start, n = (np.concatenate([p[k] for p in parts]) for k in range(5))
         body = [b for p in parts for b in p[5]]
-        order = np.lexsort((start, ties, ids, h))
-        bounds = slice_bounds(h[order], n_slices)
+        places = np.lexsort((start, ties, ids))
+        heads: dict[bytes, int] = {}
+        first = np.array([heads.setdefault(body[r], r) for r in places.tolist()])
+        again = ~((ids[first] == ids[places]) & (ties[first] == ties[places]) & (start[first] == start[places]))
+        copies = places[again]
+        if len(copies):  # already known to be later: they travel as marks, without text, to slices in turn
+            yield pack(turn % n_slices, np.zeros(0, np.uint64), ids[copies], ties[copies], start[copies], n[copies], b"")
+        rows = np.fromiter(heads.values(), np.int64, len(heads))
+        rows = rows[np.argsort(h[rows], kind="stable")]
+        bounds = slice_bounds(h[rows], n_slices)
         for s in range(n_slices):
-            rows = order[bounds[s] : bounds[s + 1]]
-            if len(rows):
-                cells = [h[rows].tobytes(), ids[rows].tobytes(), ties[rows].tobytes(), start[rows].tobytes(), n[rows].tobytes(), b"".join([body[r] for r in rows.tolist()])]
-                yield pa.RecordBatch.from_arrays([pa.array([s], pa.int32()), *[pa.array([c], pa.binary()) for c in cells]], names=["slice", "h", "id", "tie", "start", "n", "raw"])
+            r = rows[bounds[s] : bounds[s + 1]]
+            if len(r):
+                yield pack(s, h[r], ids[r], ties[r], start[r], n[r], b"".join([body[x] for x in r.tolist()]))
+
+    def pack(s: int, *cells) -> pa.RecordBatch:
+        raw = [c if isinstance(c, bytes) else c.tobytes() for c in cells]
+        return pa.RecordBatch.from_arrays([pa.array([s], pa.int32()), *[pa.array([c], pa.binary()) for c in raw]], names=["slice", "h", "id", "tie", "start", "n", "raw"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        from pyspark import TaskContext
+
         keep = held.value
-        parts, size = [], 0
+        parts, size, turn = [], 0, TaskContext.get().partitionId()
         for batch in batches:
             ids = batch.column(0).to_numpy(zero_copy_only=False).astype(np.int64)
             ties = batch.column(1).to_numpy(zero_copy_only=False).astype(np.int64)
@@ -309,10 +348,10 @@ def _short_texts(held, n_slices: int, span: int):
                 parts.append((h, ids[a + t], ties[a + t], (p - offsets[t]).astype(np.int64), n.astype(np.int64), body))
                 size += sum(map(len, body))
                 if size > 8 << 20:
-                    yield from flush(parts)
-                    parts, size = [], 0
+                    yield from flush(parts, turn)
+                    parts, size, turn = [], 0, turn + 1
         if parts:
-            yield from flush(parts)
+            yield from flush(parts, turn)
 
     return run
 
@@ -336,6 +375,9 @@ def _later_runs(span: int):
 
         for batch in batches:
             for cells in zip(*[c.to_pylist() for c in batch.columns], strict=True):
+                if not cells[1]:
+                    yield _by_document(*[np.frombuffer(cells[k], np.int64) for k in (2, 3, 4, 5)])
+                    continue
                 if cells[0] != now:
                     yield from close()
                     held, now = [], cells[0]
