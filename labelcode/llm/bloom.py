@@ -6,12 +6,15 @@ or), which raises false positives and loses no key.
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
+import pyarrow as pa
+from pyspark.sql import DataFrame
 
-from .common import U64, mixed
-from .slices import slice_of
+from .common import U64, mixed, written
+from .slices import in_slices, slice_of, slices_streamed
 
 BITS_PER_KEY = 8
 PROBES = 3
@@ -71,3 +74,20 @@ class SlicedFilter:
         out = np.zeros(len(keys), bool)
         out[live] = True
         return out
+
+
+def filter_of(hashes: DataFrame, most_bytes: int) -> SlicedFilter:
+    """The filter of a column of 64-bit hashes (signed longs). Only packed bits reach the driver, at most ``most_bytes`` after folding."""
+    n_slices = int(hashes.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+
+    def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            yield in_slices(*np.unique(b.column(0).to_numpy().view(np.uint64), return_counts=True), n_slices, 0)
+
+    def mark(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for s, _, keys, _ in slices_streamed(batches):
+            yield pa.RecordBatch.from_arrays([pa.array([s], pa.int32()), pa.array([mark_slice(np.unique(keys)).tobytes()], pa.binary())], names=["slice", "bits"])
+
+    packed = hashes.mapInArrow(pack, "slice int, kind int, keys binary, counts binary")
+    parts = written(packed.repartition(n_slices, "slice").sortWithinPartitions("slice", "kind").mapInArrow(mark, "slice int, bits binary"))
+    return SlicedFilter.of([(r.slice, bytes(r.bits)) for r in parts.toLocalIterator()], n_slices, most_bytes)

@@ -14,12 +14,14 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import with_results, without
+from .common import with_results, without, written
 
 #: Weights of the sources in code point order, repeating.
 WEIGHTS = (5, 2, 1)
 #: No target exceeds this many times its source's size.
 MOST_REPEATS = 3
+#: Sources up to which their table (some tens of bytes each) is broadcast.
+MOST_BROADCAST = 200_000
 DRAW_SCALE = float(1 << 52)
 
 
@@ -65,12 +67,14 @@ def draw(doc_id: Column, seed: int) -> Column:
 def mix_plan(docs: DataFrame, seed: int = 7, weights: tuple[int, ...] = WEIGHTS, most: int = MOST_REPEATS) -> DataFrame:
     """Input columns plus size, source_size, target, rate, copies and taken.
 
-    The per-source table joins by a size-checked broadcast (Spark's threshold) or by a sort
-    merge whose hot keys Spark splits; documents need no shuffle in the first case.
+    The per-source table is written and counted. Up to ``MOST_BROADCAST`` sources it is broadcast and documents
+    are not shuffled; beyond, it joins by a sort merge whose hot keys Spark splits.
     """
     sized = with_results(docs, {"size": word_count(F.col("text"))})
     sized = without(sized, ["source_size", "target", "rate", "copies", "taken", "_s"])
-    targets = source_targets(sized, weights, most).withColumnRenamed("source", "_s")
+    targets = written(source_targets(sized, weights, most).withColumnRenamed("source", "_s"))
+    if targets.count() <= MOST_BROADCAST:
+        targets = F.broadcast(targets)
     rate = F.when(F.col("source_size") > 0, F.least(F.lit(float(most)), F.col("target") / F.col("source_size"))).otherwise(0.0)
     whole = F.floor(F.col("rate"))
     extra = (draw(F.col("doc_id"), seed) < F.col("rate") - whole).cast("long")

@@ -27,12 +27,15 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .bloom import filter_of
 from .common import append_by_arrow, written
 
 SEED = 42
 TILE = 1024
 #: Distinct fingerprints aimed at in a bucket.
 BUCKET = 2048
+#: Bytes of the filter of ids that are looked at twice.
+FILTER_BYTES = 64 << 20
 _SLICE = 1 << 16
 
 
@@ -175,14 +178,29 @@ def near_duplicates(docs: DataFrame, radius: int = 2) -> DataFrame:
     return printed.join(named, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
+def _sifted(docs: DataFrame, held, maybe: bool) -> DataFrame:
+    """Rows whose id hash may be in the broadcast filter, or those whose is surely not."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            own = held.value.has(b.column(b.num_columns - 1).to_numpy().view(np.uint64))
+            yield pa.RecordBatch.from_arrays(b.columns[:-1], names=b.schema.names[:-1]).filter(pa.array(own == maybe))
+
+    return docs.withColumn("_id_hash", F.xxhash64("doc_id")).mapInArrow(run, docs.schema)
+
+
 def keep_one(docs: DataFrame, radius: int = 2) -> DataFrame:
-    """The document of the least id of each group, whole; of rows that repeat that id, one."""
+    """The document of the least id of each group, whole; of rows that repeat that id, one.
+
+    Ids to look at twice (dropped, or repeated) go into a Bloom filter of bounded size. Rows surely not in it
+    stay where they are; only the others are shuffled to the exact list, which decides.
+    """
     printed = written(fingerprints(docs))
     named = written(printed.join(groups(printed, radius), "fp").select(F.col("doc_id").alias("_id"), F.col("component_id").alias("_group")))
     tally = named.groupBy("_id").agg(F.count("*").alias("_n"), F.max(F.col("_id").eqNullSafe(F.col("_group"))).alias("_stays"))
-    same = F.col("doc_id").eqNullSafe(F.col("_id"))
-    once = docs.join(tally.where("_n > 1 or not _stays").select("_id"), same, "left_anti")
+    listed = written(tally.where("_n > 1 or not _stays"))
+    held = docs.sparkSession.sparkContext.broadcast(filter_of(listed.select(F.xxhash64("_id")), FILTER_BYTES))
+    looked = _sifted(docs, held, True).join(listed, F.col("doc_id").eqNullSafe(F.col("_id")), "left").where("_n is null or _stays")
     order = Window.partitionBy("doc_id").orderBy(F.xxhash64("text"))
-    again = docs.join(tally.where("_n > 1 and _stays").select("_id"), same, "left_semi")
-    again = again.withColumn("_row", F.row_number().over(order)).where("_row = 1").drop("_row")
-    return once.unionByName(again)
+    again = looked.withColumn("_row", F.row_number().over(order)).where("_row = 1").select(*docs.columns)
+    return _sifted(docs, held, False).unionByName(again)
