@@ -41,6 +41,10 @@ PIECE = 32
 FILTER_BYTES = 64 << 20
 #: Texts in one collection. A collection of a single piece may be larger.
 COLLECTION = 8192
+#: Short texts that are merged and trimmed at once.
+ROWS = 32_768
+#: Times that strings found alone are trimmed before the ordering; more would only save work.
+TRIMS = 2
 _POSITION = U64((1 << 24) - 1)
 _NULL_ID = -(1 << 63)
 _FACTORS = [U64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93)]
@@ -218,13 +222,13 @@ def _fingerprints(raw: np.ndarray, starts: np.ndarray, counts: np.ndarray, span:
 def _decide(h: np.ndarray, ids: np.ndarray, ties: np.ndarray, start: np.ndarray, n: np.ndarray, raw: np.ndarray, begin: np.ndarray, span: int) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
     """(row, first string, strings) that are later than an equal one. Rows are short texts of one slice.
 
-    Whole pieces at a time, COLLECTION rows or the rows of one piece, so temporary arrays stay small.
+    Whole pieces at a time, ROWS rows or the rows of one piece, so temporary arrays stay small.
     """
     order = np.argsort(h, kind="stable")
     ends = np.append(np.flatnonzero(h[order][1:] != h[order][:-1]) + 1, len(order))
     cut = 0
     while cut < len(order):
-        fit = int(np.searchsorted(ends, cut + COLLECTION, "right")) - 1
+        fit = int(np.searchsorted(ends, cut + ROWS, "right")) - 1
         end = int(ends[fit]) if fit >= 0 and ends[fit] > cut else int(ends[np.searchsorted(ends, cut, "right")])
         yield from _decide_pieces(order[cut:end], h, ids, ties, start, n, raw, begin, span)
         cut = end
@@ -242,9 +246,11 @@ def _merge_equal(row: np.ndarray, off: np.ndarray, count: np.ndarray, ids: np.nd
 
 
 def _decide_pieces(own: np.ndarray, h: np.ndarray, ids: np.ndarray, ties: np.ndarray, start: np.ndarray, n: np.ndarray, raw: np.ndarray, begin: np.ndarray, span: int) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
-    """Merges equal texts and trims strings that are alone, in turn until neither changes; what is left is ordered."""
+    """Merges equal texts and trims strings that are alone, a few times in turn; what is left is ordered."""
     row, off, count = own, np.zeros(len(own), np.int64), n[own]
-    while len(row) > 1:
+    for turn in range(TRIMS + 1):
+        if len(row) < 2:
+            return
         kept, later, texts = _merge_equal(row, off, count, ids, ties, start, raw, begin, span)
         if len(later):
             yield row[later], off[later], count[later]
@@ -256,6 +262,8 @@ def _decide_pieces(own: np.ndarray, h: np.ndarray, ids: np.ndarray, ties: np.nda
         row, off, count, texts = row[kept[keep]], off[kept[keep]], count[kept[keep]], [texts[k] for k in keep.tolist()]
         if not len(row):
             return
+        if turn == TRIMS:
+            break
         marks, owner, at = [], [], []
         for a in range(0, len(row), 2048):
             part = count[a : a + 2048]
@@ -273,8 +281,6 @@ def _decide_pieces(own: np.ndarray, h: np.ndarray, ids: np.ndarray, ties: np.nda
             break  # every string is repeated among texts that all differ
         lead = np.flatnonzero(np.concatenate([[True], (owner[pick][1:] != owner[pick][:-1]) | (at[pick][1:] != at[pick][:-1] + 1)]))
         row, off, count = row[owner[pick[lead]]], off[owner[pick[lead]]] + at[pick[lead]], np.diff(np.append(lead, len(pick)))
-    if len(row) < 2:
-        return
     place = np.lexsort((ties[row], ids[row]))
     kinds = np.concatenate([[0], np.cumsum((ids[row][place][1:] != ids[row][place][:-1]) | (ties[row][place][1:] != ties[row][place][:-1]))])
     rank = np.empty(len(row), np.int64)
