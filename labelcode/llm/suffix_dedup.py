@@ -22,9 +22,10 @@ by a hash of the text; an empty table gives an empty table.
 
 from __future__ import annotations
 
+import contextlib
 import os
 import tempfile
-from collections.abc import Iterator
+from collections.abc import Generator, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -43,6 +44,8 @@ FILTER_BYTES = 64 << 20
 COLLECTION = 8192
 #: Short texts that are merged and trimmed at once.
 ROWS = 32_768
+#: Values gathered at once for range minima.
+GATHER = 1 << 20
 #: Times that strings found alone are trimmed before the ordering; more would only save work.
 TRIMS = 2
 _POSITION = U64((1 << 24) - 1)
@@ -124,6 +127,44 @@ def repeated_pieces(docs: DataFrame, n_slices: int, span: int) -> SlicedFilter:
     return SlicedFilter.of([(r.slice, r.bits) for r in written(filters).toLocalIterator()], n_slices, FILTER_BYTES)
 
 
+_KINDS = {"bwt": np.uint16, "shared": np.uint16, "text": np.int32, "size": np.uint16}
+
+
+class _Column:
+    """A column in two files in turn: one round reads one from its start and writes the other."""
+
+    def __init__(self, opened: contextlib.ExitStack, path: str, kind: type):
+        self.kind, self.length = kind, 0
+        self.now, self.next = (opened.enter_context(open(f"{path}-{k}", "w+b", buffering=0)) for k in "ab")
+
+    def load(self) -> np.ndarray:
+        self.now.seek(0)
+        return np.fromfile(self.now, self.kind, self.length)
+
+    def store(self, values: np.ndarray) -> None:
+        self.next.seek(0)
+        left = memoryview(np.ascontiguousarray(values, self.kind)).cast("B")
+        while left:
+            left = left[self.next.write(left) :]
+        self.now, self.next, self.length = self.next, self.now, len(values)
+
+
+def _range_minima(values: np.ndarray, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """The least of ``values[a:b]`` for each pair; ranges are gathered some at a time."""
+    if not len(a):
+        return np.zeros(0, values.dtype)
+    spans, out = b - a, []
+    ends = np.cumsum(spans)
+    cut = 0
+    while cut < len(a):
+        end = max(cut + 1, int(np.searchsorted(ends, (ends[cut - 1] if cut else 0) + GATHER, "right")))
+        part = spans[cut:end]
+        heads = np.cumsum(part) - part
+        out.append(np.minimum.reduceat(values[np.arange(part.sum()) + np.repeat(a[cut:end] - heads, part)], heads))
+        cut = end
+    return np.concatenate(out)
+
+
 def suffix_order(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """All suffixes of the texts in order: (text, length of the suffix, prefix shared with the one before).
 
@@ -135,18 +176,14 @@ def suffix_order(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray
     last = np.zeros((m, int(sizes.max(initial=0)) + 1), np.uint16)  # column j: the symbol before the suffix of j bytes; 0: none
     for i, t in enumerate(texts):
         last[i, : len(t)] = np.frombuffer(t, np.uint8)[::-1].astype(np.uint16) + 1
-    kinds = {"bwt": np.uint16, "shared": np.uint16, "text": np.int32, "size": np.uint16}
-    with tempfile.TemporaryDirectory(prefix="columns-") as folder:
-        store = lambda name, x: x.astype(kinds[name], copy=False).tofile(os.path.join(folder, name))
-        load = lambda name: np.fromfile(os.path.join(folder, name), kinds[name])
-        store("bwt", last[:, 0])
-        store("shared", np.zeros(m))
-        store("text", np.arange(m))
-        store("size", np.zeros(m))
+    with tempfile.TemporaryDirectory(prefix="columns-") as folder, contextlib.ExitStack() as opened:
+        columns = {name: _Column(opened, os.path.join(folder, name), kind) for name, kind in _KINDS.items()}
+        for name, new in (("bwt", last[:, 0]), ("shared", np.zeros(m)), ("text", np.arange(m)), ("size", np.zeros(m))):
+            columns[name].store(new)
         place = np.arange(m)  # of each text's newest suffix
         for j in range(1, last.shape[1]):
             act = np.flatnonzero(sizes >= j)
-            bwt, shared = load("bwt"), load("shared")
+            bwt, shared = columns["bwt"].load(), columns["shared"].load()
             order = np.argsort(bwt, kind="stable")
             ended = int(np.searchsorted(bwt[order], 1))
             rank = np.empty(len(bwt), np.int64)
@@ -160,23 +197,20 @@ def suffix_order(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray
             here, prev = order[touched], order[touched - 1]
             same = bwt[here] == bwt[prev]
             at, a, b = touched[same], prev[same] + 1, here[same] + 1
-            spans = b - a
-            heads = np.cumsum(spans) - spans
-            ranged = np.arange(spans.sum()) - np.repeat(heads - a, spans)
-            least = np.minimum.reduceat(shared[ranged], heads) if len(at) else np.zeros(0, np.uint16)
+            least = _range_minima(shared, a, b)
             total = len(bwt) + len(act)
             old = np.ones(total, bool)
             old[to] = False
-            for name, new in (("bwt", last[act, j]), ("shared", np.zeros(len(act))), ("text", act), ("size", np.full(len(act), j))):
-                column = np.empty(total, kinds[name])
-                column[old] = bwt if name == "bwt" else shared if name == "shared" else load(name)
+            for name, new in (("bwt", last[act, j]), ("shared", 0), ("text", act), ("size", j)):
+                column = np.empty(total, _KINDS[name])
+                column[old] = bwt if name == "bwt" else shared if name == "shared" else columns[name].load()
                 column[to] = new
                 if name == "shared":
                     column[m + touched - ended] = 0
                     column[m + at - ended] = least + 1
-                store(name, column)
+                columns[name].store(column)
             place[act] = to
-        return load("text"), load("size").astype(np.int64), load("shared").astype(np.int64)
+        return columns["text"].load(), columns["size"].load().astype(np.int64), columns["shared"].load().astype(np.int64)
 
 
 def later_strings(texts: list[bytes], rank: np.ndarray, first: np.ndarray, span: int = SPAN) -> tuple[np.ndarray, np.ndarray]:
@@ -226,12 +260,18 @@ def _decide(h: np.ndarray, ids: np.ndarray, ties: np.ndarray, start: np.ndarray,
     """
     order = np.argsort(h, kind="stable")
     ends = np.append(np.flatnonzero(h[order][1:] != h[order][:-1]) + 1, len(order))
-    cut = 0
+    cut, held = 0, []
     while cut < len(order):
         fit = int(np.searchsorted(ends, cut + ROWS, "right")) - 1
         end = int(ends[fit]) if fit >= 0 and ends[fit] > cut else int(ends[np.searchsorted(ends, cut, "right")])
-        yield from _decide_pieces(order[cut:end], h, ids, ties, start, n, raw, begin, span)
+        left = yield from _decide_pieces(order[cut:end], h, ids, ties, start, n, raw, begin, span)
+        if left:
+            held.append(left)
         cut = end
+        if held and (cut == len(order) or sum(len(x[0]) for x in held) >= COLLECTION):
+            row, off = (np.concatenate([x[k] for x in held]) for k in range(2))
+            yield from _in_collections(row, off, [t for x in held for t in x[2]], h, ids, ties, start, span)
+            held = []
 
 
 def _merge_equal(row: np.ndarray, off: np.ndarray, count: np.ndarray, ids: np.ndarray, ties: np.ndarray, start: np.ndarray, raw: np.ndarray, begin: np.ndarray, span: int) -> tuple[np.ndarray, np.ndarray, list[bytes]]:
@@ -245,12 +285,12 @@ def _merge_equal(row: np.ndarray, off: np.ndarray, count: np.ndarray, ids: np.nd
     return np.fromiter(heads.values(), np.int64, len(heads)), order[~same], list(heads)
 
 
-def _decide_pieces(own: np.ndarray, h: np.ndarray, ids: np.ndarray, ties: np.ndarray, start: np.ndarray, n: np.ndarray, raw: np.ndarray, begin: np.ndarray, span: int) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
-    """Merges equal texts and trims strings that are alone, a few times in turn; what is left is ordered."""
+def _decide_pieces(own: np.ndarray, h: np.ndarray, ids: np.ndarray, ties: np.ndarray, start: np.ndarray, n: np.ndarray, raw: np.ndarray, begin: np.ndarray, span: int) -> Generator[tuple[np.ndarray, np.ndarray, np.ndarray], None, tuple | None]:
+    """Merges equal texts and trims strings that are alone, a few times in turn; returns (row, first string, text) of what is left to order."""
     row, off, count = own, np.zeros(len(own), np.int64), n[own]
     for turn in range(TRIMS + 1):
         if len(row) < 2:
-            return
+            return None
         kept, later, texts = _merge_equal(row, off, count, ids, ties, start, raw, begin, span)
         if len(later):
             yield row[later], off[later], count[later]
@@ -261,7 +301,7 @@ def _decide_pieces(own: np.ndarray, h: np.ndarray, ids: np.ndarray, ties: np.nda
         keep = np.flatnonzero(crowd)
         row, off, count, texts = row[kept[keep]], off[kept[keep]], count[kept[keep]], [texts[k] for k in keep.tolist()]
         if not len(row):
-            return
+            return None
         if turn == TRIMS:
             break
         marks, owner, at = [], [], []
@@ -276,11 +316,16 @@ def _decide_pieces(own: np.ndarray, h: np.ndarray, ids: np.ndarray, ties: np.nda
         _, back, times = np.unique(marks, return_inverse=True, return_counts=True)
         pick = np.flatnonzero(times[back] > 1)
         if not len(pick):
-            return
+            return None
         if len(pick) == len(marks):
             break  # every string is repeated among texts that all differ
         lead = np.flatnonzero(np.concatenate([[True], (owner[pick][1:] != owner[pick][:-1]) | (at[pick][1:] != at[pick][:-1] + 1)]))
         row, off, count = row[owner[pick[lead]]], off[owner[pick[lead]]] + at[pick[lead]], np.diff(np.append(lead, len(pick)))
+    return row, off, texts
+
+
+def _in_collections(row: np.ndarray, off: np.ndarray, texts: list[bytes], h: np.ndarray, ids: np.ndarray, ties: np.ndarray, start: np.ndarray, span: int) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """Orders texts of whole pieces, COLLECTION or so at once, and yields the strings that are later than an equal one."""
     place = np.lexsort((ties[row], ids[row]))
     kinds = np.concatenate([[0], np.cumsum((ids[row][place][1:] != ids[row][place][:-1]) | (ties[row][place][1:] != ties[row][place][:-1]))])
     rank = np.empty(len(row), np.int64)
