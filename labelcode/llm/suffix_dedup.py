@@ -44,6 +44,8 @@ FILTER_BYTES = 64 << 20
 COLLECTION = 8192
 #: Short texts that are merged and trimmed at once.
 ROWS = 32_768
+#: Marked runs that a task holds before it sends them on.
+MARKS = 1 << 20
 #: Values gathered at once for range minima.
 GATHER = 1 << 20
 #: Times that strings found alone are trimmed before the ordering; more would only save work.
@@ -342,14 +344,54 @@ def _in_collections(row: np.ndarray, off: np.ndarray, texts: list[bytes], h: np.
         cut = end
 
 
-def _by_document(ids: np.ndarray, ties: np.ndarray, start: np.ndarray, n: np.ndarray) -> pa.RecordBatch:
-    """One row for each document: its marked string starts and run lengths."""
+def _joined(ids: np.ndarray, ties: np.ndarray, start: np.ndarray, n: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Runs of strings in document order; runs of one document that meet or overlap become one."""
     order = np.lexsort((start, ties, ids))
-    ids, ties, start, n = ids[order], ties[order], start[order], n[order]
-    new = np.flatnonzero(np.concatenate([[True], (ids[1:] != ids[:-1]) | (ties[1:] != ties[:-1])]))
-    bounds = np.append(new, len(ids)).tolist()
-    cells = [start[a:b].astype("<i4").tobytes() + n[a:b].astype("<i4").tobytes() for a, b in zip(bounds[:-1], bounds[1:], strict=True)]
-    return pa.RecordBatch.from_arrays([pa.array(ids[new]), pa.array(ties[new]), pa.array(cells, pa.binary())], names=["id", "tie", "runs"])
+    ids, ties, start, end = ids[order], ties[order], start[order], (start + n)[order]
+    if not len(ids):
+        return ids, ties, start, end
+    doc = np.concatenate([[0], np.cumsum((ids[1:] != ids[:-1]) | (ties[1:] != ties[:-1]))])
+    lift = doc * (int(end.max()) + 1)  # ends of earlier documents stay below all starts of later ones
+    reach = np.maximum.accumulate(end + lift)
+    head = np.flatnonzero(np.concatenate([[True], (doc[1:] != doc[:-1]) | ((start + lift)[1:] > reach[:-1])]))
+    last = np.append(head[1:], len(ids)) - 1
+    return ids[head], ties[head], start[head], reach[last] - lift[last] - start[head]
+
+
+_MARKS = "slice int, id binary, tie binary, start binary, n binary"
+
+
+def _packed_marks(parts: list[tuple], n_slices: int) -> pa.RecordBatch:
+    """Marked runs, one row for each slice of documents."""
+    marks = _joined(*(np.concatenate([p[k] for p in parts]) for k in range(4)))
+    key = mixed(marks[0].astype(np.uint64) ^ mixed(marks[1].astype(np.uint64)))
+    order = np.argsort(key, kind="stable")
+    bounds = slice_bounds(key[order], n_slices)
+    own = [s for s in range(n_slices) if bounds[s] < bounds[s + 1]]
+    cells = [pa.array([m[order[bounds[s] : bounds[s + 1]]].tobytes() for s in own], pa.binary()) for m in marks]
+    return pa.RecordBatch.from_arrays([pa.array(own, pa.int32()), *cells], names=["slice", "id", "tie", "start", "n"])
+
+
+def _by_document(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """One row for each document: its marked string starts and run lengths. Rows come sorted by slice."""
+    now, held = None, []
+
+    def close() -> pa.RecordBatch:
+        ids, ties, start, n = _joined(*(np.concatenate([np.frombuffer(x[k], np.int64) for x in held]) for k in (1, 2, 3, 4)))
+        new = np.flatnonzero(np.concatenate([[True], (ids[1:] != ids[:-1]) | (ties[1:] != ties[:-1])]))
+        bounds = np.append(new, len(ids)).tolist()
+        cells = [start[a:b].astype("<i4").tobytes() + n[a:b].astype("<i4").tobytes() for a, b in zip(bounds[:-1], bounds[1:], strict=True)]
+        return pa.RecordBatch.from_arrays([pa.array(ids[new]), pa.array(ties[new]), pa.array(cells, pa.binary())], names=["id", "tie", "runs"])
+
+    for batch in batches:
+        for cells in zip(*[c.to_pylist() for c in batch.columns], strict=True):
+            if cells[0] != now:
+                if held:
+                    yield close()
+                now, held = cells[0], []
+            held.append(cells)
+    if held:
+        yield close()
 
 
 _SHORT = "slice int, h binary, id binary, tie binary, start binary, n binary, raw binary"
@@ -407,50 +449,53 @@ def _short_texts(held, n_slices: int, span: int):
     return run
 
 
-def _later_runs(span: int):
+def _later_runs(n_slices: int, span: int):
+    """Decides the short texts of each slice; marks leave packed by slices of documents."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[tuple] = []
-        now = None
+        marks: list[tuple] = []
+        now, counted, size = None, 0, 0
 
-        def close() -> Iterator[pa.RecordBatch]:
+        def close() -> None:
             if not held:
                 return
             h = np.concatenate([np.frombuffer(x[1], np.uint64) for x in held])
             ids, ties, start, n = (np.concatenate([np.frombuffer(x[k], np.int64) for x in held]) for k in (2, 3, 4, 5))
             raw = np.frombuffer(b"".join(x[6] for x in held), np.uint8)
             begin = np.cumsum(n + span - 1) - (n + span - 1)
-            found = list(_decide(h, ids, ties, start, n, raw, begin, span))
-            if found:
-                row, off, count = (np.concatenate([f[k] for f in found]) for k in range(3))
-                yield _by_document(ids[row], ties[row], start[row] + off, count)
+            for row, off, count in _decide(h, ids, ties, start, n, raw, begin, span):
+                marks.append((ids[row], ties[row], start[row] + off, count))
 
         for batch in batches:
             for cells in zip(*[c.to_pylist() for c in batch.columns], strict=True):
-                if not cells[1]:
-                    yield _by_document(*[np.frombuffer(cells[k], np.int64) for k in (2, 3, 4, 5)])
-                    continue
                 if cells[0] != now:
-                    yield from close()
+                    close()
                     held, now = [], cells[0]
-                held.append(cells)
-        yield from close()
+                if cells[1]:
+                    held.append(cells)
+                else:
+                    marks.append(tuple(np.frombuffer(cells[k], np.int64) for k in (2, 3, 4, 5)))
+                if len(marks) > counted:
+                    size += sum(len(m[0]) for m in marks[counted:])
+                    counted = len(marks)
+                if size > MARKS:
+                    yield _packed_marks(marks, n_slices)
+                    marks, counted, size = [], 0, 0
+        close()
+        if marks:
+            yield _packed_marks(marks, n_slices)
 
     return run
 
 
-def covered_spans(runs: list[bytes] | None, span: int = SPAN) -> tuple[np.ndarray, np.ndarray]:
-    """Maximal removed runs (start, end) of a document from its marked strings."""
-    if not runs:
-        return np.zeros(0, np.int64), np.zeros(0, np.int64)
-    start, end = [], []
-    for cell in runs:
-        both = np.frombuffer(cell, "<i4").astype(np.int64)
-        k = len(both) // 2
-        start.append(both[:k])
-        end.append(both[:k] + both[k:] + span - 1)
-    s, e = np.concatenate(start), np.concatenate(end)
-    order = np.argsort(s, kind="stable")
-    s, e = s[order], np.maximum.accumulate(e[order])
+def covered_spans(runs: bytes | None, span: int = SPAN) -> tuple[np.ndarray, np.ndarray]:
+    """Maximal removed runs (start, end) of a document from its marked strings, which come in order and apart."""
+    both = np.frombuffer(runs or b"", "<i4").astype(np.int64)
+    s, n = both[: len(both) // 2], both[len(both) // 2 :]
+    if not len(s):
+        return s, n
+    e = s + n + span - 1
     new = np.concatenate([[True], s[1:] > e[:-1]])
     return s[new], e[np.append(np.flatnonzero(new)[1:] - 1, len(s) - 1)]
 
@@ -484,7 +529,7 @@ def remove_repeats(docs: DataFrame, span: int = SPAN) -> DataFrame:
     keyed = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(_NULL_ID)).alias("_id"), F.xxhash64(F.coalesce("text", F.lit(""))).alias("_tie"), "doc_id", "text")
     held = spark.sparkContext.broadcast(repeated_pieces(docs, n_slices, span))
     short = keyed.select("_id", "_tie", "text").mapInArrow(_short_texts(held, n_slices, span), _SHORT)
-    marked = short.repartition(n_slices, "slice").sortWithinPartitions("slice").mapInArrow(_later_runs(span), "id long, tie long, runs binary")
-    per_doc = marked.groupBy("id", "tie").agg(F.collect_list("runs").alias("runs"))
+    marked = short.repartition(n_slices, "slice").sortWithinPartitions("slice").mapInArrow(_later_runs(n_slices, span), _MARKS)
+    per_doc = marked.repartition(n_slices, "slice").sortWithinPartitions("slice").mapInArrow(_by_document, "id long, tie long, runs binary")
     whole = keyed.join(per_doc, (F.col("_id") == F.col("id")) & (F.col("_tie") == F.col("tie")), "left")
     return whole.select("doc_id", "text", "runs").mapInArrow(_cut(span), "doc_id long, n_bytes long, n_removed long, spans array<array<long>>, kept_sha256 string")
