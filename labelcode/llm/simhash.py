@@ -24,7 +24,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .bloom import filter_of
@@ -34,7 +34,7 @@ SEED = 42
 TILE = 1024
 #: Distinct fingerprints aimed at in a bucket.
 BUCKET = 2048
-#: Bytes of the filter of ids that are looked at twice.
+#: Bytes of the filter of rows that are looked at twice.
 FILTER_BYTES = 64 << 20
 _SLICE = 1 << 16
 
@@ -162,9 +162,12 @@ def components(edges: DataFrame) -> DataFrame:
     return now.select(F.col("a").alias("node"), F.col("b").alias("root"))
 
 
-def groups(printed: DataFrame, radius: int = 2) -> DataFrame:
-    """(fp, component_id) for every fingerprint of ``printed`` (doc_id, fp), which should be cheap to read again."""
-    nodes = written(printed.groupBy("fp").agg(F.min("doc_id").alias("first_id")))
+def groups(printed: DataFrame, radius: int = 2, name: Column | None = None) -> DataFrame:
+    """(fp, component_id) for every fingerprint of ``printed`` (doc_id, fp), which should be cheap to read again.
+
+    A component is called by the least ``name`` of its rows, their ids if none is given.
+    """
+    nodes = written(printed.groupBy("fp").agg(F.min(F.col("doc_id") if name is None else name).alias("first_id")))
     tied = components(links(nodes, nodes.count(), radius))
     rooted = nodes.join(tied, F.col("fp") == F.col("node"), "left").select("fp", "first_id", F.coalesce("root", "fp").alias("root"))
     named = rooted.groupBy("root").agg(F.min("first_id").alias("component_id"))
@@ -178,29 +181,44 @@ def near_duplicates(docs: DataFrame, radius: int = 2) -> DataFrame:
     return printed.join(named, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
+#: Null-free columns that tell rows apart: the id and 96 bits of the text. Only whole copies share them.
+_ROW_KEY = ["_no_id", "_id", "_text_a", "_text_b"]
+
+
+def _keyed(docs: DataFrame) -> DataFrame:
+    own = [F.col("doc_id").isNull(), F.coalesce(F.col("doc_id").cast("string"), F.lit("")), F.xxhash64("text"), F.hash("text")]
+    return docs.withColumns(dict(zip(_ROW_KEY, own, strict=True)))
+
+
 def _sifted(docs: DataFrame, held, maybe: bool) -> DataFrame:
-    """Rows whose id hash may be in the broadcast filter, or those whose is surely not."""
+    """Rows whose key's hash may be in the broadcast filter, or those whose is surely not."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             own = held.value.has(b.column(b.num_columns - 1).to_numpy().view(np.uint64))
             yield pa.RecordBatch.from_arrays(b.columns[:-1], names=b.schema.names[:-1]).filter(pa.array(own == maybe))
 
-    return docs.withColumn("_id_hash", F.xxhash64("doc_id")).mapInArrow(run, docs.schema)
+    hashed = _keyed(docs).select(*[F.col(f"`{c}`") for c in docs.columns], F.xxhash64(*_ROW_KEY).alias("_key_hash"))
+    return hashed.mapInArrow(run, docs.schema)
 
 
 def keep_one(docs: DataFrame, radius: int = 2) -> DataFrame:
-    """The document of the least id of each group, whole; of rows that repeat that id, one.
+    """One row of each group of near copies, whole: that of the least id (null comes last), then of the least text hash.
 
-    Ids to look at twice (dropped, or repeated) go into a Bloom filter of bounded size. Rows surely not in it
-    stay where they are; only the others are shuffled to the exact list, which decides.
+    Ids may be null or repeat; rows of different groups never stand in for each other. Of rows alike in id and
+    text one stays. Rows to look at twice (dropped, or whole copies) go into a Bloom filter of bounded size. Rows
+    surely not in it stay where they are; only the others are shuffled to the exact list, which decides.
+    Whole copies are merged before the shuffle, so they do not meet in one task.
     """
-    printed = written(fingerprints(docs))
-    named = written(printed.join(groups(printed, radius), "fp").select(F.col("doc_id").alias("_id"), F.col("component_id").alias("_group")))
-    tally = named.groupBy("_id").agg(F.count("*").alias("_n"), F.max(F.col("_id").eqNullSafe(F.col("_group"))).alias("_stays"))
-    listed = written(tally.where("_n > 1 or not _stays"))
-    held = docs.sparkSession.sparkContext.broadcast(filter_of(listed.select(F.xxhash64("_id")), FILTER_BYTES))
-    looked = _sifted(docs, held, True).join(listed, F.col("doc_id").eqNullSafe(F.col("_id")), "left").where("_n is null or _stays")
-    order = Window.partitionBy("doc_id").orderBy(F.xxhash64("text"))
-    again = looked.withColumn("_row", F.row_number().over(order)).where("_row = 1").select(*docs.columns)
+    printed = written(_keyed(fingerprints(docs.select("doc_id", "text"), keep_columns=True)).select("doc_id", "fp", *_ROW_KEY))
+    chosen = groups(printed, radius, F.struct("_no_id", "doc_id", "_id", "_text_a", "_text_b")).select("component_id.*").select(*_ROW_KEY).distinct()
+    tally = printed.groupBy(*_ROW_KEY).agg(F.count("*").alias("_n"))
+    listed = tally.join(chosen.withColumn("_stays", F.lit(True)), _ROW_KEY, "left").withColumn("_stays", F.coalesce("_stays", F.lit(False)))
+    listed = written(listed.where("_n > 1 or not _stays").select(*_ROW_KEY, "_stays"))
+    held = docs.sparkSession.sparkContext.broadcast(filter_of(listed.select(F.xxhash64(*_ROW_KEY)), FILTER_BYTES))
+    looked = _keyed(_sifted(docs, held, True))
+    whole = F.struct(*[F.col(f"`{c}`") for c in docs.columns])
+    rest = F.struct(*[F.col(f"`{c}`") for c in docs.columns if c.lower() != "text"])
+    single = looked.groupBy(*_ROW_KEY).agg(F.min_by(whole, F.to_json(rest)).alias("_row"))
+    again = single.join(listed, _ROW_KEY, "left").where("_stays is null or _stays").select("_row.*")
     return _sifted(docs, held, False).unionByName(again)

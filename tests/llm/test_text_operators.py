@@ -232,6 +232,22 @@ def test_simhash(spark, edges, empty, docs):
     assert simhash.near_duplicates(empty).count() == simhash.keep_one(empty).count() == 0
 
 
+def test_keep_one_by_row_not_by_id(spark):
+    rng = random.Random(11)
+    prose = lambda: " ".join("".join(rng.choices("abcdefgh", k=6)) for _ in range(60))
+    alone = [prose() for _ in range(12)]
+    copied = prose()
+    rows = [(None, t, "s") for t in alone[:5]] + [(7, t, "s") for t in alone[5:9]] + [(i, t, "s") for i, t in enumerate(alone[9:])]
+    rows += [(None, copied, "s"), (7, copied, "s"), (5, copied, "b"), (5, copied, "a"), (5, copied, "a")]  # id 7 also has texts of its own
+    rows += [(None, None, "s"), (None, None, "s"), (None, "", "s")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string").repartition(3)
+    got = [tuple(r) for r in simhash.keep_one(df).collect()]
+    assert len({brute_fingerprint(t) for t in alone} | {brute_fingerprint(copied), 0}) == len(set(brute_groups([brute_fingerprint(t) for _, t, _ in rows]).values())) == 14
+    blank = [r for r in got if not r[1]]
+    assert len(blank) == 1 and sets(r for r in got if r[1]) == sets(rows[:12] + [(5, copied, "a")])
+    assert simhash.keep_one(df.limit(0)).count() == 0
+
+
 @pytest.mark.parametrize("tile,bucket,radius", [(8, 16, 2), (1024, 64, 2), (5, 10**6, 3)])
 def test_simhash_links_are_exact(spark, monkeypatch, tile, bucket, radius):
     monkeypatch.setattr(simhash, "TILE", tile)
