@@ -7,7 +7,9 @@ p(v | u) = (c(u v) + K p(v)) / (c(u) + K), p(v) = (c(v) + 1) / (N + V + 1).
 
 Tokens are 64-bit hashes of words (two of n words collide with chance n^2 / 2^65). Counts travel as
 packed arrays by hash slice. Each slice makes its part of the filter where its counts
-are; the filter, bounded in bytes, is broadcast. Exact counts, for the base score, are not: a
+are. The filter grows with the corpus and is broadcast in parts of whole slices, each bounded in
+bytes; a task probes one part after another, so what it holds at a time does not grow, and nothing
+is folded or left out. Exact counts, for the base score, are not broadcast: a
 fixed number of the commonest tokens is broadcast, every other token asks the slice that
 holds its count and gets an answer, both as packed arrays. So all tokens count, at any size.
 
@@ -21,15 +23,19 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .bloom import SlicedFilter, mark_slice
 from .common import U64, WordHasher, by_spaces, id_crc, mixed, text_blocks, written
-from .slices import in_slices, merge_counts, slice_bounds, slices_streamed
-
-#: Bytes of the filter; beyond it the filter is folded, no token or pair is left out.
-FILTER_BYTES = 256 << 20
+from .slices import in_slices, merge_counts, slice_bounds, slice_of, slices_streamed
+
+#: Bytes of a part of the filter, what a task holds of it at a time (a slice is never cut).
+FILTER_BYTES = 32 << 20
+#: Bytes of text whose probes share one pass over the parts.
+ROUND_BYTES = 32 << 20
+#: Bytes of text that are hashed at a time.
+HASHED_BYTES = 1 << 20
 #: Tokens whose exact counts are broadcast (12 bytes each).
 COMMON_TOKENS = 1 << 17
 #: Weight of the single-token estimate in a pair's, in counts.
@@ -77,18 +83,67 @@ def at_level(keys: np.ndarray, level: np.ndarray | int) -> np.ndarray:
     return (keys & ~U64(0xFFFFFFFF)) | (low & U64(0xFFFFFFFF))
 
 
-def estimated(filter_: SlicedFilter, keys: np.ndarray) -> np.ndarray:
-    """Counts by repeated probes: the middle of the last level found, 0 if the first is missing."""
-    level = np.zeros(len(keys), np.int64)
+def levels_found(filter_: SlicedFilter, keys: np.ndarray) -> np.ndarray:
+    """The last level found of each key by repeated probes, 0 if the first is missing."""
+    level = np.zeros(len(keys), np.int8)
     live = np.arange(len(keys))
     for k in range(1, 41):
         live = live[filter_.has(at_level(keys[live], k))]
         if not len(live):
             break
         level[live] = k
+    return level
+
+
+def count_at(level: np.ndarray) -> np.ndarray:
+    """The middle of a level's counts."""
     return np.where(level <= 1, level, 1.5 * 2.0 ** (level - 1.0))
 
 
+def estimated(filter_: SlicedFilter, keys: np.ndarray) -> np.ndarray:
+    """Counts by repeated probes: the middle of the last level found, 0 if the first is missing."""
+    return count_at(levels_found(filter_, keys))
+
+
+class FilterParts:
+    """A filter of any size as broadcasts of whole slices, none of them folded."""
+
+    def __init__(self, spark: SparkSession, slices: Iterator[tuple[int, bytes]], n_slices: int, most_bytes: int):
+        self.n_slices, self.held = n_slices, []
+        self.part = np.full(n_slices, -1, np.int16)
+        group: list[tuple[int, bytes]] = []
+
+        def close() -> None:
+            self.part[[s for s, _ in group]] = len(self.held)
+            size = sum(len(b) for _, b in group)
+            self.held.append(spark.sparkContext.broadcast(SlicedFilter.of(group, n_slices, size)))
+            group.clear()
+
+        size = 0
+        for s, b in slices:
+            if group and size + len(b) > most_bytes:
+                close()
+                size = 0
+            group.append((s, b))
+            size += len(b)
+        if group:
+            close()
+
+    def levels(self, keys: np.ndarray) -> np.ndarray:
+        """``levels_found`` over all parts, each loaded in turn. A single part stays loaded."""
+        at = self.part[slice_of(keys, self.n_slices).astype(np.int64)]
+        order = np.argsort(at, kind="stable")
+        cut = np.searchsorted(at[order], np.arange(len(self.held) + 1))
+        out = np.zeros(len(keys), np.int8)
+        for p, held in enumerate(self.held):
+            own = order[cut[p] : cut[p + 1]]
+            if len(own):
+                out[own] = levels_found(held.value, keys[own])
+            if len(self.held) > 1 and getattr(held, "_path", None):  # can be read again
+                vars(held).pop("_value", None)
+        return out
+
+
 def _train(n_slices: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hasher = WordHasher(by_spaces())
@@ -146,7 +201,7 @@ def _gather(top: int):
 
 
 class Model:
-    """Sizes, commonest tokens and filter, as broadcast; ``table`` holds the exact counts by slice."""
+    """Sizes and commonest tokens, as broadcast; ``parts`` is broadcast by itself; ``table`` holds the exact counts by slice."""
 
     def __init__(self, table: DataFrame, n_slices: int):
         self.n_slices = n_slices
@@ -156,7 +211,11 @@ class Model:
         counts = np.concatenate([np.zeros(0, np.int64), *[np.frombuffer(r.top_counts, np.int64) for r in small]])
         order = np.argsort(keys)
         self.keys, self.counts = keys[order], counts[order]
-        self.filter = SlicedFilter.of([(r.slice, bytes(r.bits)) for r in table.select("slice", "bits").toLocalIterator()], n_slices, FILTER_BYTES)
+        slices = ((r.slice, bytes(r.bits)) for r in table.select("slice", "bits").toLocalIterator())
+        self.parts = FilterParts(table.sparkSession, slices, n_slices, FILTER_BYTES)
+
+    def __getstate__(self) -> dict:
+        return {k: v for k, v in vars(self).items() if k != "parts"}
 
     def known(self, tokens: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """(exact counts, whether they are among the commonest)."""
@@ -166,16 +225,14 @@ class Model:
         hit = self.keys[at] == tokens
         return np.where(hit, self.counts[at], 0), hit
 
-    def log_probabilities(self, tokens: np.ndarray, first: np.ndarray) -> np.ndarray:
-        """log10 of the smoothed probability of every token, from filter probes alone."""
-        own, place = np.unique(tokens, return_inverse=True)
-        count = estimated(self.filter, own)
+    def log_probabilities(self, place: np.ndarray, first: np.ndarray, own_level: np.ndarray, pair_level: np.ndarray) -> np.ndarray:
+        """log10 of the smoothed probability of every token, from the levels of distinct tokens and of pairs alone."""
+        count = count_at(own_level)
         single = ((count + 1) / (self.tokens + self.vocabulary + 1))[place]
-        keys, before = pair_keys(tokens, first)
-        context = np.zeros(len(tokens))
+        context = np.zeros(len(place))
         context[1:] = count[place][:-1]
         context[first[:-1]] = 0
-        seen = np.minimum(np.where(context > 0, 1.0, 0.0) * estimated(self.filter, keys), context)
+        seen = np.minimum(np.where(context > 0, 1.0, 0.0) * count_at(pair_level), context)
         return np.log10((seen + SMOOTHING * single) / (context + SMOOTHING))
 
 
@@ -191,26 +248,41 @@ def train(docs: DataFrame) -> tuple[DataFrame, Model]:
 _SCORED = "origin string, row int, doc_id {kind}, n_tokens long, common_sum double, common_known long, score double, slice int, keys binary, rows binary"
 
 
-def _score(held):
+def _tokens_of(hasher: WordHasher, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """As ``token_block``, with less held at a time."""
+    done = [token_block(hasher, data, offsets) for _, _, data, offsets in text_blocks(texts, HASHED_BYTES)]
+    starts = np.cumsum([0, *[len(t) for t, _ in done]])
+    return np.concatenate([t for t, _ in done]), np.concatenate([[0], *[f[1:] + at for (_, f), at in zip(done, starts, strict=False)]])
+
+
+def _score(held, parts: FilterParts):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import uuid
 
         model: Model = held.value
         hasher = WordHasher(by_spaces())
         total = model.tokens + model.vocabulary + 1
-        for batch in batches:
-            for a, b, data, offsets in text_blocks(batch.column(1), 8 << 20):
+        per_text = lambda x, first: np.add.reduceat(x, first[:-1])  # noqa: E731  every text has its end token
+        none = lambda k, kind: pa.nulls(k, kind)
+
+        def close(blocks: list[tuple]) -> Iterator[pa.RecordBatch]:
+            probes, cells = [], []
+            for ids, tokens, first in blocks:
+                own, place = np.unique(tokens, return_inverse=True)
+                probes += [own, pair_keys(tokens, first)[0]]
+                cells.append(place.astype(np.int32))
+            level = np.split(parts.levels(np.concatenate(probes)), np.cumsum([len(x) for x in probes])[:-1])
+            del probes
+            for k, (ids, tokens, first) in enumerate(blocks):
                 origin = uuid.uuid4().hex
-                tokens, first = token_block(hasher, data, offsets)
                 count, hit = model.known(tokens)
-                per_text = lambda x: np.add.reduceat(x, first[:-1])  # noqa: E731, B023  every text has its end token
                 base = np.where(hit, np.log10((count + 1) / total), 0.0)
-                n = b - a
-                none = lambda k, kind: pa.nulls(k, kind)
+                score = model.log_probabilities(cells[k], first, level[2 * k], level[2 * k + 1])
+                n = len(ids)
                 yield pa.RecordBatch.from_arrays(
                     [
-                        pa.array([origin] * n), pa.array(np.arange(n, dtype=np.int32)), batch.column(0).slice(a, n), pa.array(np.diff(first)), pa.array(per_text(base)),
-                        pa.array(per_text((hit & (count > 0)).astype(np.int64))), pa.array(per_text(model.log_probabilities(tokens, first))), none(n, pa.int32()), none(n, pa.binary()), none(n, pa.binary()),
+                        pa.array([origin] * n), pa.array(np.arange(n, dtype=np.int32)), ids, pa.array(np.diff(first)), pa.array(per_text(base, first)),
+                        pa.array(per_text((hit & (count > 0)).astype(np.int64), first)), pa.array(per_text(score, first)), none(n, pa.int32()), none(n, pa.binary()), none(n, pa.binary()),
                     ],
                     names=[x.split()[0] for x in _SCORED.split(", ")],
                 )
@@ -219,13 +291,24 @@ def _score(held):
                 cut = slice_bounds(tokens[rare], model.n_slices)
                 text = (np.searchsorted(first, rare, "right") - 1).astype(np.uint32)
                 own = [s for s in range(model.n_slices) if cut[s] < cut[s + 1]]
-                k = len(own)
-                cells = lambda x: pa.array([x[cut[s] : cut[s + 1]].tobytes() for s in own], pa.binary())  # noqa: E731, B023
+                m = len(own)
+                packed = lambda x: pa.array([x[cut[s] : cut[s + 1]].tobytes() for s in own], pa.binary())  # noqa: E731, B023
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array([origin] * k, pa.string()), none(k, pa.int32()), none(k, batch.column(0).type), none(k, pa.int64()), none(k, pa.float64()), none(k, pa.int64()), none(k, pa.float64()), pa.array(own, pa.int32()), cells(tokens[rare]), cells(text)],
+                    [pa.array([origin] * m, pa.string()), none(m, pa.int32()), none(m, ids.type), none(m, pa.int64()), none(m, pa.float64()), none(m, pa.int64()), none(m, pa.float64()), pa.array(own, pa.int32()), packed(tokens[rare]), packed(text)],
                     names=[x.split()[0] for x in _SCORED.split(", ")],
                 )
 
+        blocks, size = [], 0
+        for batch in batches:
+            for a, b, data, _ in text_blocks(batch.column(1), 8 << 20):
+                blocks.append((pa.concat_arrays([batch.column(0).slice(a, b - a)]), *_tokens_of(hasher, batch.column(1).slice(a, b - a))))
+                size += len(data)
+                if size >= ROUND_BYTES:
+                    yield from close(blocks)
+                    blocks, size = [], 0
+        if blocks:
+            yield from close(blocks)
+
     return run
 
 
@@ -289,7 +372,7 @@ def score_texts(docs: DataFrame, table: DataFrame, model: Model) -> DataFrame:
     total = model.tokens + model.vocabulary + 1
     held = spark.sparkContext.broadcast(model)
     kind = dict(docs.dtypes)["doc_id"]
-    passed = written(docs.select("doc_id", "text").mapInArrow(_score(held), _SCORED.format(kind=kind)))
+    passed = written(docs.select("doc_id", "text").mapInArrow(_score(held, model.parts), _SCORED.format(kind=kind)))
     counts = table.select("slice", F.lit(0).alias("kind"), F.lit("").alias("origin"), "keys", F.col("counts").alias("rows"))
     asked = passed.where("slice is not null").select("slice", F.lit(1).alias("kind"), "origin", "keys", "rows")
     answers = counts.unionByName(asked).repartition(n, "slice").sortWithinPartitions("slice", "kind").mapInArrow(_answer(total), "origin string, rows binary, counts binary")

@@ -355,6 +355,20 @@ def test_filter_estimates_counts():
     assert folded.fold > 0 and folded.has(keys).all()
 
 
+def test_large_filter_is_not_folded(spark, edges, docs, monkeypatch):
+    """Scores are the same however little of the filter is held at a time, and unseen pairs stay unseen."""
+    for df in (edges, docs):
+        scores = []
+        for held, texts in ((1 << 30, 1 << 30), (4096, 1000)):
+            monkeypatch.setattr(lm, "FILTER_BYTES", held)
+            monkeypatch.setattr(lm, "ROUND_BYTES", texts, raising=False)
+            table, model = lm.train(df)
+            scores.append(sets((r.doc_id, round(r.score, 6)) for r in lm.score_texts(df, table, model).collect()))
+        assert scores[0] == scores[1]
+    assert len(model.parts.held) > 1
+    assert np.mean(model.parts.levels(np.random.default_rng(6).integers(0, 1 << 63, 20_000, dtype=np.uint64)) > 0) < 0.08
+
+
 # ---- 8 ----
 def test_quality(spark, edges, empty, docs):
     for df in (edges, docs):
