@@ -306,11 +306,21 @@ query("uhl_sweep", None, "w_basket_hubs")(lambda s: selection.sweep_uhl(s.y, s.d
 query("uhl_sweep_keywords", None, "w_doc_keywords")(lambda s: selection.sweep_uhl(s.y, s.dim, [10, 30], [0, 50]))
 
 
-def _flip_one(s: Setting, codebook: DataFrame, n_bits: int, how: str) -> DataFrame:
-    """Every distinct label set, every bit flipped alone: wrong labels in units of 1 / K, by kind of flip."""
+def _flip_one(s: Setting, codebook: DataFrame, n_bits: int, how: str, whole: bool = False) -> DataFrame:
+    """Label sets, every bit flipped alone: wrong labels in units of 1 / K, by kind of flip.
+
+    Every distinct set if ``whole``; else, as the SQL has it, the 40 commonest sets of labels below 60.
+    """
+    if whole:
+        sets = selection.written(labelsets.distinct_sets(s.y).select(F.monotonically_increasing_id().alias("set_id"), "y"))
+        return _flipped(sets, codebook, n_bits, how)
     sets = labelsets.distinct_sets(s.y.where("label_id < 60")).orderBy(F.desc("n"), "y").limit(40)
     sets = selection.written(sets.withColumn("set_id", F.row_number().over(__import__("pyspark").sql.Window.orderBy(F.desc("n"), "y"))).select("set_id", "y"))
-    grid = sets.select("set_id", "y", F.explode(F.sequence(F.lit(0), F.lit(n_bits - 1))).alias("flip")).select((F.col("set_id") * 10000 + F.col("flip")).cast("long").alias("ex_id"), "y", "flip")
+    return _flipped(sets, codebook, n_bits, how)
+
+
+def _flipped(sets: DataFrame, codebook: DataFrame, n_bits: int, how: str) -> DataFrame:
+    grid = sets.select("set_id", "y", F.explode(F.sequence(F.lit(0), F.lit(n_bits - 1))).alias("flip")).select((F.col("set_id") * max(10000, n_bits) + F.col("flip")).cast("long").alias("ex_id"), "y", "flip")
     y = grid.select("ex_id", F.explode("y").alias("label_id"))
     bits = codes.encode(y, codebook).join(grid.select("ex_id", "flip"), "ex_id")
     was_on = F.array_contains("bits", F.col("flip"))
@@ -333,6 +343,8 @@ query("flip_clustered", _FLIP.format(cb="cb", decode="""fs AS (SELECT ex_id, clu
  fh AS (SELECT fe.ex_id, cb.label_id, count(*) AS sp FROM fe JOIN cb USING (cluster_id) JOIN fb ON fb.ex_id = fe.ex_id AND fb.bit = cb.bit GROUP BY ALL)"""))(lambda s: _flip_one(s, s.codebook(), s.n_bits, "clustered"))
 query("flip_random", ", " + _RANDOM.format(k=2) + ", rcd AS (SELECT DISTINCT label_id, bit FROM rc), need AS (SELECT label_id, count(*) AS need FROM rcd GROUP BY label_id)" + _FLIP.format(cb="rcd", decode="fh AS (SELECT ex_id, label_id, 2 AS sp FROM (SELECT ex_id, label_id, count(*) AS got FROM fb JOIN rcd USING (bit) GROUP BY ALL) JOIN need USING (label_id) WHERE got = need)"))(
     lambda s: _flip_one(s, codes.random_hash(s.dim, 48, K), s.n_bits, "random"))
+query("flip_clustered_whole")(lambda s: _flip_one(s, s.codebook(), s.n_bits, "clustered", True))
+query("flip_random_whole")(lambda s: _flip_one(s, codes.random_hash(s.dim, 48, K), s.n_bits, "random", True))
 
 # ---- learners and baselines ----
 

@@ -224,3 +224,22 @@ def test_edges(spark):
     assert made.count() == 50 and made.select("ex_id").distinct().count() == 50
     feats = features.hashed(spark.createDataFrame([(1, "a", 3.0), (1, "b", 4.0)], "ex_id long, word string, v double"), 64).first()
     assert abs(sum(c.v**2 for c in feats.features) - 1) < 1e-9
+
+
+def test_flips_cover_every_set_and_label(spark, sf):
+    s = catalog.Setting(spark, sf)
+    sets = [tuple(r.y) for r in labelsets.distinct_sets(s.y).collect()]
+    assert len(sets) > 40 and max(map(max, sets)) >= 60
+    own = {}
+    for r in codes.random_hash(s.dim, 48, catalog.K).select("label_id", "bit").collect():
+        own.setdefault(r.label_id, set()).add(r.bit)
+    want = {True: [], False: []}
+    for y in sets:
+        on = set().union(*(own[v] for v in y))
+        for flip in range(s.n_bits):
+            got = {v for v, b in own.items() if b <= on ^ {flip}}
+            want[flip in on].append(catalog.K * len(got ^ set(y)))
+    rows = {r.was_on: (r.flips, r.wrong_units, r.worst) for r in catalog.QUERIES["flip_random_whole"](spark, sf).collect()}
+    assert rows == {k: (len(v), sum(v), max(v)) for k, v in want.items()}
+    clustered = catalog.QUERIES["flip_clustered_whole"](spark, sf).collect()
+    assert sum(r.flips for r in clustered) == len(sets) * s.n_bits
