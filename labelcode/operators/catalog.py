@@ -354,17 +354,22 @@ _TFIDF = f"""WITH tf AS (SELECT doc_id AS ex_id, word, count(*) AS tf FROM (SELE
 query("tfidf_unit", _TFIDF, None)(lambda spark, d: features.tfidf(wl.tokens(spark, d).withColumnRenamed("doc_id", "ex_id"), wl.table(spark, d, "documents").count()).select("ex_id", "word", (F.round("v", 6) + 0.0).alias("v")))
 
 
-def _vector_cells(spark: SparkSession, d: str) -> tuple[DataFrame, DataFrame, int]:
+def _dims(spark: SparkSession, d: str) -> int:
+    return wl.table(spark, d, "embeddings").agg(F.coalesce(F.max(F.size("embedding")), F.lit(0))).first()[0]
+
+
+def _vector_cells(spark: SparkSession, d: str, dims: int) -> tuple[DataFrame, DataFrame, int]:
+    """Cells of the first ``dims`` coordinates and the bias (-1), targets of two bits, number of vectors."""
     v = wl.table(spark, d, "embeddings")
-    cells = v.select(F.col("vec_id").alias("ex_id"), F.posexplode(F.slice("embedding", 1, 3)).alias("i", "v")).select("ex_id", "i", F.col("v").cast("double").alias("v"))
+    cells = v.select(F.col("vec_id").alias("ex_id"), F.posexplode(F.slice("embedding", 1, dims)).alias("i", "v")).select("ex_id", "i", F.col("v").cast("double").alias("v"))
     cells = cells.unionByName(v.select(F.col("vec_id").alias("ex_id"), F.lit(-1).alias("i"), F.lit(1.0).alias("v")))
     t = v.select(F.col("vec_id").alias("ex_id"), F.explode(F.array(F.lit(0), F.lit(1))).alias("bit"), "label").select("ex_id", "bit", F.when(F.col("bit") == 0, F.col("label") % 2).otherwise((F.col("label") < 5).cast("int")).alias("t"))
     return cells, t, v.count()
 
 
-def _logistic_steps(spark: SparkSession, d: str) -> DataFrame:
-    cells, t, n = _vector_cells(spark, d)
-    w = spark.createDataFrame([(b, i, 0.0) for b in range(2) for i in (-1, 0, 1, 2)], "bit int, i int, w double")
+def _logistic_steps(spark: SparkSession, d: str, dims: int = 3) -> DataFrame:
+    cells, t, n = _vector_cells(spark, d, dims)
+    w = spark.createDataFrame([(b, i, 0.0) for b in range(2) for i in range(-1, dims)], "bit int, i int, w double")
     for _ in range(3):
         w = learners.gradient_step(cells, t, w, n, 0.01, 1.0)
     return w.select("bit", "i", F.round("w", 6).alias("w"))
@@ -376,15 +381,18 @@ for _k in range(3):
     _STEPS += f""", z{_k} AS (SELECT ex_id, bit, sum(v * w) AS z FROM cells JOIN w{_k} USING (i) GROUP BY ALL), e{_k} AS (SELECT ex_id, bit, 1 / (1 + exp(-z)) - t AS e FROM tg JOIN z{_k} USING (ex_id, bit)),
  g{_k} AS (SELECT bit, i, sum(e * v) / n AS g FROM e{_k} JOIN cells USING (ex_id) CROSS JOIN nn GROUP BY bit, i, n), w{_k + 1} AS (SELECT bit, i, w - 1.0 * (coalesce(g, 0) + CASE WHEN i >= 0 THEN 0.01 * w ELSE 0 END) AS w FROM w{_k} LEFT JOIN g{_k} USING (bit, i))"""
 query("logistic_sql_steps", _STEPS + " SELECT bit, i, round(w, 6) AS w FROM w3", None)(_logistic_steps)
+query("logistic_steps_whole", None, None)(lambda spark, d: _logistic_steps(spark, d, _dims(spark, d)))
 
 
-def _fixed_weights(spark: SparkSession) -> DataFrame:
-    return spark.range(80).select((F.col("id") % 4).cast("int").alias("bit"), (F.floor(F.col("id") / 4) - 1).cast("int").alias("i")).withColumn("w", 2 * unit("w", F.col("bit"), F.col("i")) - 1)
+def _fixed_weights(spark: SparkSession, dims: int = 19) -> DataFrame:
+    return spark.range(4 * (dims + 1)).select((F.col("id") % 4).cast("int").alias("bit"), (F.floor(F.col("id") / 4) - 1).cast("int").alias("i")).withColumn("w", 2 * unit("w", F.col("bit"), F.col("i")) - 1)
 
 
 query("predict_bits", f"""WITH w AS (SELECT b::INT AS bit, i::INT AS i, 2 * {UNIT.format("'w:' || b || ':' || i")} - 1 AS w FROM range(0, 4) a(b), range(-1, 19) c(i)), cells AS (SELECT vec_id AS ex_id, i::INT AS i, embedding[i + 1]::DOUBLE AS v FROM embeddings, range(0, 64) t(i) UNION ALL SELECT vec_id, -1, 1.0 FROM embeddings)
  SELECT ex_id, bit, round(sum(v * w), 6) AS z FROM cells JOIN w USING (i) GROUP BY ALL""", None)(
     lambda spark, d: learners.predict_join(features.dense(wl.table(spark, d, "embeddings"), "vec_id", "embedding"), _fixed_weights(spark)).select("ex_id", "bit", F.round("z", 6).alias("z")))
+query("predict_bits_whole", None, None)(
+    lambda spark, d: learners.predict_join(features.dense(wl.table(spark, d, "embeddings"), "vec_id", "embedding"), _fixed_weights(spark, _dims(spark, d))).select("ex_id", "bit", F.round("z", 6).alias("z")))
 
 
 def _rates(s: Setting) -> DataFrame:
@@ -423,12 +431,13 @@ query("decode_lasso", None, "w_vectors")(lambda s: decode.lasso(*_sensed(s, 16))
 query("label_svd", None)(lambda s: (lambda v, m: decode.label_svd(baselines.svd_codes(s.y, v, m), v, m))(*baselines.svd_fit(s.y, s.count("labels"), 48, s.count("examples"))))
 query("ridge_gram", """WITH x AS (SELECT vec_id, i, embedding[i + 1]::DOUBLE AS v FROM embeddings, range(0, 4) t(i) UNION ALL SELECT vec_id, 4, 1.0 FROM embeddings) SELECT a.i::INT AS i, b.i::INT AS j, round(sum(a.v * b.v), 3) AS g FROM x a JOIN x b USING (vec_id) GROUP BY a.i, b.i""", None)(
     lambda spark, d: _gram_table(spark, d))
+query("ridge_gram_whole", None, None)(lambda spark, d: _gram_table(spark, d, _dims(spark, d)))
 
 
-def _gram_table(spark: SparkSession, d: str) -> DataFrame:
-    x = features.dense(wl.table(spark, d, "embeddings").withColumn("embedding", F.slice("embedding", 1, 4)), "vec_id", "embedding")
-    a, _ = learners.gram(x.withColumn("z", F.array(F.lit(1.0))), 4, 1)
-    return spark.createDataFrame([(i, j, float(a[i, j])) for i in range(5) for j in range(5)], "i int, j int, g double").select("i", "j", F.round("g", 3).alias("g"))
+def _gram_table(spark: SparkSession, d: str, dims: int = 4) -> DataFrame:
+    x = features.dense(wl.table(spark, d, "embeddings").withColumn("embedding", F.slice("embedding", 1, dims)), "vec_id", "embedding")
+    a, _ = learners.gram(x.withColumn("z", F.array(F.lit(1.0))), dims, 1)
+    return spark.createDataFrame([(i, j, float(a[i, j])) for i in range(dims + 1) for j in range(dims + 1)], "i int, j int, g double").select("i", "j", F.round("g", 3).alias("g"))
 
 
 # ---- splits, repeats, significance, cost ----

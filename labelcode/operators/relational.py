@@ -159,6 +159,7 @@ query("fn_math", "SELECT event_id, round(ln(value + 1), 6) AS l, round(exp(-valu
 query("fn_bitwise", "SELECT event_id, event_id & 12 AS a, event_id | 3 AS o, xor(event_id, 5) AS x, event_id << 2 AS l, event_id >> 1 AS r, bit_count(event_id)::INT AS c FROM events")(lambda t: t.events.select("event_id", C("event_id").bitwiseAND(12).alias("a"), C("event_id").bitwiseOR(3).alias("o"), C("event_id").bitwiseXOR(5).alias("x"), F.shiftleft("event_id", 2).alias("l"), F.shiftright("event_id", 1).alias("r"), F.bit_count("event_id").alias("c")))
 query("fn_array", "SELECT vec_id, round(list_sum(list_transform(embedding[1:8], lambda x: x * x)), 5) AS ss, len(list_filter(embedding, lambda x: x > 0)) AS pos, round(list_max(embedding)::DOUBLE, 5) AS mx, list_contains([1, 2, 3], label) AS low FROM embeddings")(
     lambda t: t.embeddings.select("vec_id", F.round(F.aggregate(F.slice("embedding", 1, 8), F.lit(0.0), lambda s, x: s + (x * x).cast("double")), 5).alias("ss"), F.size(F.filter("embedding", lambda x: x > 0)).cast("bigint").alias("pos"), F.round(F.array_max("embedding").cast("double"), 5).alias("mx"), F.array_contains(F.array(F.lit(1), F.lit(2), F.lit(3)), C("label")).alias("low")))
+query("fn_array_whole")(lambda t: t.embeddings.select("vec_id", F.round(F.aggregate("embedding", F.lit(0.0), lambda s, x: s + (x * x).cast("double")), 5).alias("ss")))
 query("fn_map", "SELECT doc_id, map_extract(MAP {'en': 1, 'de': 2, 'fr': 3}, lang)[1] AS code FROM documents")(lambda t: t.documents.select("doc_id", F.element_at(F.create_map(F.lit("en"), F.lit(1), F.lit("de"), F.lit(2), F.lit("fr"), F.lit(3)), C("lang")).alias("code")))
 query("fn_struct", "SELECT doc_id, s.lang AS lang, s.n + 1 AS n1 FROM (SELECT doc_id, {'lang': lang, 'n': n_chars} AS s FROM documents)")(lambda t: t.documents.select("doc_id", F.named_struct(F.lit("lang"), "lang", F.lit("n"), "n_chars").alias("s")).select("doc_id", "s.lang", (C("s.n") + 1).alias("n1")))
 query("fn_json", "SELECT event_id, (props ->> '$.k')::INT AS k FROM events")(lambda t: t.events.select("event_id", F.from_json("props", "k int")["k"].alias("k")))

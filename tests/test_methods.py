@@ -243,3 +243,32 @@ def test_flips_cover_every_set_and_label(spark, sf):
     assert rows == {k: (len(v), sum(v), max(v)) for k, v in want.items()}
     clustered = catalog.QUERIES["flip_clustered_whole"](spark, sf).collect()
     assert sum(r.flips for r in clustered) == len(sets) * s.n_bits
+
+
+def test_learners_see_every_coordinate(spark, sf):
+    from labelcode.operators import relational
+
+    rows = spark.read.parquet(f"{sf}/embeddings.parquet").orderBy("vec_id").collect()
+    x = np.array([r.embedding for r in rows], np.float64)
+    x = np.hstack([np.ones((len(x), 1)), x])  # column 0 is coordinate -1
+    assert x.shape[1] == 65
+    label = np.array([r.label for r in rows])
+    w = np.zeros((2, 65))
+    for _ in range(3):
+        e = 1 / (1 + np.exp(-x @ w.T)) - np.stack([label % 2, label < 5], 1)
+        w -= e.T @ x / len(x) + 0.01 * w * (np.arange(65) > 0)
+    got = np.zeros((2, 65))
+    for r in catalog.QUERIES["logistic_steps_whole"](spark, sf).collect():
+        got[r.bit, r.i + 1] = r.w
+    assert np.allclose(got, w, atol=2e-6) and (got[:, 4:] != 0).any()
+    fixed = np.zeros((4, 65))
+    for r in catalog._fixed_weights(spark, 64).collect():
+        fixed[r.bit, r.i + 1] = r.w
+    z = {(r.ex_id, r.bit): r.z for r in catalog.QUERIES["predict_bits_whole"](spark, sf).collect()}
+    assert (fixed != 0).all() and len(z) == 4 * len(rows)
+    assert np.allclose([[z[r.vec_id, b] for b in range(4)] for r in rows], x @ fixed.T, atol=2e-6)
+    gram = {(r.i, r.j): r.g for r in catalog.QUERIES["ridge_gram_whole"](spark, sf).collect()}
+    turned = np.hstack([x[:, 1:], x[:, :1]])  # the bias comes last
+    assert np.allclose([[gram[i, j] for j in range(65)] for i in range(65)], turned.T @ turned, atol=2e-3)
+    ss = {r.vec_id: r.ss for r in relational.QUERIES["fn_array_whole"](spark, sf).collect()}
+    assert np.allclose([ss[r.vec_id] for r in rows], (x[:, 1:] ** 2).sum(1), atol=1e-4)
