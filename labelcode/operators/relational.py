@@ -6,6 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..functions.hashing import unit
 from ..sources.workloads import table
@@ -96,6 +97,7 @@ query("agg_bitor", f"SELECT user_id, bit_or(m)::BIGINT AS any_of, bit_and(m)::BI
 query("agg_moments", "SELECT l_returnflag, round(stddev_samp(l_quantity), 4) AS sd, round(var_pop(l_quantity), 4) AS vp, round(corr(l_quantity, l_extendedprice), 4) AS cor, round(covar_samp(l_quantity, l_discount), 6) AS cov FROM lineitem GROUP BY l_returnflag")(lambda t: t.lineitem.groupBy("l_returnflag").agg(F.round(F.stddev("l_quantity"), 4).alias("sd"), F.round(F.var_pop("l_quantity"), 4).alias("vp"), F.round(F.corr("l_quantity", "l_extendedprice"), 4).alias("cor"), F.round(F.covar_samp("l_quantity", "l_discount"), 6).alias("cov")))
 query("agg_percentile", "SELECT event_type, round(quantile_cont(value, 0.25), 6) AS q1, round(median(value), 6) AS med FROM events GROUP BY event_type")(lambda t: t.events.groupBy("event_type").agg(F.round(F.percentile("value", 0.25), 6).alias("q1"), F.round(F.median("value"), 6).alias("med")))
 query("agg_mode", "SELECT c_mktsegment, mode(c_nationkey % 3) AS m, count(*) AS n FROM customer WHERE c_nationkey % 3 = 1 GROUP BY c_mktsegment")(lambda t: t.customer.where("c_nationkey % 3 = 1").groupBy("c_mktsegment").agg(F.mode(C("c_nationkey") % 3).alias("m"), F.count("*").alias("n")))
+query("agg_mode_whole")(lambda t: t.customer.groupBy("c_mktsegment").agg(F.mode(C("c_nationkey") % 3, True).alias("m"), F.count("*").alias("n")))
 query("agg_filter_clause", "SELECT l_returnflag, count(*) FILTER (l_discount > 0.05) AS deep, bool_or(l_quantity > 49) AS any_big, bool_and(l_quantity > 0) AS all_some, sum(CASE WHEN l_tax > 0.04 THEN 1 ELSE 0 END)::BIGINT AS taxed FROM lineitem GROUP BY l_returnflag")(lambda t: t.lineitem.groupBy("l_returnflag").agg(F.count_if(C("l_discount") > 0.05).alias("deep"), F.bool_or(C("l_quantity") > 49).alias("any_big"), F.every(C("l_quantity") > 0).alias("all_some"), F.sum(F.when(C("l_tax") > 0.04, 1).otherwise(0)).alias("taxed")))
 query("agg_maxby", "SELECT p_brand, max(p_retailprice) AS top_price, count(*) AS n FROM part GROUP BY p_brand")(lambda t: t.part.groupBy("p_brand").agg(F.max_by("p_retailprice", "p_retailprice").alias("top_price"), F.count("*").alias("n")))
 query("agg_grouping_sets", "SELECT r, n, count(*) AS orders, grouping(r) AS gr FROM (SELECT n_regionkey AS r, n_nationkey AS n FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey) GROUP BY GROUPING SETS ((r, n), (r), ())")(lambda t: _nations(t).groupingSets([["r", "n"], ["r"], []], "r", "n").agg(F.count("*").alias("orders"), F.grouping("r").cast("bigint").alias("gr")))
@@ -126,6 +128,15 @@ query("win_rows_range", f"""SELECT event_id, round(avg(value) OVER ({_UE} ROWS B
 query("win_prefix_counters", "SELECT p_brand, p_size, sum(n) OVER (PARTITION BY p_brand ORDER BY p_size)::BIGINT AS upto FROM (SELECT p_brand, p_size, count(*) AS n FROM part GROUP BY ALL)")(lambda t: t.part.groupBy("p_brand", "p_size").agg(F.count("*").alias("n")).select("p_brand", "p_size", F.sum("n").over(Window.partitionBy("p_brand").orderBy("p_size")).alias("upto")))
 query("sort_multi_nulls", "SELECT doc_id, (row_number() OVER (ORDER BY quality DESC NULLS LAST, doc_id))::INT AS place FROM documents LEFT JOIN labels USING (doc_id) QUALIFY place <= 500")(
     lambda t: t.documents.select("doc_id").join(t.labels, "doc_id", "left").orderBy(C("quality").desc_nulls_last(), "doc_id").limit(500).select("doc_id", F.row_number().over(Window.orderBy(C("quality").desc_nulls_last(), "doc_id")).alias("place")))
+
+
+@query("sort_multi_nulls_whole")
+def _sorted_whole(t: Tables) -> DataFrame:
+    """Every document's place; the sort and the numbering are spread over all tasks."""
+    df = t.documents.select("doc_id").join(t.labels, "doc_id", "left").orderBy(C("quality").desc_nulls_last(), "doc_id").select("doc_id")
+    return t.spark.createDataFrame(df.rdd.zipWithIndex().map(lambda x: (x[0][0], x[1] + 1)), T.StructType([df.schema["doc_id"], T.StructField("place", T.LongType())]))
+
+
 query("topk_global", "SELECT c_custkey, c_acctbal FROM customer ORDER BY c_acctbal DESC, c_custkey LIMIT 20")(lambda t: t.customer.orderBy(F.desc("c_acctbal"), "c_custkey").limit(20).select("c_custkey", "c_acctbal"))
 query("topk_group", "SELECT n, p_brand, orders FROM (SELECT *, row_number() OVER (PARTITION BY n ORDER BY orders DESC, p_brand) AS r FROM (SELECT c_nationkey AS n, p_brand, count(*) AS orders FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN part ON l_partkey = p_partkey GROUP BY ALL)) WHERE r <= 3")(
     lambda t: t.lineitem.select(C("l_orderkey").alias("o_orderkey"), C("l_partkey").alias("p_partkey")).join(t.orders.select("o_orderkey", C("o_custkey").alias("c_custkey")), "o_orderkey").join(t.customer.select("c_custkey", C("c_nationkey").alias("n")), "c_custkey").join(t.part.select("p_partkey", "p_brand"), "p_partkey")
@@ -172,6 +183,17 @@ query("vec_cosine_topk", """SELECT q, vec_id, round(s, 4) AS s FROM (SELECT a.ve
     lambda t: (lambda s: t.embeddings.select("vec_id", "embedding").join(F.broadcast(t.embeddings.where("vec_id < 20").select(C("vec_id").alias("q"), C("embedding").alias("e"))), C("q") != C("vec_id")).withColumn("s", s).withColumn("r", F.row_number().over(Window.partitionBy("q").orderBy(F.round("s", 6).desc(), "vec_id"))).where("r <= 5").select("q", "vec_id", F.round("s", 4).alias("s")))(
         F.aggregate(F.zip_with("embedding", "e", lambda x, y: x.cast("double") * y.cast("double")), F.lit(0.0), lambda a, x: a + x)))
 
+
+@query("vec_cosine_topk_whole")
+def _nearest(t: Tables) -> DataFrame:
+    """The five nearest of every hundredth vector."""
+    asked = t.embeddings.where("vec_id % 100 = 0").select(C("vec_id").alias("q"), C("embedding").alias("e"))
+    dot = F.aggregate(F.zip_with("embedding", "e", lambda x, y: x.cast("double") * y.cast("double")), F.lit(0.0), lambda a, x: a + x)
+    order = Window.partitionBy("q").orderBy(F.round("s", 6).desc(), "vec_id")
+    near = t.embeddings.select("vec_id", "embedding").join(asked, C("q") != C("vec_id")).select("q", "vec_id", dot.alias("s"))
+    return near.withColumn("r", F.row_number().over(order)).where("r <= 5").select("q", "vec_id", F.round("s", 4).alias("s"))
+
+
 # ---- streaming operators, run as batches here; the streams are in ``streaming`` ----
 query("stream_tumbling", "SELECT strftime(ts::DATE, '%Y-%m-%d') AS day, user_id, string_agg(DISTINCT event_type, ',' ORDER BY event_type) AS labels FROM events GROUP BY ALL")(lambda t: _tumbling(t))
 query("stream_sliding", "SELECT strftime(d::DATE, '%Y-%m-%d') AS day, event_type, count(*) AS n FROM (SELECT event_type, unnest([ts::DATE - 1, ts::DATE]) AS d FROM events) GROUP BY ALL")(
@@ -247,3 +269,12 @@ def _udtf(t: Tables) -> DataFrame:
     register(t.spark)
     t.lineitem.where("l_orderkey < 200").groupBy("l_orderkey").agg(F.sort_array(F.collect_set("l_linenumber")).alias("y")).createOrReplaceTempView("udtf_sets")
     return t.spark.sql("SELECT s.l_orderkey, p.src AS x, p.dst AS y, count(*) AS n FROM udtf_sets s, LATERAL label_pairs(s.y) p GROUP BY ALL")
+
+
+@query("udtf_pairs_whole")
+def _udtf_whole(t: Tables) -> DataFrame:
+    from ..functions.sql_functions import register
+
+    register(t.spark)
+    t.lineitem.groupBy("l_orderkey").agg(F.sort_array(F.collect_set("l_linenumber")).alias("y")).createOrReplaceTempView("udtf_sets_whole")
+    return t.spark.sql("SELECT s.l_orderkey, p.src AS x, p.dst AS y, count(*) AS n FROM udtf_sets_whole s, LATERAL label_pairs(s.y) p GROUP BY ALL")

@@ -272,3 +272,33 @@ def test_learners_see_every_coordinate(spark, sf):
     assert np.allclose([[gram[i, j] for j in range(65)] for i in range(65)], turned.T @ turned, atol=2e-3)
     ss = {r.vec_id: r.ss for r in relational.QUERIES["fn_array_whole"](spark, sf).collect()}
     assert np.allclose([ss[r.vec_id] for r in rows], (x[:, 1:] ** 2).sum(1), atol=1e-4)
+
+
+def test_relational_queries_cover_whole_tables(spark, sf):
+    import collections
+
+    from labelcode.operators import relational
+
+    read = lambda name, *c: [tuple(r) for r in spark.read.parquet(f"{sf}/{name}.parquet").select(*c).collect()]
+    run = lambda name: [tuple(r) for r in relational.QUERIES[name](spark, sf).collect()]
+    quality = dict(read("labels", "doc_id", "quality"))
+    ids = sorted((d for (d,) in read("documents", "doc_id")), key=lambda d: (-quality[d] if quality.get(d) is not None else 1, d))
+    assert any(quality.get(d) is None for d in ids)
+    assert sorted(run("sort_multi_nulls_whole")) == sorted((d, i + 1) for i, d in enumerate(ids))
+    by = collections.defaultdict(collections.Counter)
+    for segment, nation in read("customer", "c_mktsegment", "c_nationkey"):
+        by[segment][nation % 3] += 1
+    assert sorted(run("agg_mode_whole")) == sorted((k, min(v, key=lambda m: (-v[m], m)), sum(v.values())) for k, v in by.items())
+    lines = collections.defaultdict(set)
+    for order, line in read("lineitem", "l_orderkey", "l_linenumber"):
+        lines[order].add(line)
+    assert max(lines) >= 200
+    assert sorted(run("udtf_pairs_whole")) == sorted((o, a, b, 1) for o, x in lines.items() for a, b in itertools.combinations(sorted(x), 2))
+    vec = dict(read("embeddings", "vec_id", "embedding"))
+    own = sorted(vec)
+    x = np.array([vec[v] for v in own], np.float64)
+    want = set()
+    for q in (v for v in own if v % 100 == 0):
+        s = x @ np.array(vec[q], np.float64)
+        want |= {(q, v) for _, v in sorted((-round(float(c), 6), v) for c, v in zip(s, own, strict=True) if v != q)[:5]}
+    assert {r[:2] for r in run("vec_cosine_topk_whole")} == want and max(q for q, _ in want) >= 20
