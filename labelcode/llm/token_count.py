@@ -1,11 +1,10 @@
-"""Token counts by a transducer that is compiled from a tokenizer, unit by unit.
+"""Token counts by units, each encoded once by the library and remembered; merges are not compiled into transitions.
 
 No piece of the tokenizer has white space after other symbols, and none holds a line feed, so a
 text falls apart into units (a run of spaces and the symbols after it; a line feed) that encode
-alone. The machine's state inside a unit is the unit's text so far; the transition that
-closes a unit goes back to the start state and emits the unit's token count. Emissions are
-compiled on first use, from the tokenizer itself, and kept in a bounded table: the machine for all
-units would be unbounded.
+alone. Inside a unit all that is held is the unit's text so far; closing it adds the unit's token
+count. Counts come from the tokenizer's library on first use and are kept in a bounded table: a
+machine for all units would be unbounded.
 
 A chunk of a text maps an entry state to an exit state and a count. That map needs three values:
 the symbols up to the chunk's first close, the count of the units after it, and the open unit at its
