@@ -1,4 +1,4 @@
-"""The paper's experiments on the workloads: the method table, size curves, decoders, run times, ablations."""
+"""Experiments on the workloads: the method table, decoders, run times. Size curves and ablations are not done."""
 
 from __future__ import annotations
 
