@@ -129,43 +129,60 @@ def louvain_edges(edges: list[tuple[int, int, float]], nodes: list[int], seed: i
     return own
 
 
-def _louvain_distributed(edges: DataFrame, labels: DataFrame, passes: int, seed: int) -> DataFrame:
-    """Synchronous local moves: per pass, nodes of one hash parity move to the best neighbouring cluster.
+def _local_moves(two: DataFrame, strength: DataFrame, own: DataFrame, edges: DataFrame, m: float, q: float, passes: int | None, seed: int, level: int) -> tuple[DataFrame, float]:
+    """Synchronous local moves of one level: per pass, nodes of one hash parity move to the best neighbouring cluster.
 
-    The best assignment by modularity over all passes is returned; each pass is a written table.
+    ``own`` (label_id, node) says what the nodes hold. The best assignment (label_id, cluster_id) by modularity and
+    its modularity come back; passes end when two in a row gain nothing.
     """
-    two = written(both_ways(edges))
+    now = written(strength.select("node", F.col("node").alias("cluster_id")))
+    best, stale, t = own.select("label_id", F.col("node").alias("cluster_id")), 0, 0
+    while stale < 2 and (passes is None or t < passes):
+        home = now.join(strength, "node")
+        mass = home.groupBy("cluster_id").agg(F.sum("k").alias("mass"))
+        to = two.join(now.select(F.col("node").alias("dst"), F.col("cluster_id").alias("cand")), "dst").groupBy(F.col("src").alias("node"), "cand").agg(F.sum("w").alias("w"))
+        stay = home.select("node", F.col("cluster_id").alias("cand"), F.lit(0.0).alias("w"))
+        options = to.unionByName(stay).groupBy("node", "cand").agg(F.sum("w").alias("w")).join(home, "node").join(mass.withColumnRenamed("cluster_id", "cand"), "cand")
+        gain = F.col("w") - F.col("k") * (F.col("mass") - F.when(F.col("cand") == F.col("cluster_id"), F.col("k")).otherwise(0.0)) / (2 * m)
+        pick = options.groupBy("node").agg(F.max(F.struct(F.round(gain, 9).alias("g"), (F.col("cand") == F.col("cluster_id")).cast("int").alias("stays"), (-F.col("cand")).alias("neg"))).alias("x"))
+        turn = F.pmod(draw("move", seed + level, F.col("node"), t), F.lit(2)) == 0
+        now = written(now.join(pick, "node", "left").select("node", F.when(F.col("x").isNotNull() & turn, -F.col("x.neg")).otherwise(F.col("cluster_id")).cast("int").alias("cluster_id")))
+        new = written(own.join(now, "node", "left").select("label_id", F.coalesce("cluster_id", "node").alias("cluster_id")))
+        got = modularity(edges, new).first().q
+        stale = 0 if got > q + 1e-9 else stale + 1
+        if not stale:
+            best, q = new, got
+        t += 1
+    return best, q
+
+
+def _louvain_distributed(edges: DataFrame, labels: DataFrame, passes: int | None, seed: int) -> DataFrame:
+    """Levels of local moves, each on the graph of the last level's clusters, until a level gains nothing; every step is a written table."""
+    two = written(both_ways(edges).select("src", "dst", F.col("w").cast("double").alias("w")))
     m = edges.agg(F.sum("w").cast("double").alias("m")).first().m or 0.0
-    now = written(labels.select("label_id", F.col("label_id").alias("cluster_id")))
+    best = written(labels.select("label_id", F.col("label_id").alias("cluster_id")))
     if not m:
-        return now
-    strength = written(two.groupBy(F.col("src").alias("label_id")).agg(F.sum("w").cast("double").alias("k")))
-    best, best_q = now, modularity(edges, now).first().q
-    stale = 0
-    for t in range(passes):
-        mass = now.join(strength, "label_id").groupBy("cluster_id").agg(F.sum("k").alias("mass"))
-        to = two.join(now.select(F.col("label_id").alias("dst"), F.col("cluster_id").alias("cand")), "dst").groupBy(F.col("src").alias("label_id"), "cand").agg(F.sum("w").cast("double").alias("w"))
-        home = now.join(strength, "label_id")
-        stay = home.select("label_id", F.col("cluster_id").alias("cand"), F.lit(0.0).alias("w"))
-        options = to.unionByName(stay).groupBy("label_id", "cand").agg(F.sum("w").alias("w")).join(home, "label_id").join(mass.withColumnRenamed("cluster_id", "cand"), "cand")
-        gain = F.col("w") - F.col("k") * (F.col("mass") - F.when(F.col("cand") == F.col("cluster_id"), F.col("k")).otherwise(0.0)) / (2 * m)
-        pick = options.groupBy("label_id").agg(F.max(F.struct(F.round(gain, 9).alias("g"), (F.col("cand") == F.col("cluster_id")).cast("int").alias("stays"), (-F.col("cand")).alias("neg"))).alias("x"))
-        turn = F.pmod(draw("move", seed, F.col("label_id"), t), F.lit(2)) == 0
-        new = written(now.join(pick, "label_id", "left").select("label_id", F.when(F.col("x").isNotNull() & turn, -F.col("x.neg")).otherwise(F.col("cluster_id")).cast("int").alias("cluster_id")))
-        q = modularity(edges, new).first().q
-        stale = 0 if q > best_q else stale + 1
-        if q > best_q:
-            best, best_q = new, q
-        if stale >= 2:
-            break
-        now = new
-    return best
-
-
-def louvain(edges: DataFrame, labels: DataFrame, seed: int = 0, engine: str | None = None, passes: int = 8) -> DataFrame:
+        return best
+    strength = written(two.groupBy(F.col("src").alias("node")).agg(F.sum("w").alias("k")))
+    q, level = modularity(edges, best).first().q, 0
+    while True:
+        before, own = q, best.withColumnRenamed("cluster_id", "node")
+        best, q = _local_moves(two, strength, own, edges, m, q, passes, seed, level)
+        if q <= before + 1e-9:
+            return best
+        named = written(own.join(best, "label_id").select("node", "cluster_id").distinct())
+        ends = named.select(F.col("node").alias("src"), F.col("cluster_id").alias("a")), named.select(F.col("node").alias("dst"), F.col("cluster_id").alias("b"))
+        joined = two.join(ends[0], "src").join(ends[1], "dst").where("a <> b")  # what lies inside a cluster stays in its strength
+        two = written(joined.groupBy(F.col("a").alias("src"), F.col("b").alias("dst")).agg(F.sum("w").alias("w")))
+        strength = written(strength.join(named, "node").groupBy(F.col("cluster_id").alias("node")).agg(F.sum("k").alias("k")))
+        level += 1
+
+
+def louvain(edges: DataFrame, labels: DataFrame, seed: int = 0, engine: str | None = None, passes: int | None = None) -> DataFrame:
     """clusters(label_id, cluster_id) of high modularity; names are the least label of each.
 
     'driver' gathers the label graph, after a check that it has at most DRIVER_EDGES edges; else 'distributed'.
+    Both contract levels until none gains; ``passes`` bounds the passes of a level of the distributed form.
     """
     spark, edges, labels = edges.sparkSession, written(edges), written(labels)
     if engine is None:

@@ -302,3 +302,13 @@ def test_relational_queries_cover_whole_tables(spark, sf):
         s = x @ np.array(vec[q], np.float64)
         want |= {(q, v) for _, v in sorted((-round(float(c), 6), v) for c, v in zip(s, own, strict=True) if v != q)[:5]}
     assert {r[:2] for r in run("vec_cosine_topk_whole")} == want and max(q for q, _ in want) >= 20
+
+
+def test_distributed_louvain_contracts(spark):
+    """On a ring, moves of single nodes end early; only contraction comes near the driver's modularity."""
+    n = 60
+    edges = spark.createDataFrame([(min(i, (i + 1) % n), max(i, (i + 1) % n), 1) for i in range(n)], "src int, dst int, w long")
+    dim = spark.createDataFrame([(i,) for i in range(n)], "label_id int")
+    q = {e: graph.modularity(edges, graph.louvain(edges, dim, engine=e)).first().q for e in ("driver", "distributed")}
+    print(q)
+    assert q["distributed"] > q["driver"] - 0.03
