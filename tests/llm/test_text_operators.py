@@ -9,7 +9,9 @@ import zlib
 
 import numpy as np
 from labelcode import _tokenizer_assets
+import pyarrow.parquet as pq
 import pytest
+import sentencepiece
 import xxhash
 from pyspark.sql import functions as F
 
@@ -430,27 +432,55 @@ def test_token_files(spark, edges, empty, docs):
 # ---- 10 ----
 def test_token_counts(spark, edges, empty):
     path = _tokenizer_assets.path("piece_bpe_32k.model")
+    library = sentencepiece.SentencePieceProcessor(model_file=path)
+    want = sets((d, len((t or "").encode()), len(library.encode(t or ""))) for d, t, *_ in edge_rows())
+    for chunk in (token_count.CHUNK, 50, 7):
+        got = token_count.count_tokens(edges.withColumn("_text_hash", F.lit("own")), path, chunk=chunk)
+        assert got.columns == [*edges.columns, "_text_hash", "n_bytes", "n_tokens"]
+        assert sets((r.doc_id, r.n_bytes, r.n_tokens) for r in got.collect()) == want
+    assert token_count.count_tokens(empty, path).count() == token_count.count_tokens(empty, path, chunk=1).count() == 0
+
+
+def test_transducer_counts_as_the_library_on_all_documents(monkeypatch):
+    path = _tokenizer_assets.path("piece_bpe_32k.model")
+    library = sentencepiece.SentencePieceProcessor(model_file=path)
+    texts = [t or "" for t in pq.read_table("/root/testdata/sf0.1/documents.parquet")["text"].to_pylist()]
     machine = token_count.Transducer(path)
-    length = lambda t: len(machine.library.encode(t or ""))
-    got = token_count.count_tokens(edges, path).collect()
-    assert sets((r.doc_id, r.n_bytes, r.n_tokens) for r in got) == sets((d, len((t or "").encode()), length(t)) for d, t, *_ in edge_rows())
-    assert token_count.count_tokens(empty, path).count() == 0
+    assert list(map(machine.count, texts)) == list(map(len, library.encode(texts)))
+    # few states and segments may be remembered: counts stay the same, and text runs symbol by symbol
+    monkeypatch.setattr(token_count, "REMEMBERED", 50)
+    monkeypatch.setattr(token_count, "SEGMENTS", 0)
+    small = token_count.Transducer(path)
+    for t in texts[:40]:
+        state, n = small.run(small.start, small.symbols(t))
+        assert n == len(library.encode(t)) and len(small.states) <= 50
 
 
-def test_chunk_maps_compose(monkeypatch):
-    machine = token_count.Transducer(_tokenizer_assets.path("piece_bpe_32k.model"))
+def test_chunk_maps_compose():
+    path = _tokenizer_assets.path("piece_bpe_32k.model")
+    library = sentencepiece.SentencePieceProcessor(model_file=path)
+    machine = token_count.Transducer(path)
     rng = random.Random(9)
-    parts = ["a", "the", " ", "  ", "\n", "▁", "é", "x", ".", "日", "\t", "<s>", "</s>", "<unk>", "\x00", "ing", "🙂", "\r"]
+    parts = ["a", "the", " ", "  ", "\n", "▁", "é", "x", ".", "日", "\t", "<s>", "</s>", "<unk>", "\x00", "ing", "🙂", "\r", "      "]
     for _ in range(1500):
         t = "".join(rng.choice(parts) for _ in range(rng.randint(0, 14)))
-        want = len(machine.library.encode(t))
-        for chunk in (1, 2, 3, 7, 1 << 20):
-            monkeypatch.setattr(token_count, "CHUNK", chunk)
-            assert machine.count(t.encode()) == want, t
-        maps = [machine.summary(bytes([b])) for b in t.encode()]
-        if len(maps) > 2:
-            left = machine.compose(machine.compose(maps[0], maps[1]), maps[2])
-            assert left == machine.compose(maps[0], machine.compose(maps[1], maps[2]))
+        want, symbols = len(library.encode(t)), machine.symbols(t)
+        assert machine.count(t) == want, t
+        for chunk in (1, 2, 3, 7):
+            maps = [machine.summary(symbols[k : k + chunk]) for k in range(0, len(symbols), chunk)]
+            assert machine.emitted(machine.scan(maps)) == want, t
+            if len(maps) > 2:
+                left = machine.compose(machine.compose(maps[0], maps[1]), maps[2])
+                assert left == machine.compose(maps[0], machine.compose(maps[1], maps[2]))
+            for entry in ("the", "x a", " "):  # a map does to any state what its chunk does
+                state, n = machine.run(machine.start, entry)
+                after, more = machine.run(state, symbols[:chunk])
+                m = maps[0] if maps else machine.summary("")
+                at, count = machine.run(state, m.head)
+                if m.rest:
+                    count += m.rest[1]
+                    assert m.rest[0] == (after.recent, after.places)
+                assert count == more
 
 
 # ---- pipeline ----
