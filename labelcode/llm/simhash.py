@@ -32,6 +32,8 @@ from .common import append_by_arrow, written
 
 SEED = 42
 TILE = 1024
+#: Rows of a tile compared at once with the whole of another.
+STRIP = 64
 #: Distinct fingerprints aimed at in a bucket.
 BUCKET = 2048
 #: Bytes of the filter of rows that are looked at twice.
@@ -95,48 +97,64 @@ def tiles_of(nodes: DataFrame, n_nodes: int, radius: int) -> DataFrame:
     return numbered.groupBy("bucket", "tile").agg(F.min("ones").alias("low"), F.max("ones").alias("high"), F.collect_list("fp").alias("fps"))
 
 
-def _forest(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Links that connect what the links a-b connect: each node to the least of its group."""
-    nodes, flat = np.unique(np.concatenate([a, b]), return_inverse=True)
-    i, j = flat[: len(a)], flat[len(a) :]
-    root = np.arange(len(nodes))
+def _forest(n: int, a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Links that connect what the links a-b connect among 0 .. n - 1: each to the least of its group."""
+    root = np.arange(n)
     while True:
-        low = np.minimum(root[i], root[j])
+        low = np.minimum(root[a], root[b])
         new = root.copy()
-        np.minimum.at(new, root[i], low)
-        np.minimum.at(new, root[j], low)
+        np.minimum.at(new, root[a], low)
+        np.minimum.at(new, root[b], low)
         new = new[new]
         if (new == root).all():
             break
         root = new
-    own = np.flatnonzero(root != np.arange(len(nodes)))
-    return nodes[own], nodes[root[own]]
+    own = np.flatnonzero(root != np.arange(n))
+    return own, root[own]
+
+
+def _linked(u: np.ndarray, v: np.ndarray, same: bool, radius: int) -> tuple[np.ndarray, np.ndarray]:
+    """A forest of the links between two tiles, in places of u then v. STRIP rows are compared at once, so a dense group never lists its pairs."""
+    shift = 0 if same else len(u)
+    a = b = np.zeros(0, np.int64)
+    for at in range(0, len(u), STRIP):
+        i, j = np.nonzero(np.bitwise_count(u[at : at + STRIP, None] ^ v[None, :]) <= radius)
+        i += at
+        if same:
+            i, j = i[i < j], j[i < j]
+        if len(i):
+            a, b = _forest(len(u) + shift, np.concatenate([a, i]), np.concatenate([b, j + shift]))
+    return a, b
 
 
 def _compare(radius: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            left, right, same = batch.column(0), batch.column(1), batch.column(2).to_pylist()
-            for x, y, one in zip(left, right, same, strict=True):
-                u = x.values.to_numpy().view(np.uint64)
-                v = y.values.to_numpy().view(np.uint64)
-                i, j = np.nonzero(np.bitwise_count(u[:, None] ^ v[None, :]) <= radius)
-                if one:
-                    i, j = i[i < j], j[i < j]
-                if len(i):
-                    a, b = _forest(u[i].view(np.int64), v[j].view(np.int64))
-                    yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], names=["a", "b"])
+            for x, y, one in zip(batch.column(0), batch.column(1), batch.column(2).to_pylist(), strict=True):
+                u, v = (t.values.to_numpy().view(np.uint64) for t in (x, y))
+                a, b = _linked(u, v, one, radius)
+                if len(a):
+                    nodes = (u if one else np.concatenate([u, v])).view(np.int64)
+                    yield pa.RecordBatch.from_arrays([pa.array(nodes[a]), pa.array(nodes[b])], names=["a", "b"])
 
     return run
 
 
 def links(nodes: DataFrame, n_nodes: int, radius: int = 2) -> DataFrame:
-    """(a, b): a forest whose components are those of all pairs within ``radius``."""
+    """(a, b): a forest whose components are those of all pairs within ``radius``.
+
+    Pairs of tiles are listed by their bounds alone; then the tiles join by bucket and number, and pairs are
+    dealt out one by one, so the pairs of a hot bucket spread over all tasks.
+    """
     tiles = written(tiles_of(nodes, n_nodes, radius))
-    left = tiles.select("bucket", F.col("tile").alias("ta"), F.col("high").alias("ha"), F.col("fps").alias("x"))
-    right = tiles.select("bucket", F.col("tile").alias("tb"), F.col("low").alias("lb"), F.col("fps").alias("y"))
-    near = left.join(right, "bucket").where("ta <= tb").where(F.col("lb") - F.col("ha") <= radius)
-    return near.select("x", "y", (F.col("ta") == F.col("tb")).alias("same")).mapInArrow(_compare(radius), "a long, b long")
+    left = tiles.select("bucket", F.col("tile").alias("ta"), F.col("high").alias("ha"))
+    right = tiles.select("bucket", F.col("tile").alias("tb"), F.col("low").alias("lb"))
+    pairs = left.join(right, "bucket").where("ta <= tb").where(F.col("lb") - F.col("ha") <= radius).select("bucket", "ta", "tb")
+    first = tiles.select("bucket", F.col("tile").alias("ta"), F.col("fps").alias("x"))
+    second = tiles.select("bucket", F.col("tile").alias("tb"), F.col("fps").alias("y"))
+    near = pairs.join(first, ["bucket", "ta"]).join(second, ["bucket", "tb"])
+    dealt = near.repartition(F.xxhash64("bucket", "ta", "tb"))
+    return dealt.select("x", "y", (F.col("ta") == F.col("tb")).alias("same")).mapInArrow(_compare(radius), "a long, b long")
 
 
 def components(edges: DataFrame) -> DataFrame:
@@ -182,24 +200,28 @@ def near_duplicates(docs: DataFrame, radius: int = 2) -> DataFrame:
 
 
 #: Null-free columns that tell rows apart: the id and 96 bits of the text. Only whole copies share them.
-_ROW_KEY = ["_no_id", "_id", "_text_a", "_text_b"]
+_ROW_KEY = ["no_id", "id", "text_a", "text_b"]
 
 
-def _keyed(docs: DataFrame) -> DataFrame:
+def _row_key() -> list[Column]:
     own = [F.col("doc_id").isNull(), F.coalesce(F.col("doc_id").cast("string"), F.lit("")), F.xxhash64("text"), F.hash("text")]
-    return docs.withColumns(dict(zip(_ROW_KEY, own, strict=True)))
+    return [c.alias(n) for n, c in zip(_ROW_KEY, own, strict=True)]
 
 
 def _sifted(docs: DataFrame, held, maybe: bool) -> DataFrame:
-    """Rows whose key's hash may be in the broadcast filter, or those whose is surely not."""
+    """(row, row key) of rows whose key's hash may be in the broadcast filter, or those whose is surely not.
+
+    A row travels as one column, so that no name of its columns can clash with those here.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             own = held.value.has(b.column(b.num_columns - 1).to_numpy().view(np.uint64))
             yield pa.RecordBatch.from_arrays(b.columns[:-1], names=b.schema.names[:-1]).filter(pa.array(own == maybe))
 
-    hashed = _keyed(docs).select(*[F.col(f"`{c}`") for c in docs.columns], F.xxhash64(*_ROW_KEY).alias("_key_hash"))
-    return hashed.mapInArrow(run, docs.schema)
+    keyed = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), *_row_key())
+    hashed = keyed.select("*", F.xxhash64(*_ROW_KEY).alias("key_hash"))
+    return hashed.mapInArrow(run, keyed.schema)
 
 
 def keep_one(docs: DataFrame, radius: int = 2) -> DataFrame:
@@ -210,15 +232,15 @@ def keep_one(docs: DataFrame, radius: int = 2) -> DataFrame:
     surely not in it stay where they are; only the others are shuffled to the exact list, which decides.
     Whole copies are merged before the shuffle, so they do not meet in one task.
     """
-    printed = written(_keyed(fingerprints(docs.select("doc_id", "text"), keep_columns=True)).select("doc_id", "fp", *_ROW_KEY))
-    chosen = groups(printed, radius, F.struct("_no_id", "doc_id", "_id", "_text_a", "_text_b")).select("component_id.*").select(*_ROW_KEY).distinct()
-    tally = printed.groupBy(*_ROW_KEY).agg(F.count("*").alias("_n"))
-    listed = tally.join(chosen.withColumn("_stays", F.lit(True)), _ROW_KEY, "left").withColumn("_stays", F.coalesce("_stays", F.lit(False)))
-    listed = written(listed.where("_n > 1 or not _stays").select(*_ROW_KEY, "_stays"))
+    narrow = fingerprints(docs.select("doc_id", "text"), keep_columns=True)
+    printed = written(narrow.select("doc_id", "fp", *_row_key()))
+    chosen = groups(printed, radius, F.struct("no_id", "doc_id", "id", "text_a", "text_b")).select("component_id.*").select(*_ROW_KEY).distinct()
+    tally = printed.groupBy(*_ROW_KEY).agg(F.count("*").alias("n"))
+    listed = tally.join(chosen.withColumn("stays", F.lit(True)), _ROW_KEY, "left").withColumn("stays", F.coalesce("stays", F.lit(False)))
+    listed = written(listed.where("n > 1 or not stays").select(*_ROW_KEY, "stays"))
     held = docs.sparkSession.sparkContext.broadcast(filter_of(listed.select(F.xxhash64(*_ROW_KEY)), FILTER_BYTES))
-    looked = _keyed(_sifted(docs, held, True))
-    whole = F.struct(*[F.col(f"`{c}`") for c in docs.columns])
-    rest = F.struct(*[F.col(f"`{c}`") for c in docs.columns if c.lower() != "text"])
-    single = looked.groupBy(*_ROW_KEY).agg(F.min_by(whole, F.to_json(rest)).alias("_row"))
-    again = single.join(listed, _ROW_KEY, "left").where("_stays is null or _stays").select("_row.*")
-    return _sifted(docs, held, False).unionByName(again)
+    looked = _sifted(docs, held, True)
+    others = [F.col("row").getField(c) for c in docs.columns if c.lower() != "text"]
+    single = looked.groupBy(*_ROW_KEY).agg(F.min_by("row", F.to_json(F.struct(*[c.alias(f"c{k}") for k, c in enumerate(others)]))).alias("row"))
+    again = single.join(listed, _ROW_KEY, "left").where("stays is null or stays").select("row.*")
+    return _sifted(docs, held, False).select("row.*").unionByName(again)
