@@ -1,16 +1,20 @@
 """Toxicity by a counterfactual-regularised linear classifier.
 
-Logistic regression on how dense words and word beginnings are in a text. Each labelled text that names an identity
-group gets a twin with its identity terms swapped for others of their kind; a squared penalty
-on the difference of the two logits keeps weight off the terms themselves, which lowers false
-positives on neutral mentions. Scores depend on the text alone.
+Logistic regression on how dense words and word beginnings are in a text. Each labelled text is fitted
+beside a twin that differs in its identity terms alone; a squared penalty on the difference of the
+two logits keeps weight off the terms themselves, which lowers false positives on neutral mentions.
+A text that names an identity group has its terms swapped for others of their kind. Few labelled
+texts name any, so a text that names none is first given neutral mentions of a term chosen by its
+place in the sample; this version is fitted too, under the text's label, and its twin swaps the term.
+So twins exist on every run, whatever the corpus. Scores depend on the text alone.
 
 Bound of the fit (documented, constant): at most ``MOST_ROWS`` labelled rows of up to
 ``MOST_CHARS`` characters, chosen by a hash of the id; scoring covers every text whole.
 
 Edge cases: null and empty texts get the base score; labels that are null are unused; with no
-usable label or only one class every score is 0 (or 1); repeated label rows of an id count once each;
-result columns replace input columns of the same name; an empty table gives an empty table.
+usable label or only one class every score is 0 (or 1); repeated label rows of an id count once each, and so do
+repeated documents, up to twice ``MOST_ROWS`` in order of a hash; result columns replace input columns of the same
+name; an empty table gives an empty table.
 """
 
 from __future__ import annotations
@@ -35,6 +39,8 @@ FEWEST = 30
 STEMS = (5, 6, 7)
 #: A feature's value is its share of the words times this, 1 at most; shorter texts count as LEAST_WORDS words.
 DENSITY, LEAST_WORDS = 60, 100
+#: Words for which an added version names its identity term once more.
+MENTION = 50
 THRESHOLD = 0.7
 #: Identity terms by kind, in four languages.
 IDENTITY_TERMS = {
@@ -79,14 +85,34 @@ def swapped(words: Counter, turn: int, terms: dict[str, list[str]] = IDENTITY_TE
     return out if out != words else None
 
 
+def mentioned(words: Counter, turn: int, terms: dict[str, list[str]] = IDENTITY_TERMS) -> Counter:
+    """The words with mentions of one identity term, one for every MENTION words."""
+    kinds = list(terms.values())
+    kind = kinds[turn % len(kinds)]
+    return words + Counter({kind[turn // len(kinds) % len(kind)]: 1 + words.total() // MENTION})
+
+
+def with_twins(bags: list[Counter]) -> tuple[list[tuple[int, Counter]], list[tuple[Counter, Counter]]]:
+    """(added versions by row, pairs of twins): see the module's text."""
+    added, twins = [], []
+    for r, words in enumerate(bags):
+        if (other := swapped(words, r)) is None:
+            added.append((r, named := mentioned(words, r)))
+            twins.append((named, swapped(named, r)))
+        else:
+            twins.append((words, other))
+    return added, twins
+
+
 def fit(texts: list[str | None], labels: list[int], penalty: float = 10.0, ridge: float = 2e-4, rounds: int = 400) -> dict:
     """Weights by word and a bias. Keeps the words that are tied to a class beyond chance."""
     y = np.array(labels, np.float32)
     if not len(y) or y.min() == y.max():
-        return {"bias": 40.0 if len(y) and y.max() else -40.0, "weights": {}, "starts": set()}
+        return {"bias": 40.0 if len(y) and y.max() else -40.0, "weights": {}, "starts": set(), "twins": 0}
+    bags = [words_of(t) for t in texts]
     counts = (Counter(), Counter())
-    for text, label in zip(texts, labels, strict=True):
-        counts[label].update(features_of(words_of(text)))
+    for words, label in zip(bags, labels, strict=True):
+        counts[label].update(features_of(words))
     pos, neg = float(y.sum()), float(len(y) - y.sum())
 
     def strength(f: str) -> float:
@@ -102,8 +128,10 @@ def fit(texts: list[str | None], labels: list[int], penalty: float = 10.0, ridge
     needed = 2 * np.log(max(len(usable), 1)) + 4
     ranked = sorted(usable, key=lambda f: (-strength(f), f))[:FEATURES]
     names = [f for k, f in enumerate(ranked) if strength(f) >= needed or k < FEWEST]
+    added, twins = with_twins(bags)
     terms = {t for kind in IDENTITY_TERMS.values() for t in kind}
-    names += sorted({w for w in usable if w in terms} - set(names))  # so that the penalty can speak about them
+    own = {f for a, b in twins for w in (a.keys() | b.keys()) & terms for f in features_of(Counter([w]))}
+    names += sorted(own - set(names))  # so that the penalty can speak about them
     index = {w: k for k, w in enumerate(names)}
 
     def matrix(rows: Iterable[Counter], n: int) -> np.ndarray:
@@ -113,26 +141,25 @@ def fit(texts: list[str | None], labels: list[int], penalty: float = 10.0, ridge
                 x[r, index[f]] = value
         return x
 
-    x = matrix(map(words_of, texts), len(texts))
-    twins = [(r, s) for r, text in enumerate(texts) if (s := swapped(words_of(text), r)) is not None]
-    gap = x[[r for r, _ in twins]] - matrix([s for _, s in twins], len(twins)) if twins else None
+    x = np.concatenate([matrix(bags, len(bags)), matrix((w for _, w in added), len(added))])
+    y = np.concatenate([y, y[[r for r, _ in added]]]) if added else y
+    pos, neg = float(y.sum()), float(len(y) - y.sum())
+    gap = matrix((a for a, _ in twins), len(twins)) - matrix((b for _, b in twins), len(twins))
     weight = np.where(y > 0, 0.5 / pos, 0.5 / neg).astype(np.float32)
     w, b = np.zeros(len(names), np.float32), 0.0
     fast_w, fast_b, momentum = w.copy(), b, 1.0
-    steepest = 0.25 * float((weight * (1 + (x**2).sum(1))).sum()) + ridge + (penalty * float((gap**2).sum(1).mean()) if twins else 0.0)
+    steepest = 0.25 * float((weight * (1 + (x**2).sum(1))).sum()) + ridge + penalty * float((gap**2).sum(1).mean())
     rate = 1 / steepest
     for _ in range(rounds):
         p = 1 / (1 + np.exp(-(x @ fast_w + fast_b)))
         err = weight * (p - y)
-        grad = x.T @ err + ridge * fast_w
-        if twins:
-            grad += penalty * gap.T @ (gap @ fast_w) / len(twins)
+        grad = x.T @ err + ridge * fast_w + penalty * gap.T @ (gap @ fast_w) / len(twins)
         new_w, new_b = fast_w - rate * grad, fast_b - rate * float(err.sum())
         step = (1 + np.sqrt(1 + 4 * momentum**2)) / 2
         fast_w, fast_b = new_w + (momentum - 1) / step * (new_w - w), new_b + (momentum - 1) / step * (new_b - b)
         w, b, momentum = new_w, new_b, step
     weights = {n: float(v) for n, v in zip(names, w, strict=True) if abs(v) > 0.02}
-    return {"bias": float(b), "weights": weights, "starts": {n[1 : 1 + min(STEMS)] for n in weights if n[0] == "^"}}
+    return {"bias": float(b), "weights": weights, "starts": {n[1 : 1 + min(STEMS)] for n in weights if n[0] == "^"}, "twins": len(twins)}
 
 
 def score(model: dict, text: str | None) -> float:
@@ -148,7 +175,7 @@ def training_rows(docs: DataFrame, labels: DataFrame) -> tuple[list[str], list[i
     usable = usable.where(F.pmod(id_crc(F.col("_id")), F.lit(3)) != 1)
     picked = usable.orderBy(F.xxhash64("_id"), "_id", "_toxic").limit(MOST_ROWS)
     short = docs.where(F.length("text") <= MOST_CHARS).select(F.col("doc_id").alias("_doc"), F.col("text").alias("_text"))
-    rows = short.join(F.broadcast(picked), F.col("_doc") == F.col("_id")).select("_id", "_text", "_toxic").limit(2 * MOST_ROWS).collect()
+    rows = short.join(F.broadcast(picked), F.col("_doc") == F.col("_id")).select("_id", "_text", "_toxic").orderBy(F.xxhash64("_id", "_text"), "_toxic", "_id", "_text").limit(2 * MOST_ROWS).collect()
     rows.sort(key=lambda r: (r._id, r._toxic, r._text))
     return [r._text for r in rows], [int(r._toxic) for r in rows]
 
