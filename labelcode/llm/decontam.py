@@ -7,14 +7,19 @@ window only through that word; the word's place in the window and the document's
 the match (start >= 0, end <= words); survivors are verified word hash by word hash and then
 byte by byte.
 
-The benchmark is the stated query set. It goes to the workers in blocks of bounded bytes; a
-document's text passes through every block and nothing is shuffled. Null texts have no words;
-equal items all count; an empty benchmark hits nothing; a null item id is the empty text.
+The benchmark is the stated query set. One pass over the documents counts the words of all its items.
+Its windows go to the workers in blocks of bounded bytes, and a worker holds one block at a time: the
+texts of a batch, hashed once, pass through block after block. Nothing of the documents is shuffled. On the driver
+are the distinct words of the benchmark (16 bytes each) and one block.
+
+Edge cases: null texts have no words; equal items all count; an empty benchmark hits nothing; a null item id is the
+empty text; repeated rows each have their result; result columns replace input columns.
 """
 
 from __future__ import annotations
 
 import hashlib
+from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -27,6 +32,8 @@ from .common import WordHasher, append_by_arrow, by_letters, text_blocks
 SPAN = 13
 #: Bytes of benchmark text in one block.
 BLOCK_BYTES = 4 << 20
+#: Bytes of documents that pass through all blocks together.
+ROUND_BYTES = 8 << 20
 _BITS = 20
 
 
@@ -36,7 +43,9 @@ class Block:
 
     ids: list[str]
     words: np.ndarray  # hash of each item word, items one after another
-    spans: list[bytes]  # the same words as lower-cased bytes
+    raw: bytes  # the lower-cased texts
+    begin: np.ndarray  # where each item word stands in ``raw``
+    end: np.ndarray
     keys: np.ndarray  # sorted hashes of the prefix words
     first: np.ndarray  # postings of keys[k]: first[k] to first[k + 1]
     start: np.ndarray  # a posting's window: its first word among ``words``
@@ -50,38 +59,45 @@ class Block:
         return bits
 
 
-def _item_words(texts: list[str | None]) -> tuple[np.ndarray, list[bytes], np.ndarray]:
+def _item_words(texts: list[str | None]) -> tuple[np.ndarray, bytes, np.ndarray, np.ndarray, np.ndarray]:
+    """(word hashes, lower-cased bytes, begin and end of each word, first word of each text)."""
     hasher = WordHasher(by_letters())
-    hashes, spans, bounds = [], [], [0]
+    hashes, begin, end, bounds, raw, at = [np.zeros(0, np.uint64)], [np.zeros(0, np.int64)], [np.zeros(0, np.int64)], [np.zeros(1, np.int64)], [], 0
     for _, _, data, offsets in text_blocks(pa.array(texts, pa.large_string())):
         starts, ends, first = hasher.words(data, offsets)
         hashes.append(hasher.hashes(data, starts, ends))
-        raw = data.tobytes().lower()
-        spans += [raw[a:b] for a, b in zip(starts.tolist(), ends.tolist(), strict=True)]
-        bounds += (first[1:] + bounds[-1]).tolist() if len(first) else []
-    return (np.concatenate(hashes) if hashes else np.zeros(0, np.uint64)), spans, np.array(bounds)
-
-
-def build_block(ids: list[str], texts: list[str | None], frequency: dict[int, int]) -> Block:
-    """Picks each window's rarest word as its prefix. ``frequency``: word hash to count over all documents."""
-    words, spans, bounds = _item_words(texts)
-    rarity = np.array([frequency.get(h, 0) for h in words.tolist()], np.int64)
-    rows = []
-    for item, (a, b) in enumerate(zip(bounds[:-1].tolist(), bounds[1:].tolist(), strict=True)):
-        size = min(SPAN, b - a)
-        for s in range(a, b - size + 1 if size else a):
-            place = int(np.argmin(rarity[s : s + size]))
-            rows.append((int(words[s + place]), s, size, place, item))
-    rows.sort()
-    col = lambda k, kind: np.array([r[k] for r in rows], kind)
-    keys, first = np.unique(col(0, np.uint64), return_index=True)
-    return Block(ids, words, spans, keys, np.append(first, len(rows)), col(1, np.int64), col(2, np.int64), col(3, np.int64), col(4, np.int64))
-
-
-def word_frequencies(docs: DataFrame, items: np.ndarray) -> dict[int, int]:
-    """How often each item word occurs in all documents. The answer has a row per item word at most."""
+        begin.append(starts + at)
+        end.append(ends + at)
+        bounds.append(first[1:] + bounds[-1][-1])
+        raw.append(data.tobytes().lower())
+        at += len(data)
+    return np.concatenate(hashes), b"".join(raw), np.concatenate(begin), np.concatenate(end), np.concatenate(bounds)
+
+
+def build_block(ids: list[str], texts: list[str | None], known: np.ndarray, frequency: np.ndarray) -> Block:
+    """Picks each window's rarest word as its prefix. ``known``: sorted word hashes, with their counts over all documents."""
+    words, raw, begin, end, bounds = _item_words(texts)
+    rarity = frequency[np.searchsorted(known, words)] if len(words) else np.zeros(0, np.int64)
+    length = np.diff(bounds)
+    whole = np.flatnonzero(length >= SPAN)
+    n = length[whole] - SPAN + 1
+    start = np.repeat(bounds[:-1][whole] - (np.cumsum(n) - n), n) + np.arange(n.sum())
+    place = np.lib.stride_tricks.sliding_window_view(rarity, SPAN).argmin(1)[start] if len(start) else np.zeros(0, np.int64)
+    short = np.flatnonzero((length > 0) & (length < SPAN))
+    start = np.concatenate([start, bounds[:-1][short]])
+    size = np.concatenate([np.full(n.sum(), SPAN), length[short]])
+    place = np.concatenate([place, np.array([rarity[a:b].argmin() for a, b in zip(bounds[:-1][short], bounds[1:][short], strict=True)], np.int64)])
+    item = np.concatenate([np.repeat(whole, n), short])
+    order = np.lexsort((start, words[start + place])) if len(start) else np.zeros(0, np.int64)
+    start, size, place, item = start[order], size[order], place[order], item[order]
+    keys, first = np.unique(words[start + place], return_index=True)
+    return Block(ids, words, raw, begin, end, keys, np.append(first, len(start)), start, size, place, item)
+
+
+def word_frequencies(docs: DataFrame, items: np.ndarray) -> np.ndarray:
+    """How often each of the sorted word hashes ``items`` occurs in all documents: one pass, a row per item word at most comes back."""
     spark = docs.sparkSession
-    known = spark.sparkContext.broadcast(np.unique(items))
+    known = spark.sparkContext.broadcast(items)
 
     def count(batches):
         hasher, keys = WordHasher(by_letters()), known.value
@@ -98,10 +114,12 @@ def word_frequencies(docs: DataFrame, items: np.ndarray) -> dict[int, int]:
         at = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(at.astype(np.int32)), pa.array(total[at])], names=["word", "n"])
 
-    if not len(known.value):
-        return {}
-    counted = docs.select("text").mapInArrow(count, "word int, n long").groupBy("word").agg(F.sum("n").alias("n"))
-    return {int(known.value[r.word]): r.n for r in counted.collect()}
+    out = np.zeros(len(items), np.int64)
+    if len(items):
+        counted = docs.select("text").mapInArrow(count, "word int, n long").groupBy("word").agg(F.sum("n").alias("n"))
+        for r in counted.toLocalIterator():
+            out[r.word] = r.n
+    return out
 
 
 def _block_hits(block: Block, maybe: np.ndarray, h: np.ndarray, first: np.ndarray, data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -139,56 +157,91 @@ def _block_hits(block: Block, maybe: np.ndarray, h: np.ndarray, first: np.ndarra
     ok = np.ones(len(place), bool)
     for n, (w, p) in enumerate(zip(place.tolist(), posting.tolist(), strict=True)):
         s, size = int(block.start[p]), int(block.size[p])
-        ok[n] = all(data[starts[w + j] : ends[w + j]].tobytes().lower() == block.spans[s + j] for j in range(size))
+        ok[n] = all(data[starts[w + j] : ends[w + j]].tobytes().lower() == block.raw[block.begin[s + j] : block.end[s + j]] for j in range(size))
     return place[ok], posting[ok]
 
 
 def _searcher(blocks: list):
     def make():
         hasher = WordHasher(by_letters())
-        loaded = [(b := x.value, b.maybe()) for x in blocks]
-
-        def work(batch: pa.RecordBatch) -> list:
-            n_words, n_hit, hit_items = [], [], []
-            for _, _, data, offsets in text_blocks(batch.column(batch.schema.get_field_index("text"))):
-                starts, ends, first = hasher.words(data, offsets)
-                h = hasher.hashes(data, starts, ends)
-                edge = np.zeros(len(h) + 1, np.int64)
-                items: dict[int, set[str]] = {}
-                for block, maybe in loaded:
+        alone: list[tuple] = []
+
+        def each_block():
+            if alone:
+                yield alone[0]
+                return
+            for held in blocks:
+                block = held.value
+                loaded = block, block.maybe()
+                if len(blocks) == 1:
+                    alone.append(loaded)
+                yield loaded
+                if len(blocks) > 1 and getattr(held, "_path", None):  # can be read again
+                    vars(held).pop("_value", None)
+
+        def search(texts: list[tuple]) -> Iterator[tuple[list, list, list]]:
+            """n_words, n_hit and hit_items of hashed runs of texts."""
+            edges = [np.zeros(len(t[0]) + 1, np.int64) for t in texts]
+            items: list[dict[int, set[str]]] = [{} for _ in texts]
+            for block, maybe in each_block():
+                for k, (h, first, data, starts, ends) in enumerate(texts):
                     place, posting = _block_hits(block, maybe, h, first, data, starts, ends)
-                    np.add.at(edge, place, 1)
-                    np.add.at(edge, place + block.size[posting], -1)
+                    np.add.at(edges[k], place, 1)
+                    np.add.at(edges[k], place + block.size[posting], -1)
                     text = np.searchsorted(first, place, "right") - 1
                     for t, i in set(zip(text.tolist(), block.item[posting].tolist(), strict=True)):
-                        items.setdefault(t, set()).add(block.ids[i])
+                        items[k].setdefault(t, set()).add(block.ids[i])
+            for (_, first, *_), edge, found in zip(texts, edges, items, strict=True):
                 hit = np.concatenate([[0], np.cumsum(np.cumsum(edge)[:-1] > 0)])
-                n_words += np.diff(first).tolist()
-                n_hit += (hit[first[1:]] - hit[first[:-1]]).tolist()
-                hit_items += [sorted(items.get(t, ())) for t in range(len(first) - 1)]
-            return [pa.array(n_words, pa.int64()), pa.array(n_hit, pa.int64()), pa.array(hit_items, pa.list_(pa.string()))]
+                yield np.diff(first).tolist(), (hit[first[1:]] - hit[first[:-1]]).tolist(), [sorted(found.get(t, ())) for t in range(len(first) - 1)]
+
+        def work(batch: pa.RecordBatch) -> list:
+            cells: tuple[list, list, list] = ([], [], [])
+            texts, size = [], 0
+
+            def flush():
+                for got in search(texts):
+                    for cell, more in zip(cells, got, strict=True):
+                        cell += more
+                texts.clear()
+
+            for _, _, data, offsets in text_blocks(batch.column(batch.schema.get_field_index("text"))):
+                starts, ends, first = hasher.words(data, offsets)
+                texts.append((hasher.hashes(data, starts, ends), first, data, starts, ends))
+                size += len(data)
+                if size >= ROUND_BYTES:
+                    flush()
+                    size = 0
+            flush()
+            return [pa.array(c, k) for c, k in zip(cells, (pa.int64(), pa.int64(), pa.list_(pa.string())), strict=True)]
 
         return work
 
     return make
 
 
-def find_contamination(docs: DataFrame, benchmark: DataFrame, keep_columns: bool = True) -> DataFrame:
-    """Input columns plus n_words, n_hit and hit_items (sorted ids of the items with an occurring window)."""
-    sc = docs.sparkSession.sparkContext
-    blocks, ids, texts, size = [], [], [], 0
-    pending: list[tuple[list[str], list[str]]] = []
+def _item_blocks(benchmark: DataFrame) -> Iterator[tuple[list[str], list[str]]]:
+    """(ids, texts) of about BLOCK_BYTES, one block at a time."""
+    ids, texts, size = [], [], 0
     for row in benchmark.select(F.coalesce(F.col("item_id").cast("string"), F.lit("")).alias("i"), F.col("text").alias("t")).where("t is not null").toLocalIterator():
         ids.append(row.i)
         texts.append(row.t)
         size += len(row.t)
         if size >= BLOCK_BYTES:
-            pending.append((ids, texts))
+            yield ids, texts
             ids, texts, size = [], [], 0
-    pending.append((ids, texts))
-    for ids, texts in pending:
-        frequency = word_frequencies(docs, _item_words(texts)[0])
-        blocks.append(sc.broadcast(build_block(ids, texts, frequency)))
+    if ids:
+        yield ids, texts
+
+
+def find_contamination(docs: DataFrame, benchmark: DataFrame, keep_columns: bool = True) -> DataFrame:
+    """Input columns plus n_words, n_hit and hit_items (sorted ids of the items with an occurring window)."""
+    sc = docs.sparkSession.sparkContext
+    known = np.zeros(0, np.uint64)
+    for _, texts in _item_blocks(benchmark):
+        known = np.union1d(known, _item_words(texts)[0])
+    frequency = word_frequencies(docs, known)
+    blocks = [sc.broadcast(build_block(ids, texts, known, frequency)) for ids, texts in _item_blocks(benchmark)]
     needs = None if keep_columns else ["doc_id", "text"]
     return append_by_arrow(docs, "n_words long, n_hit long, hit_items array<string>", _searcher(blocks), needs)
 
