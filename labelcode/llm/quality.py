@@ -3,14 +3,19 @@
 Each document gets a histogram of character classes and one of common words. The reference of a
 language is the sum of these histograms over all its documents. A document is dropped if a base
 rule fails, or if it is long enough to judge and lies too far (Jensen-Shannon distance, base 2,
-0 to 1) from its language's reference in either histogram.
+0 to 1) from its language's reference in either histogram. A reference of few words besides the
+document's own judges nothing.
 
 Texts are read once: a narrow table of counts is written to the shared folder, and references
 and verdicts both come from it. All functions work within a row but for one small sum per language.
+The references are written and counted; up to MOST_BROADCAST languages they are broadcast, so a
+language of a third of all rows is no hot task, and beyond they join by a sort merge whose hot keys
+Spark splits.
 
 Edge cases: null and empty texts have no words and fail the base rule; a null language is a
 language; a document with no common word at all is judged on characters only when its reference
-has none either; an empty table gives an empty table; result columns replace input columns.
+has none either; common words count in lower case, capitalised or in capitals; an empty table gives
+an empty table; result columns replace input columns.
 """
 
 from __future__ import annotations
@@ -33,6 +38,10 @@ MIN_WORDS = 50
 MOST_REPEATED = 50
 #: Documents of fewer words are not judged by divergence: their histograms are too rough.
 MIN_JUDGED = 80
+#: References of fewer words besides the document's own judge nothing.
+MIN_REFERENCE = 500
+#: Languages up to which their references (about a kilobyte each) are broadcast.
+MOST_BROADCAST = 50_000
 MOST_CLASS_DISTANCE = 0.28
 MOST_WORD_DISTANCE = 0.6
 
@@ -80,12 +89,12 @@ def profile(docs: DataFrame) -> DataFrame:
         (F.length("_text") - F.element_at("_classes", 3)).cast("long").alias("word_chars"),
         F.array_remove(F.split("_text", WORD_BREAK), "").alias("_words"),
     )
-    common = F.filter("_words", lambda x: x.isin(COMMON_WORDS))
+    common = F.filter("_words", lambda x: x.isin(sorted({v for w in COMMON_WORDS for v in (w, w.capitalize(), w.upper())})))
     measured = parted.select(
         "doc_id", "lang", "_classes", "word_chars", "_words", F.size("_words").cast("long").alias("n_words"),
         (F.length("_bare") - F.length(F.regexp_replace("_bare", SYMBOLS, ""))).cast("long").alias("n_symbols"),
         (F.size("_lines") - F.size(F.array_distinct("_lines"))).cast("long").alias("n_dup_lines"),
-        F.transform(common, lambda x: F.array_position(F.array(*map(F.lit, COMMON_WORDS)), x).cast("int")).alias("_common"),
+        F.transform(common, lambda x: F.array_position(F.array(*map(F.lit, COMMON_WORDS)), F.lower(x)).cast("int")).alias("_common"),
     )
     repeats = repeated_window_words(measured, "_words", "n_repeat_words")
     found = F.col("_common")
@@ -100,32 +109,36 @@ def references(profiles: DataFrame) -> DataFrame:
     """One row per language: the summed histograms of all its documents."""
     total = lambda name, n: F.array(*[F.sum(F.element_at(name, i + 1)) for i in range(n)])
     return profiles.groupBy("lang").agg(
-        total("_classes", len(CLASSES) + 1).alias("_ref_classes"), total("_commons", len(COMMON_WORDS) + 1).alias("_ref_commons")
+        total("_classes", len(CLASSES) + 1).alias("_ref_classes"), total("_commons", len(COMMON_WORDS) + 1).alias("_ref_commons"), F.sum("n_words").alias("_ref_words")
     )
 
 
 def js_distance(counts: Column, reference: Column) -> Column:
     """Square root of the Jensen-Shannon divergence (base 2) of two count arrays; 0 if either is empty."""
     total = lambda a: F.aggregate(a, F.lit(0.0), lambda s, x: s + x)
-    shares = F.zip_with(counts, reference, lambda p, q: F.struct((p / total(counts)).alias("p"), (q / total(reference)).alias("q")))
+    pairs = F.zip_with(counts, reference, lambda p, q: F.struct(p.cast("double").alias("p"), q.cast("double").alias("q")))
+    # the totals are taken once, in the start value; an empty side makes every sum null
+    start = F.struct(F.nullif(total(counts), F.lit(0.0)).alias("p"), F.nullif(total(reference), F.lit(0.0)).alias("q"), F.lit(0.0).alias("sum"))
 
-    def term(x: Column) -> Column:
-        m = (x["p"] + x["q"]) / 2
-        part = lambda v: F.when(v > 0, v * F.log2(v / m)).otherwise(0.0)
-        return (part(x["p"]) + part(x["q"])) / 2
+    def add(s: Column, x: Column) -> Column:
+        p, q = x["p"] / s["p"], x["q"] / s["q"]
+        part = lambda v: F.when(v > 0, v * F.log2(2 * v / (p + q))).otherwise(0.0)
+        return F.struct(s["p"].alias("p"), s["q"].alias("q"), (s["sum"] + (part(p) + part(q)) / 2).alias("sum"))
 
-    both = (total(counts) > 0) & (total(reference) > 0)
-    return F.when(both, F.sqrt(F.greatest(F.lit(0.0), F.aggregate(shares, F.lit(0.0), lambda s, x: s + term(x))))).otherwise(0.0)
+    return F.aggregate(pairs, start, add, lambda s: F.when(s["p"].isNotNull() & s["q"].isNotNull(), F.sqrt(F.greatest(F.lit(0.0), s["sum"]))).otherwise(0.0))
 
 
 def judge(docs: DataFrame) -> DataFrame:
     """doc_id, the base measures, both distances and the verdict ``kept``, for every document."""
     profiles = written(profile(docs))
-    refs = references(profiles).withColumnRenamed("lang", "_lang")
+    refs = written(references(profiles).withColumnRenamed("lang", "_lang"))
+    if refs.count() <= MOST_BROADCAST:
+        refs = F.broadcast(refs)
+    judged = (F.col("n_words") >= MIN_JUDGED) & (F.col("_ref_words") - F.col("n_words") >= MIN_REFERENCE)
     measured = profiles.join(refs, F.col("lang").eqNullSafe(F.col("_lang"))).select(
         *[c for c in profiles.columns if c[0] != "_"],
-        F.when(F.col("n_words") >= MIN_JUDGED, js_distance(F.col("_classes"), F.col("_ref_classes"))).alias("class_distance"),
-        F.when(F.col("n_words") >= MIN_JUDGED, js_distance(F.col("_commons"), F.col("_ref_commons"))).alias("word_distance"),
+        F.when(judged, js_distance(F.col("_classes"), F.col("_ref_classes"))).alias("class_distance"),
+        F.when(judged, js_distance(F.col("_commons"), F.col("_ref_commons"))).alias("word_distance"),
     )
     failed = (F.col("n_words") < MIN_WORDS) | (100 * F.col("n_repeat_words") > MOST_REPEATED * F.col("n_words"))
     near = F.coalesce(F.col("class_distance") <= MOST_CLASS_DISTANCE, F.lit(True)) & F.coalesce(F.col("word_distance") <= MOST_WORD_DISTANCE, F.lit(True))
