@@ -1,7 +1,8 @@
 """Bloom filters in hash slices: every slice is built where its keys are, and sized by them.
 
-The whole has a bound in bytes. A filter over the bound is folded (neighbouring bits joined by
-or), which raises false positives and loses no key.
+Where a filter only spares work, it may have a bound in bytes: a filter over the bound is folded (so many neighbouring
+bits joined by or) in the tasks that hold its slices, before anything reaches the driver. That
+raises false positives and loses no key. A filter whose answers are results is never folded.
 """
 
 from __future__ import annotations
@@ -12,6 +13,7 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from .common import U64, mixed, written
 from .slices import in_slices, slice_of, slices_streamed
@@ -38,28 +40,24 @@ def mark_slice(keys: np.ndarray) -> np.ndarray:
 @dataclass
 class SlicedFilter:
     bits: np.ndarray  # packed, slice after slice
-    start: np.ndarray  # of each slice, in bits after folding
-    size: np.ndarray  # of each slice before folding
-    fold: int
+    start: np.ndarray  # of each slice, in bits as they are held
+    size: np.ndarray  # of each slice, in bits before folding
+    fold: int  # neighbouring bits joined in one
     n_slices: int
 
     @staticmethod
-    def of(parts: list[tuple[int, bytes]], n_slices: int, most_bytes: int) -> "SlicedFilter":
-        """Takes (slice, packed bits); a slice without keys may be missing."""
-        size = np.zeros(n_slices, np.int64)
-        for s, b in parts:
-            size[s] = 8 * len(b)
-        fold = 0
-        while size.sum() // 8 >> fold > most_bytes and fold < 9:
-            fold += 1
-        start = np.concatenate([[0], np.cumsum(size >> fold)[:-1]])
-        bits = np.zeros(int((size >> fold).sum() // 8), np.uint8)
-        for s, b in parts:
-            own = np.frombuffer(b, np.uint8)
-            if fold:
-                own = np.packbits(np.unpackbits(own, bitorder="little").reshape(-1, 1 << fold).any(axis=1), bitorder="little")
-            bits[start[s] // 8 : start[s] // 8 + len(own)] = own
-        return SlicedFilter(bits, start, size, fold, n_slices)
+    def of(parts: list[tuple[int, bytes]], n_slices: int) -> "SlicedFilter":
+        """Takes (slice, packed bits) as they were marked; a slice without keys may be missing."""
+        return SlicedFilter.folded([(s, 8 * len(b), b) for s, b in parts], n_slices, 1)
+
+    @staticmethod
+    def folded(parts: list[tuple[int, int, bytes]], n_slices: int, fold: int) -> "SlicedFilter":
+        """Takes (slice, bits before folding, packed bits after)."""
+        size, start, at = np.zeros(n_slices, np.int64), np.zeros(n_slices, np.int64), 0
+        for s, n, b in parts:
+            size[s], start[s] = n, at
+            at += 8 * len(b)
+        return SlicedFilter(np.frombuffer(b"".join(b for _, _, b in parts), np.uint8), start, size, fold, n_slices)
 
     def has(self, keys: np.ndarray) -> np.ndarray:
         """For each key whether it may be in the filter; never False for a key that is."""
@@ -69,15 +67,37 @@ class SlicedFilter:
             if not len(live):
                 break
             s = at[live]
-            spot = self.start[s] + (_spots(keys[live], self.size[s], probe).astype(np.int64) >> self.fold)
+            spot = self.start[s] + _spots(keys[live], self.size[s], probe).astype(np.int64) // self.fold
             live = live[(self.bits[spot >> 3] >> (spot & 7).astype(np.uint8)) & 1 == 1]
         out = np.zeros(len(keys), bool)
         out[live] = True
         return out
 
 
+def fold_bits(packed: bytes, fold: int) -> bytes:
+    """Every ``fold`` neighbouring bits as one."""
+    on = np.flatnonzero(np.unpackbits(np.frombuffer(packed, np.uint8), bitorder="little"))
+    out = np.zeros(-(-8 * len(packed) // fold), bool)
+    out[on // fold] = True
+    return np.packbits(out, bitorder="little").tobytes()
+
+
+def bounded_filter(parts: DataFrame, n_slices: int, most_bytes: int) -> SlicedFilter:
+    """The filter of written ``parts`` (slice, bits), folded where its slices are until about ``most_bytes`` in all reach the driver."""
+    total = parts.agg(F.coalesce(F.sum(F.octet_length("bits")), F.lit(0)).alias("n")).first().n
+    fold = max(1, -(-total // most_bytes))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            bits = b.column(1).to_pylist()
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([8 * len(x) for x in bits], pa.int64()), pa.array([fold_bits(x, fold) if fold > 1 else x for x in bits], pa.binary())], names=["slice", "size", "bits"])
+
+    held = parts.select("slice", "bits").mapInArrow(run, "slice int, size long, bits binary")
+    return SlicedFilter.folded([(r.slice, r["size"], bytes(r.bits)) for r in held.toLocalIterator()], n_slices, fold)
+
+
 def filter_of(hashes: DataFrame, most_bytes: int) -> SlicedFilter:
-    """The filter of a column of 64-bit hashes (signed longs). Only packed bits reach the driver, at most ``most_bytes`` after folding."""
+    """The filter of a column of 64-bit hashes (signed longs), bounded."""
     n_slices = int(hashes.sparkSession.conf.get("spark.sql.shuffle.partitions"))
 
     def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -90,4 +110,4 @@ def filter_of(hashes: DataFrame, most_bytes: int) -> SlicedFilter:
 
     packed = hashes.mapInArrow(pack, "slice int, kind int, keys binary, counts binary")
     parts = written(packed.repartition(n_slices, "slice").sortWithinPartitions("slice", "kind").mapInArrow(mark, "slice int, bits binary"))
-    return SlicedFilter.of([(r.slice, bytes(r.bits)) for r in parts.toLocalIterator()], n_slices, most_bytes)
+    return bounded_filter(parts, n_slices, most_bytes)

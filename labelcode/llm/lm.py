@@ -7,10 +7,11 @@ p(v | u) = (c(u v) + K p(v)) / (c(u) + K), p(v) = (c(v) + 1) / (N + V + 1).
 
 Tokens are 64-bit hashes of words (two of n words collide with chance n^2 / 2^65). Counts travel as
 packed arrays by hash slice. Each slice makes its part of the filter where its counts
-are. The filter grows with the corpus and is broadcast in parts of whole slices, each bounded in
-bytes; a task probes one part after another, so what it holds at a time does not grow, and nothing
-is folded or left out. Exact counts, for the base score, are not broadcast: a
-fixed number of the commonest tokens is broadcast, every other token asks the slice that
+are. The filter grows with the corpus, and nothing of it is folded or left out. Up to MOST_BROADCAST
+bytes it is broadcast, in parts of whole slices that a task loads one after another; a larger one
+stays where it is, and the probes of a block of texts travel to its slices and their levels back.
+Both ways probe the same filter, so scores are the same. Exact counts, for the base score, are not
+broadcast: a fixed number of the commonest tokens is broadcast, every other token asks the slice that
 holds its count and gets an answer, both as packed arrays. So all tokens count, at any size.
 
 Edge cases: null and blank texts are their end token alone; null ids train; with no training text every
@@ -25,6 +26,8 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
+from pyspark.sql.pandas.types import to_arrow_schema
 
 from .bloom import SlicedFilter, mark_slice
 from .common import U64, WordHasher, by_spaces, id_crc, mixed, text_blocks, written
@@ -32,8 +35,10 @@ from .slices import in_slices, merge_counts, slice_bounds, slice_of, slices_stre
 
 #: Bytes of a part of the filter, what a task holds of it at a time (a slice is never cut).
 FILTER_BYTES = 32 << 20
-#: Bytes of text whose probes share one pass over the parts.
-ROUND_BYTES = 32 << 20
+#: Bytes of the filter up to which it is broadcast.
+MOST_BROADCAST = 512 << 20
+#: Bytes of text whose probes share one pass over the parts, or travel together.
+ROUND_BYTES = 8 << 20
 #: Bytes of text that are hashed at a time.
 HASHED_BYTES = 1 << 20
 #: Tokens whose exact counts are broadcast (12 bytes each).
@@ -115,8 +120,7 @@ class FilterParts:
 
         def close() -> None:
             self.part[[s for s, _ in group]] = len(self.held)
-            size = sum(len(b) for _, b in group)
-            self.held.append(spark.sparkContext.broadcast(SlicedFilter.of(group, n_slices, size)))
+            self.held.append(spark.sparkContext.broadcast(SlicedFilter.of(group, n_slices)))
             group.clear()
 
         size = 0
@@ -201,7 +205,7 @@ def _gather(top: int):
 
 
 class Model:
-    """Sizes and commonest tokens, as broadcast; ``parts`` is broadcast by itself; ``table`` holds the exact counts by slice."""
+    """Sizes and commonest tokens, as broadcast; ``parts``, the filter, is broadcast by itself unless it is too large; ``table`` holds the rest by slice."""
 
     def __init__(self, table: DataFrame, n_slices: int):
         self.n_slices = n_slices
@@ -211,8 +215,9 @@ class Model:
         counts = np.concatenate([np.zeros(0, np.int64), *[np.frombuffer(r.top_counts, np.int64) for r in small]])
         order = np.argsort(keys)
         self.keys, self.counts = keys[order], counts[order]
+        size = table.agg(F.coalesce(F.sum(F.octet_length("bits")), F.lit(0)).alias("n")).first().n
         slices = ((r.slice, bytes(r.bits)) for r in table.select("slice", "bits").toLocalIterator())
-        self.parts = FilterParts(table.sparkSession, slices, n_slices, FILTER_BYTES)
+        self.parts = FilterParts(table.sparkSession, slices, n_slices, FILTER_BYTES) if size <= MOST_BROADCAST else None
 
     def __getstate__(self) -> dict:
         return {k: v for k, v in vars(self).items() if k != "parts"}
@@ -245,7 +250,9 @@ def train(docs: DataFrame) -> tuple[DataFrame, Model]:
     return table, Model(table, n_slices)
 
 
-_SCORED = "origin string, row int, doc_id {kind}, n_tokens long, common_sum double, common_known long, score double, slice int, keys binary, rows binary"
+#: What a block of texts sends on: its documents, questions for exact counts and for levels of tokens and pairs, and its tokens.
+DOCUMENT, COUNTS, LEVELS, PAIR_LEVELS, TOKENS = range(5)
+_SENT = "origin string, kind int, row int, doc_id {id_type}, n_tokens long, common_sum double, common_known long, score double, slice int, keys binary, rows binary"
 
 
 def _tokens_of(hasher: WordHasher, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
@@ -255,7 +262,7 @@ def _tokens_of(hasher: WordHasher, texts: pa.Array) -> tuple[np.ndarray, np.ndar
     return np.concatenate([t for t, _ in done]), np.concatenate([[0], *[f[1:] + at for (_, f), at in zip(done, starts, strict=False)]])
 
 
-def _score(held, parts: FilterParts):
+def _score(held, parts: FilterParts | None, schema: pa.Schema):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import uuid
 
@@ -263,44 +270,47 @@ def _score(held, parts: FilterParts):
         hasher = WordHasher(by_spaces())
         total = model.tokens + model.vocabulary + 1
         per_text = lambda x, first: np.add.reduceat(x, first[:-1])  # noqa: E731  every text has its end token
-        none = lambda k, kind: pa.nulls(k, kind)
+
+        def sent(origin: str, kind: int, n: int, **cells) -> pa.RecordBatch:
+            cells |= {"origin": [origin] * n, "kind": [kind] * n}
+            made = [pa.nulls(n, f.type) if f.name not in cells else c if isinstance(c := cells[f.name], pa.Array) else pa.array(c, f.type) for f in schema]
+            return pa.RecordBatch.from_arrays(made, schema=schema)
+
+        def by_slice(origin: str, kind: int, keys: np.ndarray, **more: np.ndarray) -> pa.RecordBatch:
+            """Ascending keys, and what goes with them, a row for each slice that has any."""
+            cut = slice_bounds(keys, model.n_slices)
+            own = [s for s in range(model.n_slices) if cut[s] < cut[s + 1]]
+            packed = {n: [x[cut[s] : cut[s + 1]].tobytes() for s in own] for n, x in ({"keys": keys} | more).items()}
+            return sent(origin, kind, len(own), slice=own, **packed)
 
         def close(blocks: list[tuple]) -> Iterator[pa.RecordBatch]:
-            probes, cells = [], []
-            for ids, tokens, first in blocks:
+            probes, places, level = [], [], None
+            for _, tokens, first in blocks:
                 own, place = np.unique(tokens, return_inverse=True)
                 probes += [own, pair_keys(tokens, first)[0]]
-                cells.append(place.astype(np.int32))
-            level = np.split(parts.levels(np.concatenate(probes)), np.cumsum([len(x) for x in probes])[:-1])
-            del probes
+                places.append(place.astype(np.int32))
+            if parts is not None:
+                level = np.split(parts.levels(np.concatenate(probes)), np.cumsum([len(x) for x in probes])[:-1])
+                probes = []
             for k, (ids, tokens, first) in enumerate(blocks):
-                origin = uuid.uuid4().hex
+                origin, n = uuid.uuid4().hex, len(ids)
                 count, hit = model.known(tokens)
                 base = np.where(hit, np.log10((count + 1) / total), 0.0)
-                score = model.log_probabilities(cells[k], first, level[2 * k], level[2 * k + 1])
-                n = len(ids)
-                yield pa.RecordBatch.from_arrays(
-                    [
-                        pa.array([origin] * n), pa.array(np.arange(n, dtype=np.int32)), ids, pa.array(np.diff(first)), pa.array(per_text(base, first)),
-                        pa.array(per_text((hit & (count > 0)).astype(np.int64), first)), pa.array(per_text(score, first)), none(n, pa.int32()), none(n, pa.binary()), none(n, pa.binary()),
-                    ],
-                    names=[x.split()[0] for x in _SCORED.split(", ")],
-                )
+                cells = {"row": np.arange(n), "doc_id": ids, "n_tokens": np.diff(first), "common_sum": per_text(base, first), "common_known": per_text((hit & (count > 0)).astype(np.int64), first)}
+                if level is not None:
+                    cells["score"] = per_text(model.log_probabilities(places[k], first, level[2 * k], level[2 * k + 1]), first)
+                yield sent(origin, DOCUMENT, n, **cells)
                 rare = np.flatnonzero(~hit)
                 rare = rare[np.argsort(tokens[rare], kind="stable")]
-                cut = slice_bounds(tokens[rare], model.n_slices)
-                text = (np.searchsorted(first, rare, "right") - 1).astype(np.uint32)
-                own = [s for s in range(model.n_slices) if cut[s] < cut[s + 1]]
-                m = len(own)
-                packed = lambda x: pa.array([x[cut[s] : cut[s + 1]].tobytes() for s in own], pa.binary())  # noqa: E731, B023
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array([origin] * m, pa.string()), none(m, pa.int32()), none(m, ids.type), none(m, pa.int64()), none(m, pa.float64()), none(m, pa.int64()), none(m, pa.float64()), pa.array(own, pa.int32()), packed(tokens[rare]), packed(text)],
-                    names=[x.split()[0] for x in _SCORED.split(", ")],
-                )
+                yield by_slice(origin, COUNTS, tokens[rare], rows=(np.searchsorted(first, rare, "right") - 1).astype(np.uint32))
+                if level is None:
+                    yield by_slice(origin, LEVELS, probes[2 * k])
+                    yield by_slice(origin, PAIR_LEVELS, np.unique(probes[2 * k + 1]))
+                    yield sent(origin, TOKENS, 1, keys=[tokens.tobytes()], rows=[first.astype(np.int64).tobytes()])
 
         blocks, size = [], 0
         for batch in batches:
-            for a, b, data, _ in text_blocks(batch.column(1), 8 << 20):
+            for a, b, data, _ in text_blocks(batch.column(1), ROUND_BYTES):
                 blocks.append((pa.concat_arrays([batch.column(0).slice(a, b - a)]), *_tokens_of(hasher, batch.column(1).slice(a, b - a))))
                 size += len(data)
                 if size >= ROUND_BYTES:
@@ -312,6 +322,52 @@ def _score(held, parts: FilterParts):
     return run
 
 
+def _answer_levels(n_slices: int):
+    """Reads a slice's part of the filter (no origin), then its questions; answers with the levels of their keys."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, part = None, None
+        for batch in batches:
+            out: list[tuple] = []
+            for s, kind, origin, keys in zip(*[x.to_pylist() for x in batch.columns], strict=True):
+                if s != now:
+                    now, part = s, None
+                if origin == "":
+                    part = SlicedFilter.of([(s, keys)], n_slices)
+                    continue
+                asked = np.frombuffer(keys, np.uint64)
+                out.append((origin, kind, s, (levels_found(part, asked) if part else np.zeros(len(asked), np.int8)).tobytes()))
+            cols = list(zip(*out, strict=True)) if out else [()] * 4
+            kinds = [pa.string(), pa.int32(), pa.int32(), pa.binary()]
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names=["origin", "kind", "slice", "keys"])
+
+    return run
+
+
+def _score_answered(held):
+    """Per origin: the levels of its tokens, then of its pairs (slices in order, so keys in order), then its tokens; out come the scores."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        model: Model = held.value
+        now, found = None, {LEVELS: [], PAIR_LEVELS: []}
+        for batch in batches:
+            for origin, kind, _, keys, rows in zip(*[x.to_pylist() for x in batch.columns], strict=True):
+                if origin != now:
+                    now, found = origin, {LEVELS: [], PAIR_LEVELS: []}
+                if kind != TOKENS:
+                    found[kind].append(keys)
+                    continue
+                tokens, first = np.frombuffer(keys, np.uint64), np.frombuffer(rows, np.int64)
+                own, pair = (np.frombuffer(b"".join(found[k]), np.int8) for k in (LEVELS, PAIR_LEVELS))
+                place = np.unique(tokens, return_inverse=True)[1]
+                pair_place = np.unique(pair_keys(tokens, first)[0], return_inverse=True)[1]
+                score = np.add.reduceat(model.log_probabilities(place, first, own, pair[pair_place]), first[:-1])
+                n = len(score)
+                yield pa.RecordBatch.from_arrays([pa.array([origin] * n, pa.string()), pa.array(np.arange(n, dtype=np.int32)), pa.array(score)], names=["origin", "row", "routed_score"])
+
+    return run
+
+
 def _answer(total: int):
     """Reads a slice's counts (kind 0), then its questions (kind 1)."""
 
@@ -366,19 +422,31 @@ def _sum_up(total: int):
     return run
 
 
+def _routed_scores(passed: DataFrame, table: DataFrame, held, n: int) -> DataFrame:
+    """(origin, row, routed_score): probes go to the slices of the filter and levels come back."""
+    bits = table.select("slice", F.lit(DOCUMENT).alias("kind"), F.lit("").alias("origin"), F.col("bits").alias("keys"))
+    asked = passed.where(F.col("kind").isin(LEVELS, PAIR_LEVELS)).select("slice", "kind", "origin", "keys")
+    levels = bits.unionByName(asked).repartition(n, "slice").sortWithinPartitions("slice", "kind").mapInArrow(_answer_levels(n), "origin string, kind int, slice int, keys binary")
+    tokens = passed.where(F.col("kind") == TOKENS).select("origin", "kind", F.lit(0).alias("slice"), "keys", "rows")
+    gathered = levels.withColumn("rows", F.lit(None).cast("binary")).unionByName(tokens).repartition(n, "origin").sortWithinPartitions("origin", "kind", "slice")
+    return gathered.mapInArrow(_score_answered(held), "origin string, row int, routed_score double")
+
+
 def score_texts(docs: DataFrame, table: DataFrame, model: Model) -> DataFrame:
     """doc_id, n_tokens, n_known, train_tokens, base_score and score of every document."""
     spark, n = docs.sparkSession, model.n_slices
     total = model.tokens + model.vocabulary + 1
     held = spark.sparkContext.broadcast(model)
-    kind = dict(docs.dtypes)["doc_id"]
-    passed = written(docs.select("doc_id", "text").mapInArrow(_score(held, model.parts), _SCORED.format(kind=kind)))
+    ddl = _SENT.format(id_type=dict(docs.dtypes)["doc_id"])
+    passed = written(docs.select("doc_id", "text").mapInArrow(_score(held, model.parts, to_arrow_schema(T._parse_datatype_string(ddl))), ddl))
     counts = table.select("slice", F.lit(0).alias("kind"), F.lit("").alias("origin"), "keys", F.col("counts").alias("rows"))
-    asked = passed.where("slice is not null").select("slice", F.lit(1).alias("kind"), "origin", "keys", "rows")
+    asked = passed.where(F.col("kind") == COUNTS).select("slice", F.lit(1).alias("kind"), "origin", "keys", "rows")
     answers = counts.unionByName(asked).repartition(n, "slice").sortWithinPartitions("slice", "kind").mapInArrow(_answer(total), "origin string, rows binary, counts binary")
     sums = answers.repartition(n, "origin").sortWithinPartitions("origin").mapInArrow(_sum_up(total), "origin string, row int, rare_sum double, rare_known long")
-    scored = passed.where("slice is null").select("origin", "row", "doc_id", "n_tokens", "common_sum", "common_known", "score")
-    return scored.join(sums, ["origin", "row"], "left").select(
+    scored = passed.where(F.col("kind") == DOCUMENT).select("origin", "row", "doc_id", "n_tokens", "common_sum", "common_known", "score").join(sums, ["origin", "row"], "left")
+    if model.parts is None:
+        scored = scored.join(_routed_scores(passed, table, held, n), ["origin", "row"]).withColumn("score", F.col("routed_score"))
+    return scored.select(
         "doc_id", "n_tokens", (F.col("common_known") + F.coalesce("rare_known", F.lit(0))).alias("n_known"), F.lit(model.tokens).cast("long").alias("train_tokens"),
         (F.col("common_sum") + F.coalesce("rare_sum", F.lit(0.0))).alias("base_score"), "score",
     )

@@ -32,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .bloom import SlicedFilter, mark_slice
+from .bloom import SlicedFilter, bounded_filter, mark_slice
 from .common import U64, mixed, text_blocks, written
 from .slices import in_slices, merge_counts, slice_bounds, slices_streamed
 
@@ -126,7 +126,7 @@ def _repeated_filters(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBa
 def repeated_pieces(docs: DataFrame, n_slices: int, span: int) -> SlicedFilter:
     counted = docs.select("text").mapInArrow(_piece_counts(n_slices, span), "slice int, kind int, keys binary, counts binary")
     filters = counted.repartition(n_slices, "slice").sortWithinPartitions("slice", "kind").mapInArrow(_repeated_filters, "slice int, bits binary")
-    return SlicedFilter.of([(r.slice, r.bits) for r in written(filters).toLocalIterator()], n_slices, FILTER_BYTES)
+    return bounded_filter(written(filters), n_slices, FILTER_BYTES)
 
 
 _KINDS = {"bwt": np.uint16, "shared": np.uint16, "text": np.int32, "size": np.uint16}
