@@ -14,7 +14,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import with_results, without, written
+from .common import fresh, with_results, without, written
 
 #: Weights of the sources in code point order, repeating.
 WEIGHTS = (5, 2, 1)
@@ -71,15 +71,16 @@ def mix_plan(docs: DataFrame, seed: int = 7, weights: tuple[int, ...] = WEIGHTS,
     are not shuffled; beyond, it joins by a sort merge whose hot keys Spark splits.
     """
     sized = with_results(docs, {"size": word_count(F.col("text"))})
-    sized = without(sized, ["source_size", "target", "rate", "copies", "taken", "_s"])
-    targets = written(source_targets(sized, weights, most).withColumnRenamed("source", "_s"))
+    sized = without(sized, ["source_size", "target", "rate", "copies", "taken"])
+    own = fresh(sized, "of_source")
+    targets = written(source_targets(sized, weights, most).withColumnRenamed("source", own))
     if targets.count() <= MOST_BROADCAST:
         targets = F.broadcast(targets)
     rate = F.when(F.col("source_size") > 0, F.least(F.lit(float(most)), F.col("target") / F.col("source_size"))).otherwise(0.0)
     whole = F.floor(F.col("rate"))
     extra = (draw(F.col("doc_id"), seed) < F.col("rate") - whole).cast("long")
     return (
-        sized.join(targets, F.col("source").eqNullSafe(F.col("_s"))).drop("_s")
+        sized.join(targets, F.col("source").eqNullSafe(F.col(own))).drop(own)
         .withColumn("rate", rate).withColumn("copies", whole + extra).withColumn("taken", F.col("copies") * F.col("size"))
     )
 
@@ -87,7 +88,7 @@ def mix_plan(docs: DataFrame, seed: int = 7, weights: tuple[int, ...] = WEIGHTS,
 def mix(docs: DataFrame, seed: int = 7) -> DataFrame:
     """The mixed corpus: each document as often as its plan says, in the columns of ``docs``."""
     results = {"size", "source_size", "target", "rate", "copies", "taken"}
-    held = {c: f"_held_{i}" if c.lower() in results else c for i, c in enumerate(docs.columns)}
+    held = {c: fresh(docs, f"held_{i}") if c.lower() in results else c for i, c in enumerate(docs.columns)}
     plan = mix_plan(docs.select(*[F.col(f"`{c}`").alias(h) for c, h in held.items()]), seed).where(F.col("copies") > 0)
-    repeated = plan.withColumn("_copy", F.explode(F.sequence(F.lit(1).cast("long"), F.col("copies"))))
+    repeated = plan.select(*plan.columns, F.explode(F.sequence(F.lit(1).cast("long"), F.col("copies"))).alias(fresh(plan, "copy")))
     return repeated.select(*[F.col(f"`{h}`").alias(c) for c, h in held.items()])

@@ -14,13 +14,15 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import with_results, without, written
+from .common import fresh, with_results, written
 
 #: Fixed value: the multiplier of the published generator of jump hashing.
 MULTIPLIER = 2862933555777941757
 LOW32 = (1 << 32) - 1
 #: A key makes about ln(shards) jumps. More than this many for up to a million shards has a chance below 1e-60.
 MOST_JUMPS = 128
+#: Rows of running sums up to which they are broadcast.
+MOST_BROADCAST = 1 << 20
 
 
 def _next_state(hi: Column, lo: Column) -> tuple[Column, Column]:
@@ -69,15 +71,17 @@ def shard_key(docs: DataFrame, key: str) -> Column:
 
 def assign_shards(docs: DataFrame, n_shards: int = 8, key: str = "doc_id") -> DataFrame:
     """Input columns plus ``shard`` and ``grown_shard``; a projection, so nothing moves."""
-    placed = without(docs, ["_placed"]).withColumn("_placed", jump_shards(shard_key(docs, key), n_shards))
-    return with_results(placed, {"shard": F.col("_placed.shard"), "grown_shard": F.col("_placed.grown_shard")}).drop("_placed")
+    own = fresh(docs, "placed")
+    placed = docs.withColumn(own, jump_shards(shard_key(docs, key), n_shards))
+    return with_results(placed, {"shard": F.col(own)["shard"], "grown_shard": F.col(own)["grown_shard"]}).drop(own)
 
 
-def number_slots(placed: DataFrame, parts: int = 1024) -> DataFrame:
+def number_slots(placed: DataFrame, n_shards: int, parts: int = 1024) -> DataFrame:
     """Adds ``slot``, 0, 1, 2 ... within each shard.
 
     A shard is numbered in ``parts`` hash parts at once: a count for each part, running sums
-    of those counts (shards * parts rows, so safe to broadcast), and row numbers within a part.
+    of those counts (shards * parts rows of some 30 bytes; the number is checked before they are broadcast),
+    and row numbers within a part.
     ``placed`` has doc_id, size, text_crc32 and shard and should be cheap to read twice.
     """
     cut = placed.withColumn("_part", F.pmod(F.xxhash64("doc_id", "size", "text_crc32"), F.lit(parts)).cast("int"))
@@ -89,7 +93,7 @@ def number_slots(placed: DataFrame, parts: int = 1024) -> DataFrame:
     within = Window.partitionBy("shard", "_part").orderBy("doc_id", "size", "text_crc32")
     numbered = cut.withColumn("_row", F.row_number().over(within))
     return (
-        numbered.join(F.broadcast(bases), ["shard", "_part"])
+        numbered.join(F.broadcast(bases) if n_shards * parts <= MOST_BROADCAST else bases, ["shard", "_part"])
         .withColumn("slot", (F.col("_base") + F.col("_row") - 1).cast("long")).drop("_part", "_row", "_base")
     )
 
@@ -99,4 +103,4 @@ def layout(docs: DataFrame, n_shards: int = 8) -> DataFrame:
     text = F.coalesce(F.col("text"), F.lit(""))
     narrow = docs.select("doc_id", (F.octet_length(text).cast("long") + 1).alias("size"), F.crc32(text).alias("text_crc32"))
     placed = written(assign_shards(narrow, n_shards))
-    return number_slots(placed).select("doc_id", "size", "text_crc32", F.lit("key").alias("law"), "shard", "slot", "grown_shard")
+    return number_slots(placed, n_shards).select("doc_id", "size", "text_crc32", F.lit("key").alias("law"), "shard", "slot", "grown_shard")

@@ -5,6 +5,7 @@ import hashlib
 import math
 import random
 import re
+import unicodedata
 import zlib
 
 import numpy as np
@@ -128,6 +129,18 @@ def test_mixing(spark, edges, empty, docs, sf):
     assert mixing.mix_plan(empty).count() == mixing.mix(empty).count() == 0
 
 
+def test_names_of_columns_never_clash(spark, edges):
+    names = ["_s", "of_source", "_copy", "copy", "held_0", "_held_0", "_placed", "placed", "size", "target", "rate", "copies", "taken", "_id", "_text_hash", "_part"]
+    wide = edges.select("*", *[F.lit(n).alias(n) for n in names])
+    mixed = mixing.mix(wide)
+    assert mixed.columns == wide.columns and all(r[n] == n for r in mixed.collect() for n in names)
+    placed = sharding.assign_shards(wide)
+    assert set(placed.columns) == {*wide.columns, "grown_shard"} and all(r[n] == n for r in placed.collect() for n in names)
+    found = decontam.find_contamination(wide, spark.createDataFrame([(1, "two words")], "item_id long, text string"))
+    assert all(r[n] == n for r in found.collect() for n in names)
+    assert all(r[n] == n for r in toxicity.score_toxicity(wide, spark.createDataFrame([], "doc_id long, toxic int")).collect() for n in names)
+
+
 # ---- 3 ----
 def jump(key, n):
     key, b, j = key % 2**64, -1, 0
@@ -196,6 +209,21 @@ def test_counterfactual_penalty_frees_neutral_mentions():
     assert gaps[50.0][0] < 0.3 * gaps[0.0][0] and gaps[50.0][1] < gaps[0.0][1]
 
 
+def test_twins_on_a_corpus_that_names_no_group(monkeypatch):
+    sf = "/root/testdata/sf0.1"
+    docs = {r["doc_id"]: r["text"] for r in pq.read_table(f"{sf}/documents.parquet", columns=["doc_id", "text"]).to_pylist()}
+    rows = [(docs[r["doc_id"]], r["toxic"]) for r in pq.read_table(f"{sf}/labels.parquet").to_pylist() if r["toxic"] is not None][:1200]
+    assert not any(toxicity.swapped(toxicity.words_of(t), 0) for t, _ in rows)
+    gaps = {}
+    for penalty in (0.0, 10.0):
+        m = toxicity.fit([t for t, _ in rows], [y for _, y in rows], penalty=penalty)
+        assert m["twins"] == len(rows)
+        _, twins = toxicity.with_twins([toxicity.words_of(t) for t, _ in rows[:300]])
+        spelled = [[" ".join(w.elements()) for w in pair] for pair in twins]
+        gaps[penalty] = np.mean([abs(toxicity.score(m, a) - toxicity.score(m, b)) for a, b in spelled])
+    assert gaps[10.0] < 0.5 * gaps[0.0], gaps
+
+
 # ---- 5 ----
 def brute_fingerprint(text):
     w = WORD.findall(low(text))
@@ -234,6 +262,41 @@ def test_simhash(spark, edges, empty, docs):
     assert simhash.near_duplicates(empty).count() == simhash.keep_one(empty).count() == 0
 
 
+def test_keep_one_with_clashing_names(spark, edges):
+    names = ["row", "no_id", "id", "text_a", "text_b", "key_hash", "n", "stays", "fp", "_row", "_stays", "_id", "bucket"]
+    wide = edges.select("*", *[F.concat(F.lit(n), F.coalesce(F.col("doc_id").cast("string"), F.lit("-"))).alias(n) for n in names])
+    kept = simhash.keep_one(wide)
+    assert kept.columns == wide.columns
+    rows = kept.collect()
+    assert sets((r.doc_id, r.text) for r in rows) == sets((r.doc_id, r.text) for r in simhash.keep_one(edges).collect())
+    assert all(r[n] == f"{n}{'-' if r.doc_id is None else r.doc_id}" for r in rows for n in names)
+
+
+def test_a_dense_group_is_linked_without_listing_its_pairs():
+    rng = np.random.default_rng(2)
+    base = rng.integers(0, 1 << 63, dtype=np.uint64)
+    u = np.unique(base ^ (np.uint64(1) << rng.integers(0, 64, 300, dtype=np.uint64)) ^ (np.uint64(1) << rng.integers(0, 64, 300, dtype=np.uint64)))
+    far = rng.integers(0, 1 << 63, 90, dtype=np.uint64)
+    for a, b, same in ((u, u, True), (u[:150], u[150:], False), (np.concatenate([u[:100], far]), u[100:], False)):
+        x, y = simhash._linked(a, b, same, 2)
+        nodes = a if same else np.concatenate([a, b])
+        want = {(i, j) for i in range(len(a)) for j in range(len(b)) if (not same or i < j) and bin(int(a[i] ^ b[j])).count("1") <= 2}
+        root = list(range(len(nodes)))
+
+        def find(k):
+            while root[k] != k:
+                k = root[k]
+            return k
+
+        for i, j in want:
+            root[find(i)] = find(j if same else j + len(a))
+        mine = list(range(len(nodes)))
+        for i, j in zip(x.tolist(), y.tolist(), strict=True):
+            mine[i] = j
+        groups = lambda of: {frozenset(k for k in range(len(nodes)) if of(k) == g) for g in {of(k) for k in range(len(nodes))}}
+        assert groups(lambda k: mine[k]) == groups(find) and len(x) < len(nodes)
+
+
 def test_keep_one_by_row_not_by_id(spark):
     rng = random.Random(11)
     prose = lambda: " ".join("".join(rng.choices("abcdefgh", k=6)) for _ in range(60))
@@ -348,27 +411,66 @@ def test_filter_estimates_counts():
     rng = np.random.default_rng(4)
     keys = np.unique(rng.integers(0, 1 << 63, 20_000, dtype=np.uint64))
     counts = rng.integers(1, 1000, len(keys))
-    f = bloom.SlicedFilter.of([(0, bloom.mark_slice(lm.level_keys(keys, counts)).tobytes())], 1, 1 << 30)
+    f = bloom.SlicedFilter.of([(0, bloom.mark_slice(lm.level_keys(keys, counts)).tobytes())], 1)
     got = lm.estimated(f, keys)
     assert (got * 2 > counts).all()  # never a level too low
     assert np.mean((got >= counts / 2) & (got <= 1.5 * counts)) > 0.9
     assert np.mean(lm.estimated(f, rng.integers(0, 1 << 63, 20_000, dtype=np.uint64)) > 0) < 0.08
-    folded = bloom.SlicedFilter.of([(0, bloom.mark_slice(keys).tobytes())], 1, 10_000)
-    assert folded.fold > 0 and folded.has(keys).all()
+    whole = bloom.mark_slice(keys).tobytes()
+    for fold in (1, 2, 3, 700, 10**6):
+        folded = bloom.SlicedFilter.folded([(0, 8 * len(whole), bloom.fold_bits(whole, fold))], 1, fold)
+        assert folded.has(keys).all() and len(folded.bits) <= len(whole) // fold + 8
+
+
+def test_bounded_filter_is_folded_where_its_slices_are(spark):
+    keys = spark.range(20_000).select(F.xxhash64("id").alias("h"))
+    own = np.array([r.h for r in keys.collect()], np.int64).view(np.uint64)
+    for most in (1 << 20, 3000):
+        held = bloom.filter_of(keys, most)
+        assert held.has(own).all() and len(held.bits) <= most + 8 * held.n_slices and (held.fold > 1) == (most == 3000)
+    assert not bloom.filter_of(keys.limit(0), 3000).has(own).any()
 
 
 def test_large_filter_is_not_folded(spark, edges, docs, monkeypatch):
-    """Scores are the same however little of the filter is held at a time, and unseen pairs stay unseen."""
+    """Scores are the same however little of the filter is held at a time or sent out, and unseen pairs stay unseen."""
     for df in (edges, docs):
         scores = []
-        for held, texts in ((1 << 30, 1 << 30), (4096, 1000)):
+        for held, texts, most in ((1 << 30, 1 << 30, 1 << 30), (4096, 1000, 1 << 30), (4096, 1000, 0)):
             monkeypatch.setattr(lm, "FILTER_BYTES", held)
-            monkeypatch.setattr(lm, "ROUND_BYTES", texts, raising=False)
+            monkeypatch.setattr(lm, "ROUND_BYTES", texts)
+            monkeypatch.setattr(lm, "MOST_BROADCAST", most)
             table, model = lm.train(df)
-            scores.append(sets((r.doc_id, round(r.score, 6)) for r in lm.score_texts(df, table, model).collect()))
-        assert scores[0] == scores[1]
-    assert len(model.parts.held) > 1
-    assert np.mean(model.parts.levels(np.random.default_rng(6).integers(0, 1 << 63, 20_000, dtype=np.uint64)) > 0) < 0.08
+            scores.append(sets((r.doc_id, r.n_known, round(r.base_score, 6), round(r.score, 6)) for r in lm.score_texts(df, table, model).collect()))
+            if most and texts == 1000:
+                assert len(model.parts.held) > 1
+                assert np.mean(model.parts.levels(np.random.default_rng(6).integers(0, 1 << 63, 20_000, dtype=np.uint64)) > 0) < 0.08
+        assert model.parts is None and scores[0] == scores[1] == scores[2]
+
+
+def test_score_against_exact_counts(spark, docs):
+    """The smoothed score with true counts in place of the filter's: the filter is off by its quantised levels and rare false hits alone."""
+    rows = [(r.doc_id, r.text) for r in docs.collect()]
+    tokens = lambda t: [*WORD.findall(low(t)), None]
+    singles, pairs = collections.Counter(), collections.Counter()
+    for _, t in rows:
+        w = tokens(t)
+        singles.update(w)
+        pairs.update(zip(["<start>", *w], w, strict=False))
+    n, v = sum(singles.values()), len(singles)
+    middle = lambda c: 0 if not c else 1 if c == 1 else 1.5 * 2 ** (c.bit_length() - 1)
+    want = {}
+    for d, t in rows:
+        total, before = 0.0, "<start>"
+        for w in tokens(t):
+            context = 0 if before == "<start>" else middle(singles[before])
+            seen = min(middle(pairs[before, w]) if context else 0, context)
+            total += math.log10((seen + lm.SMOOTHING * (middle(singles[w]) + 1) / (n + v + 1)) / (context + lm.SMOOTHING))
+            before = w
+        want[d] = total
+    table, model = lm.train(docs)
+    got = {r.doc_id: r.score for r in lm.score_texts(docs, table, model).collect()}
+    off = [abs(got[d] - want[d]) / abs(want[d]) for d in want]
+    assert np.mean(off) < 0.03 and np.max(off) < 0.3
 
 
 # ---- 8 ----
@@ -388,6 +490,62 @@ def test_quality(spark, edges, empty, docs):
     assert quality.judge(empty).count() == 0
 
 
+def brute_verdicts(rows):
+    """doc_id to (base_failed, kept, distances) of (doc_id, lang, text)."""
+    kinds = [re.compile(p) for p in ("[a-z]", "[A-Z]", r"[\x20\x09-\x0d]", "[0-9]", r"[!-/:-@\[-`{-~]")]
+    hists = []
+    for _, lang, t in rows:
+        t, w = t or "", WORD.findall(t or "")
+        classes, commons = [0] * 7, [0] * (len(quality.COMMON_WORDS) + 1)
+        for c in t:
+            k = next((k for k, p in enumerate(kinds) if p.match(c)), 5 if unicodedata.category(c)[0] == "L" else 6)
+            classes[k] += 1
+        for x in w:
+            low_x = x.lower()
+            known = low_x in quality.COMMON_WORDS and x in (low_x, low_x.capitalize(), low_x.upper())
+            commons[quality.COMMON_WORDS.index(low_x) if known else -1] += 1
+        c = collections.Counter(tuple(w[i : i + 3]) for i in range(len(w) - 2))
+        cover = {i + k for i in range(len(w) - 2) if c[tuple(w[i : i + 3])] > 1 for k in range(3)}
+        hists.append((lang, len(w), len(w) < 50 or 100 * len(cover) > 50 * len(w), np.array(classes, float), np.array(commons, float)))
+    refs = collections.defaultdict(lambda: [0, 0, 0])
+    for lang, n, _, a, b in hists:
+        refs[lang] = [refs[lang][0] + n, refs[lang][1] + a, refs[lang][2] + b]
+    out = collections.Counter()
+    for (d, *_), (lang, n, failed, a, b) in zip(rows, hists, strict=True):
+        total, ra, rb = refs[lang]
+        near = True
+        if n >= quality.MIN_JUDGED and total - n >= quality.MIN_REFERENCE:
+            near = brute_js(a, ra) <= quality.MOST_CLASS_DISTANCE and brute_js(b, rb) <= quality.MOST_WORD_DISTANCE
+        out[d, failed, not failed and near] += 1
+    return out
+
+
+def brute_js(a, b):
+    if not sum(a) or not sum(b):
+        return 0.0
+    p, q = np.array(a) / sum(a), np.array(b) / sum(b)
+    m = (p + q) / 2
+    kl = lambda x: sum(u * math.log2(u / v) for u, v in zip(x, m, strict=True) if u)
+    return math.sqrt(max(0.0, (kl(p) + kl(q)) / 2))
+
+
+def test_quality_verdicts(spark, edges, docs, monkeypatch):
+    some = 0
+    for df in (edges, docs):
+        rows = [(r.doc_id, r.lang, r.text) for r in df.collect()]
+        want = brute_verdicts(rows)
+        for most in (50_000, 0):
+            monkeypatch.setattr(quality, "MOST_BROADCAST", most)
+            assert sets((r.doc_id, r.base_failed, r.kept) for r in quality.judge(df).collect()) == want
+        some += sum(n for (_, failed, kept), n in want.items() if not failed and not kept)
+    assert some  # the divergence does drop documents here
+
+
+def test_a_language_of_one_document_is_not_its_own_reference(spark):
+    got = quality.judge(spark.createDataFrame([(1, " ".join(f"{k}#{k * 7}" for k in range(200)), "xx")], "doc_id long, text string, lang string")).first()
+    assert got.kept and got.class_distance is None
+
+
 def test_js_distance(spark):
     rows = [([1, 3, 0], [2, 2, 4]), ([5, 0, 0], [0, 0, 9]), ([2, 2, 2], [4, 4, 4]), ([0, 0, 0], [1, 1, 1])]
     got = spark.createDataFrame(rows, "a array<long>, b array<long>").select(quality.js_distance(F.col("a"), F.col("b")).alias("d")).collect()
