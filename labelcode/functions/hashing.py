@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import hashlib
+
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
@@ -16,3 +18,8 @@ def draw(*parts: Column | str | int) -> Column:
 
 def unit(*parts: Column | str | int) -> Column:
     return draw(*parts) / SPAN
+
+
+def draw_local(*parts: str | int) -> int:
+    """``draw`` of plain values, outside the engine."""
+    return int(hashlib.md5(":".join(map(str, parts)).encode()).hexdigest()[:8], 16)

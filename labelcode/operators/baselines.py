@@ -10,6 +10,10 @@ from ..functions.hashing import draw
 from .graph import cooccurrence
 
 
+#: Cells of a dense matrix that the driver holds (8 bytes each).
+MOST_CELLS = 1 << 27
+
+
 def ptp_pfp(y: DataFrame, yhat: DataFrame, labels: DataFrame, n: int) -> DataFrame:
     """(label_id, ptp, pfp): joint rates of true and false positives over n examples."""
     t = y.select("ex_id", "label_id", F.lit(True).alias("true"))
@@ -39,7 +43,9 @@ def projection(labels: DataFrame, width: int, seed: int = 0) -> DataFrame:
 
 
 def projection_matrix(proj: DataFrame, n_labels: int, width: int) -> np.ndarray:
-    """The projection on the driver: L * B numbers, model-sized."""
+    """The projection on the driver: L * B numbers, model-sized; refused beyond MOST_CELLS."""
+    if n_labels * width > MOST_CELLS:
+        raise ValueError("projection too large for the driver")
     a = np.zeros((n_labels, width))
     for r in proj.toLocalIterator():
         a[r.label_id, r.j] = r.a
@@ -69,6 +75,8 @@ def svd_fit(y: DataFrame, n_labels: int, width: int, n: int, center: bool = Fals
     The Gram matrix is label-sized (L^2 on the driver; L up to some thousands). The largest entry of each
     vector is positive.
     """
+    if n_labels * n_labels > MOST_CELLS:
+        raise ValueError("too many labels for their Gram matrix on the driver")
     g = np.zeros((n_labels, n_labels))
     for r in label_gram(y).toLocalIterator():
         g[r.src, r.dst] = g[r.dst, r.src] = r.w

@@ -13,6 +13,7 @@ from pyspark.sql import functions as F
 
 from ..functions.hashing import unit
 from ..sources import workloads as wl
+from ..sources.store import written
 from . import baselines, codes, decode, features, graph, labelsets, learners, metrics, selection
 
 K = 2
@@ -58,28 +59,44 @@ SQL |= WORKLOAD_SQL
 
 
 class Setting:
-    """A workload with its dictionary, relation, natural clusters and cluster-keyed code, made when asked for."""
+    """A workload with its dictionary, relation, natural clusters and cluster-keyed code, made when first asked for.
+
+    What several steps read (the relation, label-sized tables, encoded and flipped bits) is written once. Small
+    label-sized tables are read back as they are; the relation stays a table in the shared folder.
+    """
 
     def __init__(self, spark: SparkSession, d: str, workload: str = "w_basket_type"):
-        self.spark, self.d = spark, d
-        self.raw = WORKLOADS[workload](spark, d)
-        self.dim = labelsets.dictionary(self.raw)
-        self.y = labelsets.relation(self.raw, self.dim)
-        self._n: dict[str, int] = {}
+        self.spark, self.d, self.workload = spark, d, workload
+        self._held: dict = {}
+
+    def _once(self, key, make):
+        if key not in self._held:
+            self._held[key] = make()
+        return self._held[key]
+
+    @property
+    def raw(self) -> DataFrame:
+        return self._once("raw", lambda: written(WORKLOADS[self.workload](self.spark, self.d)))
+
+    @property
+    def dim(self) -> DataFrame:
+        return self._once("dim", lambda: written(labelsets.dictionary(self.raw)))
+
+    @property
+    def y(self) -> DataFrame:
+        return self._once("y", lambda: written(labelsets.relation(self.raw, self.dim)))
 
     def count(self, what: str) -> int:
-        if what not in self._n:
-            df = {"examples": self.y.select("ex_id").distinct(), "labels": self.dim, "clusters": self.clusters.select("cluster_id").distinct(), "slots": self.slotted.select("slot").distinct()}[what]
-            self._n[what] = df.count()
-        return self._n[what]
+        make = {"examples": lambda: self.y.select("ex_id").distinct(), "labels": lambda: self.dim, "clusters": lambda: self.clusters.select("cluster_id").distinct(), "slots": lambda: self.slotted.select("slot").distinct()}[what]
+        return self._once(("count", what), lambda: make().count())
 
     @property
     def clusters(self) -> DataFrame:
-        return labelsets.natural_clusters(self.raw, self.dim)
+        return self._once("clusters", lambda: written(labelsets.natural_clusters(self.raw, self.dim)))
 
     @property
     def slotted(self) -> DataFrame:
-        return codes.slots(self.clusters, self.dim)
+        return self._once("slotted", lambda: written(codes.slots(self.clusters, self.dim)))
 
     @property
     def q(self) -> int:
@@ -90,9 +107,14 @@ class Setting:
         return self.count("slots") * self.q
 
     def codebook(self, **kw) -> DataFrame:
-        return codes.clustered(self.slotted, K, self.count("clusters"), **kw)
+        return self._once(("codebook", *sorted(kw.items())), lambda: written(codes.clustered(self.slotted, K, self.count("clusters"), **kw)))
+
+    def encoded(self) -> DataFrame:
+        return self._once("encoded", lambda: written(codes.encode(self.y, self.codebook())))
 
     def flips(self, rate: float = RATE, codebook: DataFrame | None = None, n_bits: int | None = None) -> DataFrame:
+        if codebook is None and n_bits is None:
+            return self._once(("flips", rate), lambda: written(decode.flipped(self.encoded(), self.n_bits, rate)))
         return decode.flipped(codes.encode(self.y, self.codebook() if codebook is None else codebook), n_bits or self.n_bits, rate)
 
 

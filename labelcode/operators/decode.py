@@ -51,12 +51,15 @@ def cluster_scores(p: DataFrame, codebook: DataFrame) -> DataFrame:
     return p.join(reps, "bit").groupBy("ex_id", "cluster_id").agg(F.count("*").alias("s"), F.sum("p").alias("sp"))
 
 
-def elect(p: DataFrame, codebook: DataFrame, ties: str = "first", seed: int = 0) -> DataFrame:
+def elect(p: DataFrame, codebook: DataFrame, ties: str = "first", seed: int = 0, posteriors: DataFrame | None = None) -> DataFrame:
     """(ex_id, cluster_id, s): the cluster of most bits on. No bit on: no row.
 
-    ``ties``: 'first' (least id), 'posterior' (largest posterior sum, then least id) or 'hash'.
+    ``ties``: 'first' (least id), 'posterior' (largest posterior sum, then least id) or 'hash'. Posterior sums run over the
+    bits in ``p``, or, with ``posteriors`` (ex_id, posteriors of all bits), over all bits of the tied clusters, on or off.
     """
     scores = cluster_scores(p, codebook)
+    if ties == "posterior" and posteriors is not None:
+        return _elect_by_posteriors(scores, codebook, posteriors)
     if ties == "first":
         key = F.struct((-F.col("s")).alias("a"), F.col("cluster_id").alias("c"))
     elif ties == "posterior":
@@ -69,6 +72,19 @@ def elect(p: DataFrame, codebook: DataFrame, ties: str = "first", seed: int = 0)
     return best.select("ex_id", F.col("m.key.c").alias("cluster_id"), F.col("m.s").alias("s"))
 
 
+def _elect_by_posteriors(scores: DataFrame, codebook: DataFrame, posteriors: DataFrame) -> DataFrame:
+    """Only tied clusters look at posteriors: their bits are an array beside the cluster, so no example is multiplied by all bits."""
+    top = scores.groupBy("ex_id").agg(F.max(F.struct("s")).alias("m"), F.collect_list(F.struct("s", "cluster_id")).alias("all"))
+    tied = top.select("ex_id", F.col("m.s").alias("s"), F.transform(F.filter("all", lambda c: c["s"] == F.col("m.s")), lambda c: c["cluster_id"]).alias("tied"))
+    alone = tied.where(F.size("tied") == 1).select("ex_id", F.element_at("tied", 1).alias("cluster_id"), "s")
+    bits = codebook.groupBy("cluster_id").agg(F.sort_array(F.collect_set("bit")).alias("bits"))
+    several = tied.where(F.size("tied") > 1).select("ex_id", "s", F.explode("tied").alias("cluster_id")).join(bits, "cluster_id").join(posteriors, "ex_id")
+    sums = several.select("ex_id", "cluster_id", "s", F.aggregate("bits", F.lit(0.0), lambda t, b: t + F.get(F.col("posteriors"), b)).alias("sp"))
+    key = F.struct((-F.round("sp", 9)).alias("a"), F.col("cluster_id").alias("c"))
+    won = sums.groupBy("ex_id").agg(F.min(F.struct(key.alias("key"), F.col("s"))).alias("m"))
+    return alone.unionByName(won.select("ex_id", F.col("m.key.c").alias("cluster_id"), F.col("m.s").alias("s")))
+
+
 def elect_counters(bits: DataFrame, codebook: DataFrame, n_bits: int, q: int) -> DataFrame:
     """Election inside the row, for codes that reuse a cluster's subset in every slot.
 
@@ -106,9 +122,9 @@ def labels_in_cluster(p: DataFrame, codebook: DataFrame, winner: DataFrame, k: i
     raise ValueError(mode)
 
 
-def clustered(p: DataFrame, codebook: DataFrame, k: int, hub_bits: DataFrame | None = None, ties: str = "first", mode: str = "expected", seed: int = 0) -> DataFrame:
+def clustered(p: DataFrame, codebook: DataFrame, k: int, hub_bits: DataFrame | None = None, ties: str = "first", mode: str = "expected", seed: int = 0, posteriors: DataFrame | None = None) -> DataFrame:
     """The full decoder. ``hub_bits`` is (bit, label_id) for labels with a bit of their own."""
-    inner = labels_in_cluster(p, codebook, elect(p, codebook, ties, seed), k, mode, seed).select("ex_id", "label_id", "prob")
+    inner = labels_in_cluster(p, codebook, elect(p, codebook, ties, seed, posteriors), k, mode, seed).select("ex_id", "label_id", "prob")
     if hub_bits is None:
         return inner
     return inner.unionByName(p.join(hub_bits, "bit").select("ex_id", "label_id", F.lit(1.0).alias("prob")))
@@ -174,11 +190,39 @@ def lasso(z: DataFrame, a: np.ndarray, lam: float = 0.1, threshold: float = 0.5)
     return _rows(z, one)
 
 
+#: Scores (codes x labels) that a task holds at once.
+SCORES = 1 << 22
+
+
 def correlation(z: DataFrame, projection: DataFrame, s: int) -> DataFrame:
-    """Top s labels by signed correlation, in SQL: ``z`` is long (ex_id, j, v), ``projection`` (label_id, j, a)."""
-    score = z.join(projection, "j").groupBy("ex_id", "label_id").agg(F.round(F.sum(F.col("v") * F.col("a")), 6).alias("score"))
-    place = F.row_number().over(Window.partitionBy("ex_id").orderBy(F.desc("score"), "label_id"))
-    return score.withColumn("place", place).where(F.col("place") <= s).select("ex_id", "label_id", "place", "score")
+    """(ex_id, label_id, place, score): top s labels by signed correlation. ``z`` is long (ex_id, j, v), ``projection`` (label_id, j, a).
+
+    The projection is one broadcast matrix (its size is checked); codes are packed and scored against blocks of labels,
+    so no row is made for a pair of code and label.
+    """
+    from .baselines import projection_matrix
+
+    shape = projection.agg(F.coalesce(F.max("label_id"), F.lit(-1)).alias("l"), F.coalesce(F.max("j"), F.lit(-1)).alias("j")).first()
+    n_labels, width = shape.l + 1, shape.j + 1
+    held = z.sparkSession.sparkContext.broadcast((projection_matrix(projection, n_labels, width), sorted(r.label_id for r in projection.select("label_id").distinct().toLocalIterator())))
+    packed = z.groupBy("ex_id").agg(F.collect_list("j").alias("j"), F.collect_list("v").alias("v"))
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        a, known = held.value
+        known = np.array(known, np.int64)
+        rows = max(1, SCORES // max(len(known), 1))
+        for pdf in batches:
+            for at in range(0, len(pdf), rows):
+                part = pdf.iloc[at : at + rows]
+                code = np.zeros((len(part), width))
+                for r, (j, v) in enumerate(zip(part["j"], part["v"], strict=True)):
+                    code[r, j] = v
+                score = np.round(code @ a[known].T, 6) + 0.0
+                order = np.argsort(-score, axis=1, kind="stable")[:, :s]
+                n = order.shape[1]
+                yield pd.DataFrame({"ex_id": np.repeat(part["ex_id"].to_numpy(), n), "label_id": known[order].ravel().astype("int32"), "place": np.tile(np.arange(1, n + 1, dtype="int32"), len(part)), "score": np.take_along_axis(score, order, 1).ravel()})
+
+    return packed.mapInPandas(run, "ex_id long, label_id int, place int, score double")
 
 
 def label_svd(z: DataFrame, v: np.ndarray, mean: np.ndarray | None = None, threshold: float = 0.5) -> DataFrame:

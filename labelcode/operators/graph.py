@@ -198,6 +198,43 @@ def louvain(edges: DataFrame, labels: DataFrame, seed: int = 0, engine: str | No
     return found.join(least, "cluster_id").select("label_id", F.col("name").alias("cluster_id"))
 
 
+def shrink(nodes: list[int], edges: list[tuple[int, int, float]], max_size: int, seed: int = 0) -> list[list[int]]:
+    """Parts of a cluster of at most ``max_size`` nodes: clustered again and again; one that will not split is cut in order of degree."""
+    todo, out = [(nodes, edges)], []
+    while todo:
+        ns, es = todo.pop()
+        if len(ns) <= max_size:
+            out.append(ns)
+            continue
+        groups = defaultdict(list)
+        for n, g in louvain_edges(sorted(es), ns, seed).items():
+            groups[g].append(n)
+        if len(groups) == 1:
+            deg = defaultdict(float)
+            for a, b, w in es:
+                deg[a] += w
+                deg[b] += w
+            ranked = sorted(ns, key=lambda n: (-deg[n], n))  # noqa: B023
+            out += [ranked[i : i + max_size] for i in range(0, len(ranked), max_size)]
+        else:
+            for g in groups.values():
+                held = set(g)
+                todo.append((sorted(g), [e for e in es if e[0] in held and e[1] in held]))
+    return out
+
+
+def cut_large(nodes: list[int], edges: list[tuple[int, int, float]], max_size: int, seed: int = 0) -> list[list[int]]:
+    """Clusters of a graph in memory, none above ``max_size``."""
+    groups = defaultdict(list)
+    for n, g in louvain_edges(sorted(edges), sorted(nodes), seed).items():
+        groups[g].append(n)
+    out = []
+    for g in groups.values():
+        held = set(g)
+        out += [g] if len(g) <= max_size else shrink(sorted(g), [e for e in edges if e[0] in held and e[1] in held], max_size, seed)
+    return out
+
+
 def split_large(edges: DataFrame, clusters: DataFrame, max_size: int, seed: int = 0) -> DataFrame:
     """Clusters above ``max_size`` are clustered again on their own edges; one that will not split is cut in order of degree.
 
@@ -210,28 +247,8 @@ def split_large(edges: DataFrame, clusters: DataFrame, max_size: int, seed: int
     nodes = c.select("cluster_id", F.col("label_id").alias("src"), F.lit(None).cast("int").alias("dst"), F.lit(None).cast("double").alias("w"))
 
     def cut(pdf: pd.DataFrame) -> pd.DataFrame:
-        todo = [(sorted(pdf.loc[pdf.dst.isna(), "src"].astype(int)), [(int(a), int(b), float(w)) for a, b, w in pdf.loc[pdf.dst.notna(), ["src", "dst", "w"]].itertuples(index=False)])]
-        out = []
-        while todo:
-            ns, es = todo.pop()
-            if len(ns) <= max_size:
-                out.append(ns)
-                continue
-            own = louvain_edges(sorted(es), ns, seed)
-            groups = defaultdict(list)
-            for n, g in own.items():
-                groups[g].append(n)
-            if len(groups) == 1:
-                deg = defaultdict(float)
-                for a, b, w in es:
-                    deg[a] += w
-                    deg[b] += w
-                ranked = sorted(ns, key=lambda n: (-deg[n], n))
-                out += [ranked[i : i + max_size] for i in range(0, len(ranked), max_size)]
-            else:
-                for g in groups.values():
-                    held = set(g)
-                    todo.append((sorted(g), [e for e in es if e[0] in held and e[1] in held]))
+        own = sorted(pdf.loc[pdf.dst.isna(), "src"].astype(int))
+        out = shrink(own, [(int(a), int(b), float(w)) for a, b, w in pdf.loc[pdf.dst.notna(), ["src", "dst", "w"]].itertuples(index=False)], max_size, seed)
         return pd.DataFrame([(n, min(g)) for g in out for n in g], columns=["label_id", "cluster_id"]).astype("int32")
 
     big = nodes.unionByName(inner).join(large, "cluster_id", "left_semi").groupBy("cluster_id").applyInPandas(cut, "label_id int, cluster_id int")

@@ -115,8 +115,10 @@ def repeat_summary(report: DataFrame) -> DataFrame:
 
 
 def sign_flip_test(spark: SparkSession, diffs: DataFrame) -> DataFrame:
-    """Exact paired test: share of the 2^n sign vectors whose mean is at least as far from 0. ``diffs``: (i, d), i from 0."""
+    """Exact paired test: share of the 2^n sign vectors whose mean is at least as far from 0. ``diffs``: (i, d), i from 0 to 23 at most."""
     n = diffs.agg(F.count("*").alias("n"), F.sum("d").alias("total")).first()
+    if n.n > 24:
+        raise ValueError("the exact test lists 2^n sign vectors; at most 24 differences")
     signs = spark.range(1 << n.n).select(F.col("id").alias("v"))
     signed = signs.join(diffs, F.lit(True)).groupBy("v").agg(F.sum(F.when(F.expr("shiftright(v, CAST(i AS INT)) & 1") == 1, F.col("d")).otherwise(-F.col("d"))).alias("t"))
     return signed.agg(F.round(F.avg((F.abs(F.col("t")) >= abs(n.total) - 1e-9).cast("double")), 6).alias("p"))

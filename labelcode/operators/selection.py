@@ -5,14 +5,16 @@ from __future__ import annotations
 from functools import reduce
 
 import numpy as np
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.hashing import unit
 from ..sources.store import written
 from . import codes, decode, graph, labelsets
 
+#: Penalties, caps on cluster size and numbers of hubs that are tried.
 REG_GRID = (0.0, 1e-1, 1e-2, 1e-3, 1e-4, 1e-5)
+CAPS, HUBS = (10, 20, 30, 40, 50), (0, 10, 20, 30, 40, 50, 60, 70, 80, 90, 100)
 
 
 def splits(ids: DataFrame, repeats: int = 10) -> DataFrame:
@@ -65,7 +67,7 @@ def sweep_uhl(y: DataFrame, dim: DataFrame, caps: list[int], hub_counts: list[in
     n_labels = dim.count()
     rows = []
     for cap in caps:
-        for h in hub_counts:
+        for h in (h for h in hub_counts if h < n_labels):
             clusters, hubs = cluster_labels(y, dim, h, cap, seed, natural)
             slotted = written(codes.slots(clusters, dim))
             shape = slotted.agg(F.count_distinct("cluster_id").alias("p"), F.max("slot").alias("r")).first()
@@ -107,26 +109,20 @@ def choose_size(ranked: DataFrame, y: DataFrame, sizes: list[int], n: int, n_lab
 
 
 def reg_per_bit(train: DataFrame, valid: DataFrame, n_bits: int, dims: int, grid: tuple[float, ...] = REG_GRID, steps: int = 150) -> tuple[np.ndarray, np.ndarray]:
-    """(reg of each bit, its weights): the grid value of least validation log loss."""
-    from .learners import _matrix, _targets, logistic_bits
+    """(reg of each bit, its weights): the grid value of least validation log loss. All values are fitted in the same passes."""
+    from .learners import _added, _blocks, _chunked, fit_path, pack_rows
 
-    spark: SparkSession = train.sparkSession
-    fits = [logistic_bits(train, n_bits, dims, r, steps=steps) for r in grid]
-    held = spark.sparkContext.broadcast(fits)
+    fits = fit_path(train, n_bits, dims, grid, steps)
+    held = train.sparkSession.sparkContext.broadcast(fits)
 
     def losses(batches):
-        import pandas as pd
-
-        for b in batches:
-            x, t = _matrix(b["features"].tolist(), dims), _targets(b["bits"].tolist(), n_bits)
+        total = np.zeros((len(grid), n_bits))
+        for x, t in _blocks(batches, dims, range(n_bits)):
             for g, w in enumerate(held.value):
                 z = np.clip(x @ w, -30, 30)
-                loss = (np.log1p(np.exp(z)) - t * z).sum(0)
-                yield pd.DataFrame({"g": g, "bit": range(n_bits), "loss": loss.astype(float)})
-
-    total = valid.select("features", "bits").mapInPandas(losses, "g int, bit int, loss double").groupBy("g", "bit").agg(F.sum("loss").alias("loss")).collect()
-    table = np.full((len(grid), n_bits), np.inf)
-    for r in total:
-        table[r.g, r.bit] = r.loss
-    best = table.argmin(0)
+                total[g] += (np.log1p(np.exp(z)) - t * z).sum(0)
+        yield _chunked(total)
+
+    table = _added(pack_rows(valid).mapInArrow(losses, "chunk int, m binary"), len(grid) * n_bits)
+    best = table.reshape(len(grid), n_bits).argmin(0) if len(table) else np.zeros(n_bits, int)
     return np.array(grid)[best], np.stack([fits[g][:, b] for b, g in enumerate(best)], axis=1)

@@ -1,4 +1,7 @@
-"""Experiments on the workloads: the method table, decoders, run times. Size curves and ablations are not done."""
+"""Experiments by the estimators on whole workloads: one method's fit and report, decoders on clean codes, run times, robustness.
+
+Comparisons of all methods with splits, grids and significance, size curves and ablations are in ``trials``.
+"""
 
 from __future__ import annotations
 
@@ -30,51 +33,37 @@ def example_features(spark: SparkSession, d: str, workload: str, dims: int = DIM
         p = wl.table(spark, d, "part").select(F.col("p_partkey").alias("l_partkey"), "p_type", "p_brand")
         j = wl.table(spark, d, "lineitem").select(F.col("l_orderkey").alias("o_orderkey"), "l_partkey").join(p, "l_partkey").join(o, "o_orderkey").join(c, "o_custkey")
         n = F.col("c_nationkey").cast("string")
-        tok = F.explode(F.array(F.concat(F.lit("n:"), n), F.concat(F.lit("t:"), "p_type"), F.concat(F.lit("b:"), "p_brand"), F.concat_ws("x", n, "p_type")))
+        tok = F.explode(F.array(F.concat(F.lit("n:"), n), F.concat(F.lit("t:"), "p_type"), F.concat(F.lit("b:"), "p_brand")))  # never a label itself
         return features.bag(j.select(F.col("o_orderkey").alias("ex_id"), tok.alias("token")), dims), dims
     if workload == "w_user_day":
         e = wl.table(spark, d, "events")
         day = F.datediff(F.to_date("ts"), F.lit("2024-01-01").cast("date"))
-        tok = F.explode(F.array(F.concat(F.lit("u:"), F.col("user_id").cast("string")), F.concat(F.lit("e:"), "event_type"), F.concat_ws("x", F.col("user_id").cast("string"), "event_type")))
+        tok = F.explode(F.array(F.concat(F.lit("u:"), F.col("user_id").cast("string")), F.concat(F.lit("e:"), "event_type")))
         return features.bag(e.select((F.col("user_id") * 100000 + day).alias("ex_id"), tok.alias("token")), dims), dims
     raise ValueError(workload)
 
 
-def method_table(spark: SparkSession, d: str, workload: str, sizes: list[int], methods: list[str] | None = None, repeats: int = 1, k_random: int = 2, hubs: int = 0, cap: int = 50, natural: bool = True, steps: int = 200, modes: tuple[str, ...] = ("threshold",)) -> DataFrame:
-    """Test loss and F1 of every method and size over hash splits (half train, a quarter valid, a quarter test)."""
+def learned(spark: SparkSession, d: str, workload: str = "w_basket_type", methods: tuple[str, ...] = ("clustered_code",), b: int = 48, dims: int = 256, natural: bool = True, steps: int = 25, **params) -> DataFrame:
+    """The estimators end to end on a whole workload: features, codes, all classifiers, decoding; test loss and F1 on a quarter of the examples."""
     raw = written(catalog.WORKLOADS[workload](spark, d))
     dim = written(labelsets.dictionary(raw))
     y = written(labelsets.relation(raw, dim))
     n_labels = dim.count()
-    x, dims = example_features(spark, d, workload)
+    x, dims = example_features(spark, d, workload, dims)
     x = written(x.join(y.select("ex_id").distinct(), "ex_id", "left_semi"))
     own = written(labelsets.natural_clusters(raw, dim)) if natural else None
-    splits = written(selection.splits(x.select("ex_id"), repeats))
-    rows = []
-    for r in range(repeats):
-        part = {s: splits.where((F.col("repeat") == r) & (F.col("split") == s)).select("ex_id") for s in ("train", "valid", "test")}
-        cut = lambda t, s: t.join(part[s], "ex_id", "left_semi")  # noqa: E731, B023
-        xs, ys = {s: written(cut(x, s)) for s in part}, {s: written(cut(y, s)) for s in part}
-        n_test = xs["test"].count()
-        for m in methods or list(METHODS):
-            for b in [n_labels] if m == "per_label" else sizes:
-                began = time.time()
-                est = METHODS[m](dims=dims, nBits=b, nLabels=n_labels, k=k_random if m == "random_code" else 2, hubs=hubs, maxCluster=cap, steps=steps)
-                if m == "pruned":
-                    model = est.fit_xy(xs["train"], ys["train"], xs["valid"], ys["valid"])
-                elif m == "clustered_code":
-                    model = est.fit_xy(xs["train"], ys["train"], own)
-                    b = model.extra["n_bits"]
-                else:
-                    model = est.fit_xy(xs["train"], ys["train"])
-                for mode in modes if m == "clustered_code" else modes[:1]:
-                    yh = written(model.copy({model.mode: mode}).transform(xs["test"]) if m == "clustered_code" else model.transform(xs["test"]))
-                    hl = metrics.hamming_labels(ys["test"], yh, n_test, n_labels).first().hl
-                    f = [metrics.f1(ys["test"], yh, dim, how).first().f1 for how in ("micro", "macro")]
-                    name = m if len(modes) == 1 or m != "clustered_code" else f"{m}:{mode}"
-                    rows.append((name, b, r, hl, 100 * f[0], 100 * f[1], round(time.time() - began, 3)))
-                if m == "clustered_code":
-                    break  # its size follows from the clusters
+    parts = selection.splits(x.select("ex_id"), 1)
+    cut = lambda t, s: written(t.join(parts.where(F.col("split") == s).select("ex_id"), "ex_id", "left_semi"))
+    x_train, y_train, x_test, y_test = cut(x, "train"), cut(y, "train"), cut(x, "test"), cut(y, "test")
+    n_test, rows = x_test.count(), []
+    for m in methods:
+        began = time.time()
+        est = METHODS[m](dims=dims, nBits=b, nLabels=n_labels, steps=steps, **params)
+        model = est.fit_xy(x_train, y_train, own) if m == "clustered_code" else est.fit_xy(x_train, y_train)
+        yh = written(model.transform(x_test))
+        hl = metrics.hamming_labels(y_test, yh, n_test, n_labels).first().hl
+        f = [metrics.f1(y_test, yh, dim, how).first().f1 for how in ("micro", "macro")]
+        rows.append((m, model.extra.get("n_bits", n_labels if m == "per_label" else b), 0, hl, 100 * f[0], 100 * f[1], round(time.time() - began, 3)))
     return spark.createDataFrame(rows, REPORT)
 
 
@@ -112,9 +101,9 @@ def run_times(spark: SparkSession, d: str, workload: str = "w_basket_type") -> D
     timed("graph", lambda: written(graph.cooccurrence(y)))
     cb = timed("codebook", lambda: written(s.codebook()))
     bits = timed("encode", lambda: written(codes.encode(y, cb)))
-    x, dims = example_features(spark, d, workload)
+    x, dims = example_features(spark, d, workload, 256)
     x = timed("features", lambda: written(x))
-    w = timed("train", lambda: learners.logistic_bits(x.join(bits, "ex_id"), s.n_bits, dims, steps=50))
+    w = timed("train", lambda: learners.logistic_bits(x.join(bits, "ex_id"), s.n_bits, dims, steps=25))
     p = timed("predict", lambda: written(learners.predict_bits(x, w)))
     timed("decode", lambda: written(decode.clustered(p, cb, 2, mode="threshold")))
     took.append(("train_one_bit", round(dict(took)["train"] / s.n_bits, 4)))
@@ -142,7 +131,7 @@ def robustness_curve(spark: SparkSession, d: str, rates: tuple[float, ...] = (0.
 
 
 QUERIES = {
-    "table_vectors": lambda s, d: method_table(s, d, "w_vectors", [10]),
+    "flagship_learned": learned,
     "sensing_decoders": sensing_decoders,
     "robustness_curve": robustness_curve,
     "run_times": run_times,

@@ -8,8 +8,6 @@ from ..operators import codes, decode, labelsets
 
 #: Codebook entries (labels * K) up to which a code travels inside the rows' own operator.
 ROW_ENTRIES = 2_000_000
-#: Weights (features * bits) that a worker holds at once.
-HELD_WEIGHTS = 64_000_000
 
 
 def choose_encode(y: DataFrame, codebook: DataFrame, n_labels: int, k: int) -> DataFrame:
@@ -28,12 +26,6 @@ def choose_decode(p: DataFrame, codebook: DataFrame, k: int, n_clusters: int, n_
     return decode.elect(p, codebook)
 
 
-def bit_blocks(n_bits: int, dims: int) -> list[range]:
-    """Bits in blocks whose weights fit a worker; each block is one pass over the data."""
-    per = max(1, HELD_WEIGHTS // max(dims + 1, 1))
-    return [range(a, min(a + per, n_bits)) for a in range(0, n_bits, per)]
-
-
 def choose_code(n_labels: int, n_clusters: int, n_slots: int, k: int) -> str:
     """'clustered' if it saves bits, else 'identity'."""
     return "clustered" if codes.worth_it(n_labels, n_clusters, n_slots, k) else "identity"

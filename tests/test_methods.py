@@ -144,23 +144,29 @@ def test_hub_removal_uncovers_nations(spark, sf):
     assert f[8] == 0.0 < f[0]
 
 
-def test_logistic_reaches_the_optimum(spark):
+def test_logistic_reaches_the_optimum(spark, monkeypatch):
     rng = np.random.default_rng(0)
     x, w0 = rng.normal(size=(120, 3)), rng.normal(size=(3, 2))
     t = (x @ w0 + rng.normal(size=(120, 2)) > 0).astype(int)
     rows = [(i, [(j, float(v)) for j, v in enumerate(r)], [b for b in range(2) if t[i, b]]) for i, r in enumerate(x)]
     xy = spark.createDataFrame(rows, "ex_id long, features array<struct<i:int,v:double>>, bits array<int>").coalesce(1)
-    w = learners.logistic_bits(xy, 3, 3, 0.01, steps=3000).astype(float)
+    w = learners.logistic_bits(xy, 3, 3, 0.01).astype(float)
     xb = np.hstack([x, np.ones((120, 1))])
     g = xb.T @ (1 / (1 + np.exp(-xb @ w[:, :2])) - t) / 120
     g[:-1] += 0.01 * w[:-1, :2]
-    assert np.abs(g).max() < 1e-3 and w[3, 2] == -30 and not w[:3, 2].any()
-    averaged = learners.logistic_bits(xy.repartition(4), 2, 3, 0.01, rounds=4, steps=60)
-    assert np.mean(((xb @ averaged) > 0) == t) > 0.85
+    assert np.abs(g).max() < 1e-5 and w[3, 2] == -30 and not w[:3, 2].any()
+    for n in (4, 16):  # the fit is that of the whole data, however it is partitioned
+        assert np.abs(learners.logistic_bits(xy.repartition(n), 3, 3, 0.01) - w).max() < 1e-4
+    monkeypatch.setattr(learners, "GRAM_DIMS", 0)  # the other bound of the curvature, and bits in blocks
+    monkeypatch.setattr(learners, "HELD_WEIGHTS", 4)
+    assert np.abs(learners.logistic_bits(xy.repartition(2), 3, 3, 0.01, steps=400) - w).max() < 1e-3
+    monkeypatch.undo()
     joined = {(r.ex_id, r.bit): r.z for r in learners.predict_join(xy.select("ex_id", "features"), learners.weights_table(spark, w[:, :2])).collect()}
     assert all(abs(joined[i, b] - (xb @ w)[i, b]) < 1e-6 for i in range(120) for b in range(2))
     regs, per_bit = selection.reg_per_bit(xy, xy, 2, 3, (0.0, 10.0), steps=200)
     assert regs.tolist() == [0.0, 0.0] and per_bit.shape == (4, 2)
+    none = xy.limit(0)
+    assert (learners.logistic_bits(none, 2, 3)[3] == -30).all()
 
 
 def test_real_valued_decoders():
@@ -196,7 +202,7 @@ def test_estimators_and_model_store(spark, tmp_path):
     df = spark.createDataFrame(rows, "ex_id long, features array<struct<i:int,v:double>>, labels array<int>").coalesce(1).cache()
     truth = df.select("ex_id", F.explode("labels").alias("label_id"))
     for kind, cls in pipeline.METHODS.items():
-        model = cls(dims=20, nBits={"label_svd": 8, "sensing": 16}.get(kind, 10), nLabels=12, k=2, maxCluster=2, steps=300, size=1, reg=1e-6).fit(df)
+        model = cls(dims=20, nBits={"label_svd": 8, "sensing": 16}.get(kind, 10), nLabels=12, k=2, maxCluster=2, steps=40, size=1, reg=1e-6).fit(df)
         got = model.transform(df)
         f1 = metrics.f1(truth, got, spark.range(12).select(F.col("id").cast("int").alias("label_id"))).first().f1
         assert got.columns == ["ex_id", "label_id", "prob"] and f1 > 0.5, (kind, f1)
@@ -215,7 +221,7 @@ def test_edges(spark):
     big = spark.createDataFrame([(1, i) for i in range(30)], "ex_id long, label_id int")
     assert graph.cooccurrence(big).count() == 435 and graph.cooccurrence(big, max_card=29).count() == 0
     assert planner.choose_code(20, 4, 5, 2) == "identity" and planner.choose_code(625, 25, 25, 2) == "clustered"
-    assert len(planner.bit_blocks(500, 1 << 18)) > 1 and codes.least_q(0, 2) == 2
+    assert codes.least_q(0, 2) == 2
     lines = spark.createDataFrame([("1,2 0:0.5 7:-1e-3",), (" 3:1",), ("4",)], "value string")
     got = multilabel_text.parse_lines(lines).collect()
     assert [r.y for r in got] == [[1, 2], [], [4]] and got[0].features[1].v == -0.001 and got[2].features == []
