@@ -3,21 +3,28 @@
 A byte goes if a string of ``span`` (100) bytes that covers it also starts earlier: in a smaller
 doc_id, or earlier in the same document. The order of all suffixes of a collection is built by
 inserting one symbol of every text a round: the Burrows-Wheeler transform says where each new
-suffix goes, and the common prefixes of neighbours follow from range minima of the round
-before. Both live in files that each round reads and writes in sequence. Neighbours with a common
-prefix of ``span`` or more are equal strings; all but the earliest are marked.
+suffix goes, and the common prefixes of neighbours follow from minima kept along the way. A round
+reads the columns of the round before once for the places and once for the merge, from start to end in
+buffers, and writes them anew; symbols come from a file column by column. What stays in memory is a buffer
+and a few numbers a text, not the columns. Neighbours with a common prefix of ``span`` or more are
+equal strings; all but the earliest are marked.
 
 One collection of all texts would take as many rounds as the longest text has bytes. So texts are
 cut by content: every string of ``span`` bytes belongs to the least hash of its 32-byte pieces,
 a run of strings with one such piece is a short text (at most 2 * span - 32 bytes), and equal
-strings always meet in the collection of their piece. Three exact reductions come before:
+strings always meet in the collection of their piece. A piece of very many runs is split once more:
+a string that reaches farther to the left of it belongs to the piece and the 32 bytes on its left, any other to
+those on its right; both lie inside the string, so equal strings still meet. Three exact reductions come before:
 pieces that occur once in the corpus are left out (a Bloom filter of bounded size carries the
 repeated ones; a false positive only costs work), equal short texts are one text with their
 earliest place, and strings whose 64-bit fingerprint is alone in its collection are left out.
 
-Edge cases: null and short texts lose nothing; a null id orders before all others; rows that
-repeat id and text are one document with one result each; rows that share an id alone order
-by a hash of the text; an empty table gives an empty table.
+Column files live in the task's own temporary folder and die with the task; a task that is lost starts
+again from its shuffled input.
+
+Edge cases: null and short texts lose nothing; a null id orders before all others; an id that is not a whole number
+orders by xxhash64 of its text; rows that repeat id and text are one document with one result each; rows that share
+an id alone order by a hash of the text; an empty table gives an empty table.
 """
 
 from __future__ import annotations
@@ -40,6 +47,8 @@ SPAN = 100
 PIECE = 32
 #: Bytes of the filter of repeated pieces; beyond it the filter is folded, never cut.
 FILTER_BYTES = 64 << 20
+#: Runs of a piece from which it is split by what is beside it.
+HOT = 20_000
 #: Texts in one collection. A collection of a single piece may be larger.
 COLLECTION = 8192
 #: Short texts that are merged and trimmed at once.
@@ -48,10 +57,13 @@ ROWS = 32_768
 MARKS = 1 << 20
 #: Values gathered at once for range minima.
 GATHER = 1 << 20
+#: Rows of a column that are read at once.
+BUFFER = 1 << 16
 #: Times that strings found alone are trimmed before the ordering; more would only save work.
 TRIMS = 2
 _POSITION = U64((1 << 24) - 1)
 _NULL_ID = -(1 << 63)
+_SYMBOLS, _FAR = 257, 1 << 30
 _FACTORS = [U64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93)]
 
 
@@ -68,12 +80,12 @@ def piece_hashes(data: np.ndarray) -> np.ndarray:
     return mixed(total)
 
 
-def runs_of(data: np.ndarray, offsets: np.ndarray, span: int = SPAN) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """(text, start, number of strings, piece hash) of every run of strings that share a piece.
+def runs_of(data: np.ndarray, offsets: np.ndarray, span: int = SPAN) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(text, start, number of strings, key, hashes left and right of the piece) of every run of strings that share a piece.
 
-    ``start`` counts from the start of the block. The least hash is the leftmost of equals.
+    ``start`` counts from the start of the block. The least hash is the leftmost of equals. The key is the piece's hash.
     """
-    none = (np.zeros(0, np.int64),) * 3 + (np.zeros(0, np.uint64),)
+    none = (np.zeros(0, np.int64),) * 3 + (np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros((2, 0), np.uint64))
     full = piece_hashes(data)
     width = span - PIECE + 1
     if len(full) < width:
@@ -97,7 +109,28 @@ def runs_of(data: np.ndarray, offsets: np.ndarray, span: int = SPAN) -> tuple[np
     w, t = where[inside], text[inside]
     new = np.flatnonzero(np.concatenate([[True], (w[1:] != w[:-1]) | (t[1:] != t[:-1])]))
     # the least hashes crowd near zero: mixed again, they spread over the slices
-    return t[new], inside[new], np.diff(np.append(new, len(inside))), mixed(full[w[new]])
+    text, start, n, w = t[new], inside[new], np.diff(np.append(new, len(inside))), w[new]
+    beside = full[np.clip(np.stack([w - PIECE, w + PIECE]), 0, len(full) - 1)]
+    return text, start, n, mixed(full[w]), w, beside
+
+
+def split_hot(runs: tuple, hot: np.ndarray, span: int = SPAN) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(text, start, number of strings, key) of runs, those of the sorted ``hot`` keys split by what is beside the piece.
+
+    Strings that start half of the room or more before the piece hold its left neighbour, the others its right one.
+    """
+    text, start, n, key, w, beside = runs
+    half = (span - PIECE + 1) // 2
+    if not len(hot) or not len(key) or half < PIECE:
+        return text, start, n, key
+    many = hot[np.minimum(np.searchsorted(hot, key), len(hot) - 1)] == key
+    turn = np.clip(w - half + 1, start, start + n)
+    rest, left, right = np.flatnonzero(~many), np.flatnonzero(many & (turn > start)), np.flatnonzero(many & (turn < start + n))
+    cells = zip(
+        (text, start, n, key), (text[left], start[left], (turn - start)[left], mixed(key[left] + mixed(beside[0, left]))),
+        (text[right], turn[right], (start + n - turn)[right], mixed(key[right] ^ mixed(beside[1, right]))), strict=True,
+    )
+    return tuple(np.concatenate([whole[rest], a, b]) for whole, a, b in cells)
 
 
 def _piece_counts(n_slices: int, span: int):
@@ -116,39 +149,52 @@ def _piece_counts(n_slices: int, span: int):
     return run
 
 
-def _repeated_filters(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for slice_, _, keys, counts in slices_streamed(batches):
-        keys, counts = merge_counts(keys, counts)
-        bits = mark_slice(keys[counts > 1])
-        yield pa.RecordBatch.from_arrays([pa.array([slice_], pa.int32()), pa.array([bits.tobytes()], pa.binary())], names=["slice", "bits"])
+def _repeated_filters(least: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for slice_, _, keys, counts in slices_streamed(batches):
+            keys, counts = merge_counts(keys, counts)
+            many = counts >= least
+            cells = [[slice_], [mark_slice(keys[counts > 1]).tobytes()], [keys[many].tobytes()], [counts[many].tobytes()], [int(counts.sum())]]
+            kinds = [pa.int32(), pa.binary(), pa.binary(), pa.binary(), pa.int64()]
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cells, kinds, strict=True)], names=["slice", "bits", "hot", "times", "runs"])
+
+    return run
 
 
-def repeated_pieces(docs: DataFrame, n_slices: int, span: int) -> SlicedFilter:
+def repeated_pieces(docs: DataFrame, n_slices: int, span: int, hot_runs: int = HOT) -> tuple[SlicedFilter, np.ndarray]:
+    """(the filter of pieces that occur twice or more, sorted keys of pieces of very many runs: 2^20 of them at most)."""
     counted = docs.select("text").mapInArrow(_piece_counts(n_slices, span), "slice int, kind int, keys binary, counts binary")
-    filters = counted.repartition(n_slices, "slice").sortWithinPartitions("slice", "kind").mapInArrow(_repeated_filters, "slice int, bits binary")
-    return bounded_filter(written(filters), n_slices, FILTER_BYTES)
+    filters = written(counted.repartition(n_slices, "slice").sortWithinPartitions("slice", "kind").mapInArrow(_repeated_filters(hot_runs), "slice int, bits binary, hot binary, times binary, runs long"))
+    least = max(hot_runs, (filters.agg(F.coalesce(F.sum("runs"), F.lit(0)).alias("n")).first().n) >> 20)
+    hot = [np.zeros(0, np.uint64)]
+    for r in filters.where(F.octet_length("hot") > 0).select("hot", "times").toLocalIterator():
+        hot.append(np.frombuffer(r.hot, np.uint64)[np.frombuffer(r.times, np.int64) >= least])
+    return bounded_filter(filters.select("slice", "bits"), n_slices, FILTER_BYTES), np.sort(np.concatenate(hot))
 
 
 _KINDS = {"bwt": np.uint16, "shared": np.uint16, "text": np.int32, "size": np.uint16}
 
 
 class _Column:
-    """A column in two files in turn: one round reads one from its start and writes the other."""
+    """A column in two files in turn: a round reads one from start to end in buffers and writes the other."""
 
     def __init__(self, opened: contextlib.ExitStack, path: str, kind: type):
-        self.kind, self.length = kind, 0
+        self.kind = kind
         self.now, self.next = (opened.enter_context(open(f"{path}-{k}", "w+b", buffering=0)) for k in "ab")
 
-    def load(self) -> np.ndarray:
+    def blocks(self, length: int) -> Iterator[np.ndarray]:
         self.now.seek(0)
-        return np.fromfile(self.now, self.kind, self.length)
+        for at in range(0, length, BUFFER):
+            yield np.fromfile(self.now, self.kind, min(BUFFER, length - at))
 
-    def store(self, values: np.ndarray) -> None:
-        self.next.seek(0)
+    def write(self, values: np.ndarray) -> None:
         left = memoryview(np.ascontiguousarray(values, self.kind)).cast("B")
         while left:
             left = left[self.next.write(left) :]
-        self.now, self.next, self.length = self.next, self.now, len(values)
+
+    def turn(self) -> None:
+        self.now, self.next = self.next, self.now
+        self.next.seek(0)
 
 
 def _range_minima(values: np.ndarray, a: np.ndarray, b: np.ndarray) -> np.ndarray:
@@ -167,52 +213,121 @@ def _range_minima(values: np.ndarray, a: np.ndarray, b: np.ndarray) -> np.ndarra
     return np.concatenate(out)
 
 
-def suffix_order(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """All suffixes of the texts in order: (text, length of the suffix, prefix shared with the one before).
+def _new_places(columns: dict[str, _Column], length: int, place: np.ndarray, base: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """One pass: (where the suffixes after those at ``place`` go, places whose common prefix changes, what it becomes).
 
-    Column by column from the right. Suffix ends compare by the index of their text, so no
-    prefix runs past an end. Columns live in files read and written in sequence.
+    ``place`` ascends. ``base``: where the suffixes that begin with each symbol start in the new order. Between blocks
+    are kept, for each symbol: how often it came, whether it last came at one of ``place``, and the least prefix since.
+    """
+    times, least, was_new = np.zeros(_SYMBOLS, np.int64), np.full(_SYMBOLS, _FAR, np.int64), np.zeros(_SYMBOLS, bool)
+    to, at, value, begin = [], [], [], 0
+    for bwt, shared in zip(columns["bwt"].blocks(length), columns["shared"].blocks(length), strict=True):
+        lo, hi = np.searchsorted(place, (begin, begin + len(bwt)))
+        new = np.zeros(len(bwt), bool)
+        new[place[lo:hi] - begin] = True
+        order = np.argsort(bwt, kind="stable")
+        symbol = bwt[order]
+        head = np.concatenate([[True], symbol[1:] != symbol[:-1]])
+        first = np.flatnonzero(head)
+        own = symbol[first].astype(np.int64)  # the symbols of this block
+        spot = base[symbol] + times[symbol] + np.arange(len(order)) - np.repeat(first, np.diff(np.append(first, len(order))))
+        target = np.empty(len(bwt), np.int64)
+        target[order] = spot
+        to.append(target[place[lo:hi] - begin])
+        # neighbours of one symbol inside the block
+        pair = np.flatnonzero(~head[1:] & (symbol[1:] > 0) & (new[order[1:]] | new[order[:-1]])) + 1
+        at.append(spot[pair])
+        value.append(_range_minima(shared, order[pair - 1] + 1, order[pair] + 1).astype(np.int64) + 1)
+        # the first of a symbol here and the last before
+        heads = order[first]
+        low = np.minimum.accumulate(shared.astype(np.int64))
+        met = (own > 0) & (times[own] > 0) & (new[heads] | was_new[own])
+        at.append(spot[first[met]])
+        value.append(np.minimum(least[own[met]], low[heads[met]]) + 1)
+        last = order[np.append(first[1:], len(order)) - 1]
+        after = np.append(np.minimum.accumulate(shared[::-1].astype(np.int64))[::-1], _FAR)
+        np.minimum(least, low[-1], out=least)
+        least[own], was_new[own] = after[last + 1], new[last]
+        times[own] += np.diff(np.append(first, len(order)))
+        begin += len(bwt)
+    at, value = np.concatenate(at), np.concatenate(value)
+    by_place = np.argsort(at, kind="stable")
+    return np.concatenate(to), at[by_place], value[by_place]
+
+
+def _merged(columns: dict[str, _Column], length: int, to: np.ndarray, new: dict[str, np.ndarray], at: np.ndarray, value: np.ndarray) -> None:
+    """One pass: puts new rows at the places ``to`` (ascending) of every column, and the changed prefixes at ``at``."""
+    before = to - np.arange(len(to))  # the old row that each stands before
+    for name, column in columns.items():
+        begin = 0
+        for old in column.blocks(length):
+            end = begin + len(old)
+            lo, hi = np.searchsorted(before, begin), len(to) if end == length else np.searchsorted(before, end)
+            made = np.insert(old, before[lo:hi] - begin, new[name][lo:hi])
+            if name == "shared":
+                a, b = np.searchsorted(at, (begin + lo, begin + lo + len(made)))
+                made[at[a:b] - (begin + lo)] = value[a:b]
+            column.write(made)
+            begin = end
+        column.turn()
+
+
+@contextlib.contextmanager
+def suffix_columns(texts: list[bytes]) -> Iterator[tuple[dict[str, _Column], int]]:
+    """(columns of all suffixes of the texts in order, their length), while the files live.
+
+    Column by column from the right. Suffix ends compare by the index of their text, so no prefix runs past an end.
     """
     m = len(texts)
     sizes = np.array([len(t) for t in texts], np.int64)
-    last = np.zeros((m, int(sizes.max(initial=0)) + 1), np.uint16)  # column j: the symbol before the suffix of j bytes; 0: none
-    for i, t in enumerate(texts):
-        last[i, : len(t)] = np.frombuffer(t, np.uint8)[::-1].astype(np.uint16) + 1
     with tempfile.TemporaryDirectory(prefix="columns-") as folder, contextlib.ExitStack() as opened:
         columns = {name: _Column(opened, os.path.join(folder, name), kind) for name, kind in _KINDS.items()}
-        for name, new in (("bwt", last[:, 0]), ("shared", np.zeros(m)), ("text", np.arange(m)), ("size", np.zeros(m))):
-            columns[name].store(new)
-        place = np.arange(m)  # of each text's newest suffix
-        for j in range(1, last.shape[1]):
-            act = np.flatnonzero(sizes >= j)
-            bwt, shared = columns["bwt"].load(), columns["shared"].load()
-            order = np.argsort(bwt, kind="stable")
-            ended = int(np.searchsorted(bwt[order], 1))
-            rank = np.empty(len(bwt), np.int64)
-            rank[order] = np.arange(len(bwt))
-            to = m + rank[place[act]] - ended
-            fresh = np.zeros(len(bwt) + 1, bool)
-            fresh[rank[place[act]]] = True
-            # neighbours in the new order that hold a new suffix: their prefix is one more than a range minimum
-            touched = np.flatnonzero(fresh[:-1] | np.concatenate([[False], fresh[:-2]]))
-            touched = touched[touched > ended]
-            here, prev = order[touched], order[touched - 1]
-            same = bwt[here] == bwt[prev]
-            at, a, b = touched[same], prev[same] + 1, here[same] + 1
-            least = _range_minima(shared, a, b)
-            total = len(bwt) + len(act)
-            old = np.ones(total, bool)
-            old[to] = False
-            for name, new in (("bwt", last[act, j]), ("shared", 0), ("text", act), ("size", j)):
-                column = np.empty(total, _KINDS[name])
-                column[old] = bwt if name == "bwt" else shared if name == "shared" else columns[name].load()
-                column[to] = new
-                if name == "shared":
-                    column[m + touched - ended] = 0
-                    column[m + at - ended] = least + 1
-                columns[name].store(column)
-            place[act] = to
-        return columns["text"].load(), columns["size"].load().astype(np.int64), columns["shared"].load().astype(np.int64)
+        # symbols, column after column: the symbol before the suffix of j bytes; 0: none
+        symbols = opened.enter_context(open(os.path.join(folder, "symbols"), "w+b"))
+        for j in range(int(sizes.max(initial=0)) + 1):
+            symbols.write(np.fromiter((t[-1 - j] + 1 if j < len(t) else 0 for t in texts), np.uint16, m).tobytes())
+        symbols.seek(0)
+        column = np.fromfile(symbols, np.uint16, m)
+        for name, new in (("bwt", column), ("shared", np.zeros(m)), ("text", np.arange(m)), ("size", np.zeros(m))):
+            columns[name].write(new)
+            columns[name].turn()
+        length, place = m, np.arange(m)  # of each text's newest suffix
+        counts = np.bincount(column, minlength=_SYMBOLS)
+        for j in range(1, int(sizes.max(initial=0)) + 1):
+            active = np.flatnonzero(sizes >= j)
+            active = active[np.argsort(place[active], kind="stable")]
+            base = m + np.cumsum(counts) - counts - counts[0]
+            to, at, value = _new_places(columns, length, place[active], base)
+            place[active] = to
+            in_order = np.argsort(to, kind="stable")
+            rows = active[in_order]
+            column = np.fromfile(symbols, np.uint16, m)
+            _merged(columns, length, to[in_order], {"bwt": column[rows], "shared": np.zeros(len(rows)), "text": rows, "size": np.full(len(rows), j)}, at, value)
+            length += len(rows)
+            counts += np.bincount(column[rows], minlength=_SYMBOLS)
+        yield columns, length
+
+
+def suffix_order(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """All suffixes of the texts in order: (text, length of the suffix, prefix shared with the one before)."""
+    with suffix_columns(texts) as (columns, length):
+        return tuple(np.concatenate([np.zeros(0, np.int64), *columns[name].blocks(length)]).astype(np.int64) for name in ("text", "size", "shared"))
+
+
+def _equal_strings(texts: list[bytes], span: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(text, suffix length, group) of the suffixes that begin with a string others begin with too, read in buffers."""
+    out, last, is_out, group_id = [(np.zeros(0, np.int64),) * 3], None, False, 0
+    with suffix_columns(texts) as (columns, length):
+        for text, size, shared in zip(*[columns[n].blocks(length) for n in ("text", "size", "shared")], strict=True):
+            same = shared >= span
+            group = group_id + np.cumsum(~same)
+            if same[0] and not is_out:  # the last of the block before turns out to have an equal
+                out.append((*last, np.array([group_id])))
+            many = np.flatnonzero(same | np.append(same[1:], False))
+            out.append((text[many].astype(np.int64), size[many].astype(np.int64), group[many]))
+            last, group_id = (text[-1:].astype(np.int64), size[-1:].astype(np.int64)), int(group[-1])
+            is_out = bool(same[-1])
+    return tuple(np.concatenate([o[k] for o in out]) for k in range(3))
 
 
 def later_strings(texts: list[bytes], rank: np.ndarray, first: np.ndarray, span: int = SPAN) -> tuple[np.ndarray, np.ndarray]:
@@ -221,14 +336,11 @@ def later_strings(texts: list[bytes], rank: np.ndarray, first: np.ndarray, span:
     The place of a string is its text's ``rank`` plus its offset, or in general any array
     ``rank`` with ``first`` as the place of offset 0 inside a document.
     """
-    text, size, shared = suffix_order(texts)
-    group = np.cumsum(shared < span) - 1
+    text, size, group = _equal_strings(texts, span)
     whole = np.array([len(t) for t in texts], np.int64)
     offset = whole[text] - size
-    many = np.bincount(group, minlength=1)[group] > 1
-    text, offset, group = text[many], offset[many], group[many]
     if not len(text):
-        return text.astype(np.int64), offset
+        return text, offset
     order = np.lexsort((first[text] + offset, rank[text], group))
     text, offset, group = text[order].astype(np.int64), offset[order], group[order]
     head = np.concatenate([[True], group[1:] != group[:-1]])
@@ -425,15 +537,15 @@ def _short_texts(held, n_slices: int, span: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
-        keep = held.value
+        keep, hot = held.value
         parts, size, turn = [], 0, TaskContext.get().partitionId()
         for batch in batches:
             ids = batch.column(0).to_numpy(zero_copy_only=False).astype(np.int64)
             ties = batch.column(1).to_numpy(zero_copy_only=False).astype(np.int64)
             for a, _, data, offsets in text_blocks(batch.column(2)):
-                t, p, n, h = runs_of(data, offsets, span)
-                good = keep.has(h)
-                t, p, n, h = t[good], p[good], n[good], h[good]
+                runs = runs_of(data, offsets, span)
+                good = keep.has(runs[3])
+                t, p, n, h = split_hot(tuple(x[..., good] for x in runs), hot, span)
                 if not len(t):
                     continue
                 raw = data.tobytes()
@@ -522,14 +634,18 @@ def _cut(span: int):
     return run
 
 
-def remove_repeats(docs: DataFrame, span: int = SPAN) -> DataFrame:
-    """doc_id, n_bytes, n_removed, spans (start and end of each removed run) and the hash of what is left."""
+def remove_repeats(docs: DataFrame, span: int = SPAN, hot_runs: int = HOT) -> DataFrame:
+    """doc_id, n_bytes, n_removed, spans (start and end of each removed run) and the hash of what is left.
+
+    ``hot_runs``: runs of a piece from which it is split; results do not depend on it.
+    """
     spark = docs.sparkSession
     n_slices = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    keyed = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(_NULL_ID)).alias("_id"), F.xxhash64(F.coalesce("text", F.lit(""))).alias("_tie"), "doc_id", "text")
-    held = spark.sparkContext.broadcast(repeated_pieces(docs, n_slices, span))
+    whole_id = F.col("doc_id").cast("long") if dict(docs.dtypes)["doc_id"] in ("bigint", "int", "smallint", "tinyint") else F.xxhash64(F.col("doc_id").cast("string"))
+    keyed = docs.select(F.when(F.col("doc_id").isNull(), F.lit(_NULL_ID)).otherwise(whole_id).alias("_id"), F.xxhash64(F.coalesce("text", F.lit(""))).alias("_tie"), "doc_id", "text")
+    held = spark.sparkContext.broadcast(repeated_pieces(docs, n_slices, span, hot_runs))
     short = keyed.select("_id", "_tie", "text").mapInArrow(_short_texts(held, n_slices, span), _SHORT)
     marked = short.repartition(n_slices, "slice").sortWithinPartitions("slice").mapInArrow(_later_runs(n_slices, span), _MARKS)
     per_doc = marked.repartition(n_slices, "slice").sortWithinPartitions("slice").mapInArrow(_by_document, "id long, tie long, runs binary")
     whole = keyed.join(per_doc, (F.col("_id") == F.col("id")) & (F.col("_tie") == F.col("tie")), "left")
-    return whole.select("doc_id", "text", "runs").mapInArrow(_cut(span), "doc_id long, n_bytes long, n_removed long, spans array<array<long>>, kept_sha256 string")
+    return whole.select("doc_id", "text", "runs").mapInArrow(_cut(span), f"doc_id {dict(docs.dtypes)['doc_id']}, n_bytes long, n_removed long, spans array<array<long>>, kept_sha256 string")

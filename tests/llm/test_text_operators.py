@@ -357,11 +357,16 @@ def test_suffix_dedup(spark, edges, empty, docs):
         got = suffix_dedup.remove_repeats(df).select("doc_id", "n_bytes", "n_removed", F.size("spans").alias("n"), "kept_sha256")
         assert sets(got.collect()) == sets((r.doc_id, *want[r.doc_id, r.text or ""]) for r in df.collect())
     assert suffix_dedup.remove_repeats(empty).count() == 0
+    named = [("b", "x" * 130), ("a", "y" * 90 + "x" * 120), (None, "x" * 110)]
+    got = {r.doc_id: r.n_removed for r in suffix_dedup.remove_repeats(spark.createDataFrame(named, "doc_id string, text string")).collect()}
+    assert got.keys() == {"a", "b", None} and got[None] == 109
 
 
-def test_suffix_order_is_the_suffix_array():
+@pytest.mark.parametrize("buffer", [1 << 16, 7, 1])
+def test_suffix_order_is_the_suffix_array(monkeypatch, buffer):
+    monkeypatch.setattr(suffix_dedup, "BUFFER", buffer)
     rng = random.Random(1)
-    for _ in range(60):
+    for _ in range(60 if buffer > 7 else 25):
         texts = ["".join(rng.choice("ab\x00") for _ in range(rng.randint(0, 12))).encode() for _ in range(rng.randint(1, 9))]
         text, size, shared = suffix_dedup.suffix_order(texts)
         key = lambda i, n: tuple(x + 1 for x in texts[i][len(texts[i]) - n :]) + (0, i)  # noqa: E731, B023
@@ -377,14 +382,29 @@ def test_suffix_order_is_the_suffix_array():
             assert shared[r] == k
 
 
-def test_common_line_of_many_texts(spark, monkeypatch):
-    monkeypatch.setattr(suffix_dedup, "COLLECTION", 16)
+def test_equal_strings_over_buffers(monkeypatch):
+    rng = random.Random(4)
+    texts = ["".join(rng.choice("ab") for _ in range(rng.randint(0, 30))).encode() for _ in range(25)]
+    seen = collections.defaultdict(list)
+    for i, t in enumerate(texts):
+        for p in range(len(t) - 5 + 1):
+            seen[t[p : p + 5]].append((i, p))
+    want = sets(x for places in seen.values() for x in places if x != min(places))
+    for buffer in (1 << 16, 50, 3, 1):
+        monkeypatch.setattr(suffix_dedup, "BUFFER", buffer)
+        text, offset = suffix_dedup.later_strings(texts, np.arange(len(texts)), np.zeros(len(texts), np.int64), 5)
+        assert sets(zip(text.tolist(), offset.tolist(), strict=True)) == want
+
+
+@pytest.mark.parametrize("hot", [20_000, 3])
+def test_common_line_of_many_texts(spark, hot):
     rng = random.Random(8)
     line = "a line of sixty bytes that very many of the documents share!"
     rows = [(i, "".join(rng.choice("abcdefgh ") for _ in range(120)) + line + ("same tail " * 6 if i % 3 else "") + "".join(rng.choice("ij") for _ in range(60))) for i in range(90)]
     df = spark.createDataFrame(rows, "doc_id long, text string")
     want = brute_repeats(rows)
-    assert {(r.doc_id, r.n_removed) for r in suffix_dedup.remove_repeats(df).collect()} == {(d, want[d, t][1]) for d, t in rows}
+    assert {(r.doc_id, r.n_removed) for r in suffix_dedup.remove_repeats(df, hot_runs=hot).collect()} == {(d, want[d, t][1]) for d, t in rows}
+    assert hot > 3 or len(suffix_dedup.repeated_pieces(df, 4, 100, hot)[1]) > 0
 
 
 # ---- 7 ----
