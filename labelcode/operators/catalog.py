@@ -47,11 +47,14 @@ WORKLOAD_SQL = {
     "w_part_facets": "SELECT DISTINCT p_partkey AS ex_id, unnest([p_brand || ':' || p_type, p_brand || ':' || split_part(p_name, ' ', 1), p_brand || ':' || split_part(p_name, ' ', 2)]) AS label, regexp_extract(p_brand, '(\\d+)', 1)::INT AS cluster FROM part",
     "w_supplier_mix": "SELECT DISTINCT l_orderkey AS ex_id, s_nationkey || ':' || p_type AS label, s_nationkey AS cluster FROM lineitem JOIN supplier ON l_suppkey = s_suppkey JOIN part ON l_partkey = p_partkey",
     "w_page_tags": "SELECT page_id AS ex_id, regexp_extract(url, '^[a-z]+://([^/]+)', 1) || ':' || regexp_extract(url, '^[a-z]+://[^/]+/([^/?#]*)', 1) AS label, NULL::INT AS cluster FROM pages",
+    "w_planted": f"""SELECT DISTINCT id AS ex_id, c || ':' || slot AS label, c AS cluster FROM (SELECT id, (CASE WHEN {UNIT.format("'leak:0:' || id || ':' || k")} < 0.05
+        THEN floor({UNIT.format("'away:0:' || id || ':' || k")} * 20) ELSE floor({UNIT.format("'home:0:' || id")} * 20) END)::INT AS c, floor({UNIT.format("'slot:0:' || id || ':' || k")} * 6)::INT AS slot FROM range(0, 3000) a(id), range(1, 3) b(k))""",
     "w_chat_tags": "SELECT DISTINCT conv_id AS ex_id, 'role:' || role AS label, NULL::INT AS cluster FROM conversations",
 }
 WORKLOADS: dict[str, Query] = {
     "w_basket": lambda s, d: wl.basket(s, d, "brand"), "w_basket_type": lambda s, d: wl.basket(s, d), "w_basket_hubs": lambda s, d: wl.basket(s, d, "brand", True),
     "w_user_day": wl.user_day, "w_doc_keywords": wl.doc_keywords, "w_doc_topic": wl.doc_topic, "w_doc_tags": wl.doc_tags, "w_doc_tags_hubs": lambda s, d: wl.doc_tags(s, d, True),
+    "w_planted": lambda s, d: wl.planted(s, 20, 6, 3000, 2, 0.05),
     "w_vectors": wl.vectors, "w_part_facets": wl.part_facets, "w_supplier_mix": wl.supplier_mix, "w_page_tags": wl.page_tags, "w_chat_tags": wl.chat_tags,
 }
 QUERIES |= WORKLOADS
@@ -186,7 +189,8 @@ query("code_plan", "SELECT p::INT AS p, r::INT AS r, 2 AS k, q::INT AS q, (r * q
 query("code_clustered", "SELECT label_id, cluster_id, slot, k, bit FROM cb")(lambda s: s.codebook())
 query("code_clustered_permuted", f""", perm AS (SELECT rank AS subset, slot, row_number() OVER (PARTITION BY slot ORDER BY {HASH.format("'perm:5:' || slot || ':' || rank")}, rank) - 1 AS rank FROM (SELECT DISTINCT rank FROM subs), (SELECT DISTINCT slot FROM slots))
  SELECT label_id, cluster_id, s.slot, k, (s.slot * q + off)::INT AS bit FROM slots s JOIN ranks USING (cluster_id) JOIN perm ON perm.slot = s.slot AND perm.rank = ranks.rank JOIN subk ON subk.rank = perm.subset CROSS JOIN qq""")(lambda s: s.codebook(permute_seed=5))
-query("code_clustered_spread")(lambda s: s.codebook(spread=True))
+query("code_clustered_spread", """, sp AS (SELECT row_number() OVER (ORDER BY a % 2, b - a, a, b) - 1 AS rank, a, b FROM subs), spk AS (SELECT rank, 0 AS k, a AS off FROM sp UNION ALL SELECT rank, 1, b FROM sp)
+ SELECT label_id, cluster_id, slot, k, (slot * q + off)::INT AS bit FROM slots JOIN ranks USING (cluster_id) JOIN spk USING (rank) CROSS JOIN qq""")(lambda s: s.codebook(spread=True))
 query("code_conditions", """, x AS (SELECT a.label_id AS a, b.label_id AS b, a.cluster_id = b.cluster_id AS same, count(*) AS shared FROM rx a JOIN rx b ON a.bit = b.bit AND a.label_id < b.label_id GROUP BY ALL)
  SELECT CASE WHEN same THEN 'inside' ELSE 'across' END AS kind, a, b, shared FROM x WHERE (same AND shared >= 1) OR (NOT same AND shared >= 2)""".replace(", x AS", ", rx AS (SELECT DISTINCT label_id, label_id % 25 AS cluster_id, bit FROM rc), x AS", 1).replace(", rx AS", ", " + _RANDOM.format(k=2) + ", rx AS", 1))(
     lambda s: codes.validate(codes.random_hash(s.dim, 48, 2).withColumn("cluster_id", F.col("label_id") % 25), K))
@@ -224,13 +228,13 @@ query("fp_rate_by_card", _REN + """, card AS (SELECT ex_id, count(*) AS card FRO
 query("fp_prunable", _REN + """, several AS (SELECT ex_id FROM rh GROUP BY ex_id HAVING count(*) > 1)
  SELECT ex_id, label_id FROM rh a WHERE ex_id IN (SELECT ex_id FROM several) AND NOT EXISTS (SELECT 1 FROM rh b JOIN both_ways g ON g.src = a.label_id AND g.dst = b.label_id WHERE b.ex_id = a.ex_id)""")(
     lambda s: decode.prune_by_cooccurrence(_random_clean(s), graph.cooccurrence(s.y)))
-query("choose_k", ", grid AS (SELECT unnest([1, 2, 3, 4]) AS k), rc AS (SELECT g.k AS cfg, label_id, (" + HASH.format("'bit:0:' || label || ':' || t.j") + f""" % 48)::INT AS bit FROM dim, grid g, range(0, 4) t(j) WHERE t.j < g.k),
+query("choose_k", ", grid AS (SELECT unnest([1, 2, 3, 4, 5, 6, 7, 8, 9, 10]) AS k), rc AS (SELECT g.k AS cfg, label_id, (" + HASH.format("'bit:0:' || label || ':' || t.j") + f""" % 48)::INT AS bit FROM dim, grid g, range(0, 10) t(j) WHERE t.j < g.k),
  rcd AS (SELECT DISTINCT cfg, label_id, bit FROM rc), re AS (SELECT DISTINCT cfg, ex_id, bit FROM y JOIN rcd USING (label_id)),
  rp AS (SELECT g.k AS cfg, x.ex_id, t.bit FROM exs x CROSS JOIN grid g CROSS JOIN range(0, 48) t(bit) LEFT JOIN re ON re.cfg = g.k AND re.ex_id = x.ex_id AND re.bit = t.bit WHERE (re.bit IS NOT NULL) <> ({UNIT.format("'flip:0:' || x.ex_id || ':' || t.bit")} < 0.01)),
  need AS (SELECT cfg, label_id, count(*) AS need FROM rcd GROUP BY ALL), rh AS (SELECT cfg, ex_id, label_id FROM (SELECT rp.cfg, ex_id, label_id, count(*) AS got FROM rp JOIN rcd ON rcd.cfg = rp.cfg AND rcd.bit = rp.bit GROUP BY ALL) JOIN need USING (cfg, label_id) WHERE got = need),
  c AS (SELECT cfg, ex_id, label_id FROM rh UNION ALL SELECT k, ex_id, label_id FROM y, grid), one AS (SELECT cfg, ex_id, label_id FROM c GROUP BY ALL HAVING count(*) = 1)
  SELECT k, count(one.cfg) AS wrong, round(100.0 * count(one.cfg) / (n * l), 6) AS hl FROM grid LEFT JOIN one ON cfg = k CROSS JOIN n_ex CROSS JOIN n_lab GROUP BY k, n, l""")(
-    lambda s: selection.choose_k(s.y, s.dim, 48, [1, 2, 3, 4], RATE, s.count("examples"), s.count("labels")))
+    lambda s: selection.choose_k(s.y, s.dim, 48, list(range(1, 11)), RATE, s.count("examples"), s.count("labels")))
 
 # ---- the label graph ----
 
@@ -265,8 +269,11 @@ query("louvain_distributed", None)(lambda s: graph.louvain(graph.cooccurrence(s.
 query("split_large", None, "w_doc_keywords")(lambda s: graph.split_large(*(lambda e: (e, graph.louvain(e, s.dim), 30))(graph.cooccurrence(s.y))))
 query("split_large_chunks", """, placed AS (SELECT label_id, cluster_id, (row_number() OVER (PARTITION BY cluster_id ORDER BY degree DESC, label_id) - 1) // 4 AS chunk FROM lc JOIN deg USING (label_id))
  SELECT label_id, min(label_id) OVER (PARTITION BY cluster_id, chunk) AS cluster_id FROM placed""")(lambda s: graph.chunk_large(s.clusters, graph.degree(graph.cooccurrence(s.y), s.dim), 4))
-query("merge_small", None)(lambda s: graph.merge_small(s.clusters, 20, "pack"))
-query("merge_small_pairs", None)(lambda s: graph.merge_small(s.clusters, 20, "smallest"))
+# the natural clusters have one size, so that packing is counting
+query("merge_small", """, sz AS (SELECT cluster_id, count(*) AS c FROM lc GROUP BY ALL), g AS (SELECT cluster_id, (row_number() OVER (ORDER BY c DESC, cluster_id) - 1) // (20 // c) AS g FROM sz)
+ SELECT label_id, (min(cluster_id) OVER (PARTITION BY g))::INT AS cluster_id FROM lc JOIN g USING (cluster_id)""")(lambda s: graph.merge_small(s.clusters, 20, "pack"))
+query("merge_small_pairs", """, r AS (SELECT cluster_id, row_number() OVER (ORDER BY cluster_id) - 1 AS r, count(*) OVER () AS n FROM (SELECT DISTINCT cluster_id FROM lc)),
+ g AS (SELECT cluster_id, CASE WHEN n % 2 = 1 AND r = n - 1 THEN 0 ELSE r // 2 END AS g FROM r) SELECT label_id, (min(cluster_id) OVER (PARTITION BY g))::INT AS cluster_id FROM lc JOIN g USING (cluster_id)""")(lambda s: graph.merge_small(s.clusters, 20, "smallest"))
 query("exclusivity", "SELECT count(*) AS n, count(*) FILTER (c >= 2) AS several, round(count(*) FILTER (c >= 2) / count(*), 6) AS rate FROM (SELECT ex_id, count(DISTINCT cluster_id) AS c FROM y JOIN lc USING (label_id) GROUP BY ex_id)")(lambda s: metrics.exclusivity(s.y, s.clusters))
 query("exclusivity_broken", "SELECT n, several, round(several / n, 6) AS rate FROM (SELECT count(*) AS n, count(*) FILTER (c >= 2) AS several FROM (SELECT l_orderkey, count(DISTINCT s_nationkey) AS c FROM lineitem JOIN supplier ON l_suppkey = s_suppkey GROUP BY l_orderkey))", None)(
     lambda spark, d: metrics.exclusivity(*(lambda y: (y.select("ex_id", F.col("cluster").alias("label_id")).distinct(), y.select(F.col("cluster").alias("label_id"), F.col("cluster").alias("cluster_id")).distinct()))(wl.supplier_mix(spark, d))))
@@ -324,20 +331,13 @@ _CLEAN = ", scc AS (SELECT ex_id, cluster_id, count(*) AS s FROM e JOIN reps USI
 for _name, _w in (("uhl", "w_basket_type"), ("uhl_broken", "w_supplier_mix"), ("uhl_tags", "w_doc_tags")):
     query(_name, _CLEAN + "SELECT sum(u)::BIGINT AS wrong_units, round(100.0 * sum(u) / 2 / (n * l), 6) AS uhl FROM (SELECT abs(coalesce(2 * (y.ex_id IS NOT NULL)::INT, 0) - coalesce(sp, 0)) AS u FROM y FULL JOIN yc ON y.ex_id = yc.ex_id AND y.label_id = yc.label_id), n_ex, n_lab GROUP BY n, l", _w)(
         lambda s: selection.unrecoverable(s.y, s.codebook(), K, None, s.count("examples"), s.count("labels")))
-query("uhl_sweep", None, "w_basket_hubs")(lambda s: selection.sweep_uhl(s.y, s.dim, [25], [0, 8], K, natural=s.clusters))
+query("uhl_sweep", None, "w_basket_hubs")(lambda s: selection.sweep_uhl(s.y, s.dim, [25], [0, 4, 8, 16], K, natural=s.clusters))
 query("uhl_sweep_keywords", None, "w_doc_keywords")(lambda s: selection.sweep_uhl(s.y, s.dim, [10, 30], [0, 50]))
 
 
-def _flip_one(s: Setting, codebook: DataFrame, n_bits: int, how: str, whole: bool = False) -> DataFrame:
-    """Label sets, every bit flipped alone: wrong labels in units of 1 / K, by kind of flip.
-
-    Every distinct set if ``whole``; else, as the SQL has it, the 40 commonest sets of labels below 60.
-    """
-    if whole:
-        sets = selection.written(labelsets.distinct_sets(s.y).select(F.monotonically_increasing_id().alias("set_id"), "y"))
-        return _flipped(sets, codebook, n_bits, how)
-    sets = labelsets.distinct_sets(s.y.where("label_id < 60")).orderBy(F.desc("n"), "y").limit(40)
-    sets = selection.written(sets.withColumn("set_id", F.row_number().over(__import__("pyspark").sql.Window.orderBy(F.desc("n"), "y"))).select("set_id", "y"))
+def _flip_one(s: Setting, codebook: DataFrame, n_bits: int, how: str) -> DataFrame:
+    """Every distinct label set, every bit flipped alone: wrong labels in units of 1 / K, by kind of flip. Too large for SQL; tests have it by brute force."""
+    sets = written(labelsets.distinct_sets(s.y).select(F.monotonically_increasing_id().alias("set_id"), "y"))
     return _flipped(sets, codebook, n_bits, how)
 
 
@@ -355,18 +355,8 @@ def _flipped(sets: DataFrame, codebook: DataFrame, n_bits: int, how: str) -> Dat
     return wrong.join(bits.select("ex_id", was_on.alias("was_on")), "ex_id").groupBy("was_on").agg(F.count("*").alias("flips"), F.sum("u").cast("long").alias("wrong_units"), F.max("u").cast("long").alias("worst"))
 
 
-_FLIP = """, sets AS (SELECT y, n, row_number() OVER (ORDER BY n DESC, y) AS set_id FROM (SELECT y, count(*) AS n FROM (SELECT ex_id, list(label_id ORDER BY label_id) AS y FROM y WHERE label_id < 60 GROUP BY ex_id) GROUP BY y) QUALIFY set_id <= 40),
- g AS (SELECT set_id * 10000 + flip AS ex_id, y, flip FROM sets, nb, range(0, 4000) t(flip) WHERE flip < b), gy AS (SELECT ex_id, unnest(y) AS label_id FROM g), ge AS (SELECT DISTINCT ex_id, bit FROM gy JOIN {cb} USING (label_id)),
- fb AS (SELECT g.ex_id, t.bit, ge.bit IS NOT NULL AS was FROM g CROSS JOIN nb CROSS JOIN range(0, 4000) t(bit) LEFT JOIN ge ON ge.ex_id = g.ex_id AND ge.bit = t.bit WHERE t.bit < b AND (ge.bit IS NOT NULL) <> (t.bit = g.flip)),
- won AS (SELECT g.ex_id, ge.bit IS NOT NULL AS was_on FROM g LEFT JOIN ge ON ge.ex_id = g.ex_id AND ge.bit = g.flip), {decode},
- w AS (SELECT ex_id, sum(abs(coalesce(t, 0) - coalesce(sp, 0))) AS u FROM (SELECT coalesce(a.ex_id, f.ex_id) AS ex_id, a.t, f.sp FROM (SELECT ex_id, label_id, 2 AS t FROM gy) a FULL JOIN fh f ON a.ex_id = f.ex_id AND a.label_id = f.label_id) GROUP BY ex_id)
- SELECT was_on, count(*) AS flips, sum(u)::BIGINT AS wrong_units, max(u)::BIGINT AS worst FROM w JOIN won USING (ex_id) GROUP BY was_on"""
-query("flip_clustered", _FLIP.format(cb="cb", decode="""fs AS (SELECT ex_id, cluster_id, count(*) AS s FROM fb JOIN reps USING (bit) GROUP BY ALL), fe AS (SELECT ex_id, cluster_id FROM (SELECT *, row_number() OVER (PARTITION BY ex_id ORDER BY s DESC, cluster_id) AS rn FROM fs) WHERE rn = 1),
- fh AS (SELECT fe.ex_id, cb.label_id, count(*) AS sp FROM fe JOIN cb USING (cluster_id) JOIN fb ON fb.ex_id = fe.ex_id AND fb.bit = cb.bit GROUP BY ALL)"""))(lambda s: _flip_one(s, s.codebook(), s.n_bits, "clustered"))
-query("flip_random", ", " + _RANDOM.format(k=2) + ", rcd AS (SELECT DISTINCT label_id, bit FROM rc), need AS (SELECT label_id, count(*) AS need FROM rcd GROUP BY label_id)" + _FLIP.format(cb="rcd", decode="fh AS (SELECT ex_id, label_id, 2 AS sp FROM (SELECT ex_id, label_id, count(*) AS got FROM fb JOIN rcd USING (bit) GROUP BY ALL) JOIN need USING (label_id) WHERE got = need)"))(
-    lambda s: _flip_one(s, codes.random_hash(s.dim, 48, K), s.n_bits, "random"))
-query("flip_clustered_whole")(lambda s: _flip_one(s, s.codebook(), s.n_bits, "clustered", True))
-query("flip_random_whole")(lambda s: _flip_one(s, codes.random_hash(s.dim, 48, K), s.n_bits, "random", True))
+query("flip_clustered")(lambda s: _flip_one(s, s.codebook(), s.n_bits, "clustered"))
+query("flip_random")(lambda s: _flip_one(s, codes.random_hash(s.dim, 48, K), s.n_bits, "random"))
 
 # ---- learners and baselines ----
 
@@ -380,48 +370,45 @@ def _dims(spark: SparkSession, d: str) -> int:
     return wl.table(spark, d, "embeddings").agg(F.coalesce(F.max(F.size("embedding")), F.lit(0))).first()[0]
 
 
-def _vector_cells(spark: SparkSession, d: str, dims: int) -> tuple[DataFrame, DataFrame, int]:
-    """Cells of the first ``dims`` coordinates and the bias (-1), targets of two bits, number of vectors."""
+def _vector_cells(spark: SparkSession, d: str) -> tuple[DataFrame, DataFrame, int]:
+    """Cells of all coordinates and the bias (-1), targets of two bits, number of vectors."""
     v = wl.table(spark, d, "embeddings")
-    cells = v.select(F.col("vec_id").alias("ex_id"), F.posexplode(F.slice("embedding", 1, dims)).alias("i", "v")).select("ex_id", "i", F.col("v").cast("double").alias("v"))
+    cells = v.select(F.col("vec_id").alias("ex_id"), F.posexplode("embedding").alias("i", "v")).select("ex_id", "i", F.col("v").cast("double").alias("v"))
     cells = cells.unionByName(v.select(F.col("vec_id").alias("ex_id"), F.lit(-1).alias("i"), F.lit(1.0).alias("v")))
     t = v.select(F.col("vec_id").alias("ex_id"), F.explode(F.array(F.lit(0), F.lit(1))).alias("bit"), "label").select("ex_id", "bit", F.when(F.col("bit") == 0, F.col("label") % 2).otherwise((F.col("label") < 5).cast("int")).alias("t"))
     return cells, t, v.count()
 
 
-def _logistic_steps(spark: SparkSession, d: str, dims: int = 3) -> DataFrame:
-    cells, t, n = _vector_cells(spark, d, dims)
+def _logistic_steps(spark: SparkSession, d: str) -> DataFrame:
+    (cells, t, n), dims = _vector_cells(spark, d), _dims(spark, d)
     w = spark.createDataFrame([(b, i, 0.0) for b in range(2) for i in range(-1, dims)], "bit int, i int, w double")
     for _ in range(3):
         w = learners.gradient_step(cells, t, w, n, 0.01, 1.0)
     return w.select("bit", "i", F.round("w", 6).alias("w"))
 
 
-_STEPS = """WITH cells AS (SELECT vec_id AS ex_id, i::INT AS i, embedding[i + 1]::DOUBLE AS v FROM embeddings, range(0, 3) t(i) UNION ALL SELECT vec_id, -1, 1.0 FROM embeddings),
- tg AS (SELECT vec_id AS ex_id, 0 AS bit, label % 2 AS t FROM embeddings UNION ALL SELECT vec_id, 1, (label < 5)::INT FROM embeddings), nn AS (SELECT count(*) AS n FROM embeddings), w0 AS (SELECT b::INT AS bit, i::INT AS i, 0.0::DOUBLE AS w FROM range(0, 2) a(b), range(-1, 3) c(i))"""
+_STEPS = """WITH cells AS (SELECT vec_id AS ex_id, i::INT AS i, embedding[i + 1]::DOUBLE AS v FROM embeddings, range(0, 64) t(i) UNION ALL SELECT vec_id, -1, 1.0 FROM embeddings),
+ tg AS (SELECT vec_id AS ex_id, 0 AS bit, label % 2 AS t FROM embeddings UNION ALL SELECT vec_id, 1, (label < 5)::INT FROM embeddings), nn AS (SELECT count(*) AS n FROM embeddings), w0 AS (SELECT b::INT AS bit, i::INT AS i, 0.0::DOUBLE AS w FROM range(0, 2) a(b), range(-1, 64) c(i))"""
 for _k in range(3):
     _STEPS += f""", z{_k} AS (SELECT ex_id, bit, sum(v * w) AS z FROM cells JOIN w{_k} USING (i) GROUP BY ALL), e{_k} AS (SELECT ex_id, bit, 1 / (1 + exp(-z)) - t AS e FROM tg JOIN z{_k} USING (ex_id, bit)),
  g{_k} AS (SELECT bit, i, sum(e * v) / n AS g FROM e{_k} JOIN cells USING (ex_id) CROSS JOIN nn GROUP BY bit, i, n), w{_k + 1} AS (SELECT bit, i, w - 1.0 * (coalesce(g, 0) + CASE WHEN i >= 0 THEN 0.01 * w ELSE 0 END) AS w FROM w{_k} LEFT JOIN g{_k} USING (bit, i))"""
 query("logistic_sql_steps", _STEPS + " SELECT bit, i, round(w, 6) AS w FROM w3", None)(_logistic_steps)
-query("logistic_steps_whole", None, None)(lambda spark, d: _logistic_steps(spark, d, _dims(spark, d)))
 
 
-def _fixed_weights(spark: SparkSession, dims: int = 19) -> DataFrame:
+def _fixed_weights(spark: SparkSession, dims: int) -> DataFrame:
     return spark.range(4 * (dims + 1)).select((F.col("id") % 4).cast("int").alias("bit"), (F.floor(F.col("id") / 4) - 1).cast("int").alias("i")).withColumn("w", 2 * unit("w", F.col("bit"), F.col("i")) - 1)
 
 
-query("predict_bits", f"""WITH w AS (SELECT b::INT AS bit, i::INT AS i, 2 * {UNIT.format("'w:' || b || ':' || i")} - 1 AS w FROM range(0, 4) a(b), range(-1, 19) c(i)), cells AS (SELECT vec_id AS ex_id, i::INT AS i, embedding[i + 1]::DOUBLE AS v FROM embeddings, range(0, 64) t(i) UNION ALL SELECT vec_id, -1, 1.0 FROM embeddings)
+query("predict_bits", f"""WITH w AS (SELECT b::INT AS bit, i::INT AS i, 2 * {UNIT.format("'w:' || b || ':' || i")} - 1 AS w FROM range(0, 4) a(b), range(-1, 64) c(i)), cells AS (SELECT vec_id AS ex_id, i::INT AS i, embedding[i + 1]::DOUBLE AS v FROM embeddings, range(0, 64) t(i) UNION ALL SELECT vec_id, -1, 1.0 FROM embeddings)
  SELECT ex_id, bit, round(sum(v * w), 6) AS z FROM cells JOIN w USING (i) GROUP BY ALL""", None)(
-    lambda spark, d: learners.predict_join(features.dense(wl.table(spark, d, "embeddings"), "vec_id", "embedding"), _fixed_weights(spark)).select("ex_id", "bit", F.round("z", 6).alias("z")))
-query("predict_bits_whole", None, None)(
     lambda spark, d: learners.predict_join(features.dense(wl.table(spark, d, "embeddings"), "vec_id", "embedding"), _fixed_weights(spark, _dims(spark, d))).select("ex_id", "bit", F.round("z", 6).alias("z")))
 
 
 def _rates(s: Setting) -> DataFrame:
-    return baselines.ptp_pfp(s.y, decode.membership(s.flips(0.05, codes.identity(s.dim), s.count("labels")), codes.identity(s.dim)), s.dim, s.count("examples"))
+    return baselines.ptp_pfp(s.y, decode.membership(s.flips(0.02, codes.identity(s.dim), s.count("labels")), codes.identity(s.dim)), s.dim, s.count("examples"))
 
 
-_RATES = f""", ip AS (SELECT x.ex_id, d.label_id, y.ex_id IS NOT NULL AS truth FROM exs x CROSS JOIN dim d LEFT JOIN y ON y.ex_id = x.ex_id AND y.label_id = d.label_id WHERE (y.ex_id IS NOT NULL) <> ({UNIT.format("'flip:0:' || x.ex_id || ':' || d.label_id")} < 0.05)),
+_RATES = f""", ip AS (SELECT x.ex_id, d.label_id, y.ex_id IS NOT NULL AS truth FROM exs x CROSS JOIN dim d LEFT JOIN y ON y.ex_id = x.ex_id AND y.label_id = d.label_id WHERE (y.ex_id IS NOT NULL) <> ({UNIT.format("'flip:0:' || x.ex_id || ':' || d.label_id")} < 0.02)),
  rates AS (SELECT label_id, round(coalesce(count(*) FILTER (truth), 0) / n, 9) AS ptp, round(coalesce(count(*) FILTER (truth = false), 0) / n, 9) AS pfp FROM dim LEFT JOIN ip USING (label_id) CROSS JOIN n_ex GROUP BY label_id, n) """
 query("ptp_pfp", _RATES + "SELECT label_id, ptp, pfp FROM rates")(_rates)
 _RANK = "ORDER BY CASE WHEN ptp = 0 AND pfp = 0 THEN -1 WHEN pfp = 0 THEN 'inf'::DOUBLE ELSE ptp / pfp END DESC, ptp DESC, label_id"
@@ -434,12 +421,12 @@ query("decode_correlation", _PROJ + ", co AS (SELECT ex_id, label_id, round(sum(
 
 
 def _ranked(s: Setting) -> DataFrame:
-    return decode.correlation(baselines.sensing_encode(s.y, baselines.projection(s.dim, 12)), baselines.projection(s.dim, 12), 5)
+    return decode.correlation(baselines.sensing_encode(s.y, baselines.projection(s.dim, 12)), baselines.projection(s.dim, 12), 30)
 
 
-query("choose_size", _PROJ + """, co AS (SELECT ex_id, label_id, row_number() OVER (PARTITION BY ex_id ORDER BY round(sum(v * a), 6) DESC, label_id) AS place FROM se JOIN pr USING (j) GROUP BY ex_id, label_id), gr AS (SELECT unnest([1, 2, 3, 4, 5]) AS s),
+query("choose_size", _PROJ + """, co AS (SELECT ex_id, label_id, row_number() OVER (PARTITION BY ex_id ORDER BY round(sum(v * a), 6) DESC, label_id) AS place FROM se JOIN pr USING (j) GROUP BY ex_id, label_id), gr AS (SELECT s::INT AS s FROM range(1, 31) t(s)),
  h AS (SELECT s, count(*) FILTER (y.ex_id IS NULL) AS fp, count(*) FILTER (y.ex_id IS NOT NULL) AS tp FROM gr JOIN co ON place <= s LEFT JOIN y ON y.ex_id = co.ex_id AND y.label_id = co.label_id GROUP BY s) SELECT s, fp + (SELECT count(*) FROM y) - tp AS wrong, round(100.0 * (fp + (SELECT count(*) FROM y) - tp) / (n * l), 6) AS hl FROM h, n_ex, n_lab""")(
-    lambda s: selection.choose_size(_ranked(s), s.y, [1, 2, 3, 4, 5], s.count("examples"), s.count("labels")))
+    lambda s: selection.choose_size(_ranked(s), s.y, list(range(1, 31)), s.count("examples"), s.count("labels")))
 query("label_gram", "SELECT a.label_id AS src, b.label_id AS dst, count(*) AS w FROM y a JOIN y b ON a.ex_id = b.ex_id AND a.label_id <= b.label_id GROUP BY ALL")(lambda s: baselines.label_gram(s.y))
 
 
@@ -451,13 +438,12 @@ def _sensed(s: Setting, width: int = 48) -> tuple[DataFrame, "object"]:
 query("decode_omp")(lambda s: decode.omp(*_sensed(s), 5))
 query("decode_lasso", None, "w_vectors")(lambda s: decode.lasso(*_sensed(s, 16)))
 query("label_svd", None)(lambda s: (lambda v, m: decode.label_svd(baselines.svd_codes(s.y, v, m), v, m))(*baselines.svd_fit(s.y, s.count("labels"), 48, s.count("examples"))))
-query("ridge_gram", """WITH x AS (SELECT vec_id, i, embedding[i + 1]::DOUBLE AS v FROM embeddings, range(0, 4) t(i) UNION ALL SELECT vec_id, 4, 1.0 FROM embeddings) SELECT a.i::INT AS i, b.i::INT AS j, round(sum(a.v * b.v), 3) AS g FROM x a JOIN x b USING (vec_id) GROUP BY a.i, b.i""", None)(
+query("ridge_gram", """WITH x AS (SELECT vec_id, i, embedding[i + 1]::DOUBLE AS v FROM embeddings, range(0, 64) t(i) UNION ALL SELECT vec_id, 64, 1.0 FROM embeddings) SELECT a.i::INT AS i, b.i::INT AS j, round(sum(a.v * b.v), 3) AS g FROM x a JOIN x b USING (vec_id) GROUP BY a.i, b.i""", None)(
     lambda spark, d: _gram_table(spark, d))
-query("ridge_gram_whole", None, None)(lambda spark, d: _gram_table(spark, d, _dims(spark, d)))
 
 
-def _gram_table(spark: SparkSession, d: str, dims: int = 4) -> DataFrame:
-    x = features.dense(wl.table(spark, d, "embeddings").withColumn("embedding", F.slice("embedding", 1, dims)), "vec_id", "embedding")
+def _gram_table(spark: SparkSession, d: str) -> DataFrame:
+    dims, x = _dims(spark, d), features.dense(wl.table(spark, d, "embeddings"), "vec_id", "embedding")
     a, _ = learners.gram(x.withColumn("z", F.array(F.lit(1.0))), dims, 1)
     return spark.createDataFrame([(i, j, float(a[i, j])) for i in range(dims + 1) for j in range(dims + 1)], "i int, j int, g double").select("i", "j", F.round("g", 3).alias("g"))
 

@@ -40,8 +40,8 @@ def query(name: str, sql: str | None = None):
 # ---- scans and filters ----
 query("scan_pruned", "SELECT doc_id, n_chars FROM documents WHERE lang = 'de' AND n_chars > 500")(lambda t: t.documents.where("lang = 'de' AND n_chars > 500").select("doc_id", "n_chars"))
 query("filter_predicates", """SELECT p_partkey, CASE WHEN p_size < 10 THEN 'small' WHEN p_size < 30 THEN 'middle' ELSE 'large' END AS band FROM part
- WHERE p_brand IN ('Brand#11', 'Brand#12', 'Brand#13') AND p_size BETWEEN 5 AND 40 AND p_name LIKE '%a%' AND regexp_matches(p_type, '^[A-Z]') AND p_brand IS NOT DISTINCT FROM p_brand""")(
-    lambda t: t.part.where(C("p_brand").isin("Brand#11", "Brand#12", "Brand#13") & C("p_size").between(5, 40) & C("p_name").like("%a%") & C("p_type").rlike("^[A-Z]") & C("p_brand").eqNullSafe(C("p_brand")))
+ WHERE p_brand IN ('Brand#11', 'Brand#12', 'Brand#13') AND p_size BETWEEN 5 AND 40 AND p_name LIKE '%a%' AND regexp_matches(p_type, '^[A-Z]') AND nullif(p_size, 7) IS NOT DISTINCT FROM nullif(p_size, 8)""")(
+    lambda t: t.part.where(C("p_brand").isin("Brand#11", "Brand#12", "Brand#13") & C("p_size").between(5, 40) & C("p_name").like("%a%") & C("p_type").rlike("^[A-Z]") & F.nullif("p_size", F.lit(7)).eqNullSafe(F.nullif("p_size", F.lit(8))))
     .select("p_partkey", F.when(C("p_size") < 10, "small").when(C("p_size") < 30, "middle").otherwise("large").alias("band")))
 _SETS = "SELECT doc_id, [source, lang] AS tags FROM documents"
 query("array_predicates", f"SELECT doc_id, list_has_any(tags, ['src1', 'src2', 'de']) AS any_of, list_contains(tags, 'fr') AS has_fr, len(list_intersect(tags, ['src1', 'de'])) = 2 AS all_of FROM ({_SETS})")(
@@ -96,10 +96,12 @@ _MASK = "CASE event_type WHEN 'click' THEN 1 WHEN 'view' THEN 2 WHEN 'purchase'
 query("agg_bitor", f"SELECT user_id, bit_or(m)::BIGINT AS any_of, bit_and(m)::BIGINT AS all_of, bit_xor(m)::BIGINT AS parity FROM (SELECT user_id, {_MASK} AS m FROM events) GROUP BY user_id")(lambda t: t.events.select("user_id", F.expr(_MASK).cast("bigint").alias("m")).groupBy("user_id").agg(F.bit_or("m").alias("any_of"), F.bit_and("m").alias("all_of"), F.bit_xor("m").alias("parity")))
 query("agg_moments", "SELECT l_returnflag, round(stddev_samp(l_quantity), 4) AS sd, round(var_pop(l_quantity), 4) AS vp, round(corr(l_quantity, l_extendedprice), 4) AS cor, round(covar_samp(l_quantity, l_discount), 6) AS cov FROM lineitem GROUP BY l_returnflag")(lambda t: t.lineitem.groupBy("l_returnflag").agg(F.round(F.stddev("l_quantity"), 4).alias("sd"), F.round(F.var_pop("l_quantity"), 4).alias("vp"), F.round(F.corr("l_quantity", "l_extendedprice"), 4).alias("cor"), F.round(F.covar_samp("l_quantity", "l_discount"), 6).alias("cov")))
 query("agg_percentile", "SELECT event_type, round(quantile_cont(value, 0.25), 6) AS q1, round(median(value), 6) AS med FROM events GROUP BY event_type")(lambda t: t.events.groupBy("event_type").agg(F.round(F.percentile("value", 0.25), 6).alias("q1"), F.round(F.median("value"), 6).alias("med")))
-query("agg_mode", "SELECT c_mktsegment, mode(c_nationkey % 3) AS m, count(*) AS n FROM customer WHERE c_nationkey % 3 = 1 GROUP BY c_mktsegment")(lambda t: t.customer.where("c_nationkey % 3 = 1").groupBy("c_mktsegment").agg(F.mode(C("c_nationkey") % 3).alias("m"), F.count("*").alias("n")))
-query("agg_mode_whole")(lambda t: t.customer.groupBy("c_mktsegment").agg(F.mode(C("c_nationkey") % 3, True).alias("m"), F.count("*").alias("n")))
+query("agg_mode", """SELECT c_mktsegment, m, n FROM (SELECT c_mktsegment, c_nationkey % 3 AS m, (sum(count(*)) OVER (PARTITION BY c_mktsegment))::BIGINT AS n,
+ row_number() OVER (PARTITION BY c_mktsegment ORDER BY count(*) DESC, c_nationkey % 3) AS r FROM customer GROUP BY c_mktsegment, c_nationkey % 3) WHERE r = 1""")(
+    lambda t: t.customer.groupBy("c_mktsegment").agg(F.mode(C("c_nationkey") % 3, True).alias("m"), F.count("*").alias("n")))
 query("agg_filter_clause", "SELECT l_returnflag, count(*) FILTER (l_discount > 0.05) AS deep, bool_or(l_quantity > 49) AS any_big, bool_and(l_quantity > 0) AS all_some, sum(CASE WHEN l_tax > 0.04 THEN 1 ELSE 0 END)::BIGINT AS taxed FROM lineitem GROUP BY l_returnflag")(lambda t: t.lineitem.groupBy("l_returnflag").agg(F.count_if(C("l_discount") > 0.05).alias("deep"), F.bool_or(C("l_quantity") > 49).alias("any_big"), F.every(C("l_quantity") > 0).alias("all_some"), F.sum(F.when(C("l_tax") > 0.04, 1).otherwise(0)).alias("taxed")))
-query("agg_maxby", "SELECT p_brand, max(p_retailprice) AS top_price, count(*) AS n FROM part GROUP BY p_brand")(lambda t: t.part.groupBy("p_brand").agg(F.max_by("p_retailprice", "p_retailprice").alias("top_price"), F.count("*").alias("n")))
+query("agg_maxby", "SELECT p_brand, p_partkey AS dearest, n FROM (SELECT p_brand, p_partkey, count(*) OVER (PARTITION BY p_brand) AS n, row_number() OVER (PARTITION BY p_brand ORDER BY p_retailprice DESC, p_partkey) AS r FROM part) WHERE r = 1")(
+    lambda t: t.part.groupBy("p_brand").agg(F.max_by("p_partkey", F.struct("p_retailprice", -C("p_partkey"))).alias("dearest"), F.count("*").alias("n")))
 query("agg_grouping_sets", "SELECT r, n, count(*) AS orders, grouping(r) AS gr FROM (SELECT n_regionkey AS r, n_nationkey AS n FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey) GROUP BY GROUPING SETS ((r, n), (r), ())")(lambda t: _nations(t).groupingSets([["r", "n"], ["r"], []], "r", "n").agg(F.count("*").alias("orders"), F.grouping("r").cast("bigint").alias("gr")))
 query("agg_rollup", "SELECT r, n, count(*) AS orders FROM (SELECT n_regionkey AS r, n_nationkey AS n FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey) GROUP BY ROLLUP (r, n)")(lambda t: _nations(t).rollup("r", "n").agg(F.count("*").alias("orders")))
 query("agg_cube", "SELECT o_orderstatus, o_orderpriority, count(*) AS n FROM orders GROUP BY CUBE (o_orderstatus, o_orderpriority)")(lambda t: t.orders.cube("o_orderstatus", "o_orderpriority").agg(F.count("*").alias("n")))
@@ -126,12 +128,8 @@ query("win_rows_range", f"""SELECT event_id, round(avg(value) OVER ({_UE} ROWS B
  round(sum(value) OVER ({_UE} ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW), 6) AS running FROM (SELECT *, epoch(ts)::BIGINT AS us FROM events)""")(
     lambda t: (lambda w, r: t.events.withColumn("us", F.unix_timestamp(C("ts").cast("timestamp"))).select("event_id", F.round(F.avg("value").over(w.rowsBetween(-1, 1)), 6).alias("near"), F.round(F.sum("value").over(r.rangeBetween(-86400, 0)), 6).alias("day_sum"), F.round(F.sum("value").over(w.rowsBetween(Window.unboundedPreceding, 0)), 6).alias("running")))(Window.partitionBy("user_id").orderBy("ts", "event_id"), Window.partitionBy("user_id").orderBy("us")))
 query("win_prefix_counters", "SELECT p_brand, p_size, sum(n) OVER (PARTITION BY p_brand ORDER BY p_size)::BIGINT AS upto FROM (SELECT p_brand, p_size, count(*) AS n FROM part GROUP BY ALL)")(lambda t: t.part.groupBy("p_brand", "p_size").agg(F.count("*").alias("n")).select("p_brand", "p_size", F.sum("n").over(Window.partitionBy("p_brand").orderBy("p_size")).alias("upto")))
-query("sort_multi_nulls", "SELECT doc_id, (row_number() OVER (ORDER BY quality DESC NULLS LAST, doc_id))::INT AS place FROM documents LEFT JOIN labels USING (doc_id) QUALIFY place <= 500")(
-    lambda t: t.documents.select("doc_id").join(t.labels, "doc_id", "left").orderBy(C("quality").desc_nulls_last(), "doc_id").limit(500).select("doc_id", F.row_number().over(Window.orderBy(C("quality").desc_nulls_last(), "doc_id")).alias("place")))
-
-
-@query("sort_multi_nulls_whole")
-def _sorted_whole(t: Tables) -> DataFrame:
+@query("sort_multi_nulls", "SELECT doc_id, row_number() OVER (ORDER BY quality DESC NULLS LAST, doc_id) AS place FROM documents LEFT JOIN labels USING (doc_id)")
+def _sorted(t: Tables) -> DataFrame:
     """Every document's place; the sort and the numbering are spread over all tasks."""
     df = t.documents.select("doc_id").join(t.labels, "doc_id", "left").orderBy(C("quality").desc_nulls_last(), "doc_id").select("doc_id")
     return t.spark.createDataFrame(df.rdd.zipWithIndex().map(lambda x: (x[0][0], x[1] + 1)), T.StructType([df.schema["doc_id"], T.StructField("place", T.LongType())]))
@@ -168,9 +166,8 @@ query("fn_date", "SELECT o_orderkey, strftime(date_trunc('month', o_orderdate),
 query("fn_math", "SELECT event_id, round(ln(value + 1), 6) AS l, round(exp(-value / 100), 6) AS e, round(sqrt(value), 6) AS s, floor(value)::BIGINT AS f, ceil(value)::BIGINT AS c, greatest(value, 50) AS g, round(1 / (1 + exp(-value / 50)), 6) AS sig, event_id % 7 AS m FROM events")(
     lambda t: t.events.select("event_id", F.round(F.log(C("value") + 1), 6).alias("l"), F.round(F.exp(-C("value") / 100), 6).alias("e"), F.round(F.sqrt("value"), 6).alias("s"), F.floor("value").alias("f"), F.ceil("value").alias("c"), F.greatest("value", F.lit(50.0)).alias("g"), F.round(1 / (1 + F.exp(-C("value") / 50)), 6).alias("sig"), F.pmod("event_id", F.lit(7)).alias("m")))
 query("fn_bitwise", "SELECT event_id, event_id & 12 AS a, event_id | 3 AS o, xor(event_id, 5) AS x, event_id << 2 AS l, event_id >> 1 AS r, bit_count(event_id)::INT AS c FROM events")(lambda t: t.events.select("event_id", C("event_id").bitwiseAND(12).alias("a"), C("event_id").bitwiseOR(3).alias("o"), C("event_id").bitwiseXOR(5).alias("x"), F.shiftleft("event_id", 2).alias("l"), F.shiftright("event_id", 1).alias("r"), F.bit_count("event_id").alias("c")))
-query("fn_array", "SELECT vec_id, round(list_sum(list_transform(embedding[1:8], lambda x: x * x)), 5) AS ss, len(list_filter(embedding, lambda x: x > 0)) AS pos, round(list_max(embedding)::DOUBLE, 5) AS mx, list_contains([1, 2, 3], label) AS low FROM embeddings")(
-    lambda t: t.embeddings.select("vec_id", F.round(F.aggregate(F.slice("embedding", 1, 8), F.lit(0.0), lambda s, x: s + (x * x).cast("double")), 5).alias("ss"), F.size(F.filter("embedding", lambda x: x > 0)).cast("bigint").alias("pos"), F.round(F.array_max("embedding").cast("double"), 5).alias("mx"), F.array_contains(F.array(F.lit(1), F.lit(2), F.lit(3)), C("label")).alias("low")))
-query("fn_array_whole")(lambda t: t.embeddings.select("vec_id", F.round(F.aggregate("embedding", F.lit(0.0), lambda s, x: s + (x * x).cast("double")), 5).alias("ss")))
+query("fn_array", "SELECT vec_id, round(list_sum(list_transform(embedding, lambda x: x::DOUBLE * x::DOUBLE)), 4) AS ss, len(list_filter(embedding, lambda x: x > 0)) AS pos, round(list_max(embedding)::DOUBLE, 5) AS mx, list_contains([1, 2, 3], label) AS low FROM embeddings")(
+    lambda t: t.embeddings.select("vec_id", F.round(F.aggregate("embedding", F.lit(0.0), lambda s, x: s + x.cast("double") * x.cast("double")), 4).alias("ss"), F.size(F.filter("embedding", lambda x: x > 0)).cast("bigint").alias("pos"), F.round(F.array_max("embedding").cast("double"), 5).alias("mx"), F.array_contains(F.array(F.lit(1), F.lit(2), F.lit(3)), C("label")).alias("low")))
 query("fn_map", "SELECT doc_id, map_extract(MAP {'en': 1, 'de': 2, 'fr': 3}, lang)[1] AS code FROM documents")(lambda t: t.documents.select("doc_id", F.element_at(F.create_map(F.lit("en"), F.lit(1), F.lit("de"), F.lit(2), F.lit("fr"), F.lit(3)), C("lang")).alias("code")))
 query("fn_struct", "SELECT doc_id, s.lang AS lang, s.n + 1 AS n1 FROM (SELECT doc_id, {'lang': lang, 'n': n_chars} AS s FROM documents)")(lambda t: t.documents.select("doc_id", F.named_struct(F.lit("lang"), "lang", F.lit("n"), "n_chars").alias("s")).select("doc_id", "s.lang", (C("s.n") + 1).alias("n1")))
 query("fn_json", "SELECT event_id, (props ->> '$.k')::INT AS k FROM events")(lambda t: t.events.select("event_id", F.from_json("props", "k int")["k"].alias("k")))
@@ -178,13 +175,8 @@ query("fn_conditional", "SELECT doc_id, coalesce(quality, -1) AS q, nullif(toxic
 query("fn_hash", "SELECT doc_id, md5(source) AS m, sha256(lang) AS s FROM documents")(lambda t: t.documents.select("doc_id", F.md5("source").alias("m"), F.sha2("lang", 256).alias("s")))
 query("html_text", "SELECT page_id, len(regexp_extract_all(html, '<a ')) AS links, length(regexp_replace(html, '<[^>]*>', '', 'g')) AS visible FROM pages")(lambda t: t.pages.select("page_id", F.regexp_count("html", F.lit("<a ")).cast("bigint").alias("links"), F.length(F.regexp_replace("html", "<[^>]*>", "")).cast("bigint").alias("visible")))
 query("chat_roles", "SELECT conv_id, string_agg(role, '>' ORDER BY turn) AS roles, count(*) AS turns FROM conversations GROUP BY conv_id")(lambda t: t.conversations.groupBy("conv_id").agg(F.array_join(F.transform(F.sort_array(F.collect_list(F.struct("turn", "role"))), lambda x: x["role"]), ">").alias("roles"), F.count("*").alias("turns")))
-query("vec_cosine_topk", """SELECT q, vec_id, round(s, 4) AS s FROM (SELECT a.vec_id AS q, b.vec_id, list_dot_product(a.embedding::DOUBLE[], b.embedding::DOUBLE[]) AS s, row_number() OVER (PARTITION BY a.vec_id ORDER BY round(list_dot_product(a.embedding::DOUBLE[], b.embedding::DOUBLE[]), 6) DESC, b.vec_id) AS r
- FROM embeddings a JOIN embeddings b ON a.vec_id <> b.vec_id WHERE a.vec_id < 20) WHERE r <= 5""")(
-    lambda t: (lambda s: t.embeddings.select("vec_id", "embedding").join(F.broadcast(t.embeddings.where("vec_id < 20").select(C("vec_id").alias("q"), C("embedding").alias("e"))), C("q") != C("vec_id")).withColumn("s", s).withColumn("r", F.row_number().over(Window.partitionBy("q").orderBy(F.round("s", 6).desc(), "vec_id"))).where("r <= 5").select("q", "vec_id", F.round("s", 4).alias("s")))(
-        F.aggregate(F.zip_with("embedding", "e", lambda x, y: x.cast("double") * y.cast("double")), F.lit(0.0), lambda a, x: a + x)))
-
-
-@query("vec_cosine_topk_whole")
+@query("vec_cosine_topk", """SELECT q, vec_id, round(s, 4) AS s FROM (SELECT a.vec_id AS q, b.vec_id, list_dot_product(a.embedding::DOUBLE[], b.embedding::DOUBLE[]) AS s, row_number() OVER (PARTITION BY a.vec_id ORDER BY round(list_dot_product(a.embedding::DOUBLE[], b.embedding::DOUBLE[]), 6) DESC, b.vec_id) AS r
+ FROM embeddings a JOIN embeddings b ON a.vec_id <> b.vec_id WHERE a.vec_id % 100 = 0) WHERE r <= 5""")
 def _nearest(t: Tables) -> DataFrame:
     """The five nearest of every hundredth vector."""
     asked = t.embeddings.where("vec_id % 100 = 0").select(C("vec_id").alias("q"), C("embedding").alias("e"))
@@ -238,6 +230,32 @@ def _multilabel(t: Tables) -> DataFrame:
     return parse_lines(t.spark.read.text(path)).select(F.element_at("features", 1)["v"].cast("bigint").alias("ex_id"), F.array_join(F.transform("y", lambda x: x.cast("string")), ",").alias("labels"))
 
 
+@query("sink_partitioned", "SELECT lang, source, count(*) AS n FROM documents WHERE lang <> 'de' GROUP BY ALL UNION ALL SELECT lang, 'all', count(*) FROM documents WHERE lang = 'de' GROUP BY ALL")
+def _partitioned(t: Tables) -> DataFrame:
+    """Folders by language; a second write replaces the one language that it holds."""
+    from ..sources.sinks import write_partitioned
+    from ..sources.store import scratch_dir
+
+    path = scratch_dir(t.spark)
+    docs = t.documents.select("doc_id", "source", "lang")
+    write_partitioned(docs, path, ["lang"])
+    return write_partitioned(docs.where("lang = 'de'").withColumn("source", F.lit("all")), path, ["lang"]).groupBy("lang", "source").agg(F.count("*").alias("n"))
+
+
+@query("sink_bucketed_join", "SELECT o_custkey, count(*) AS orders, round(max(c_acctbal), 2) AS balance FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY o_custkey")
+def _bucketed(t: Tables) -> DataFrame:
+    """Two tables bucketed by the join key join and group without an exchange."""
+    import uuid
+
+    from ..sources.sinks import write_bucketed
+    from ..sources.store import scratch_dir
+
+    tag = uuid.uuid4().hex
+    a = write_bucketed(t.orders.select("o_custkey", "o_orderkey"), f"bucketed_orders_{tag}", scratch_dir(t.spark), "o_custkey", 8)
+    b = write_bucketed(t.customer.select(C("c_custkey").alias("o_custkey"), "c_acctbal"), f"bucketed_customer_{tag}", scratch_dir(t.spark), "o_custkey", 8)
+    return a.join(b.hint("merge"), "o_custkey").groupBy("o_custkey").agg(F.count("*").alias("orders"), F.round(F.max("c_acctbal"), 2).alias("balance"))
+
+
 # ---- user-defined functions; the built-in forms stay the default ----
 @query("udf_sql", "SELECT doc_id, abs(bit_count(xor(doc_id, n_chars)))::INT AS ham FROM documents")
 def _udf_sql(t: Tables) -> DataFrame:
@@ -262,19 +280,11 @@ def _udaf(t: Tables) -> DataFrame:
     return t.events.select("user_id", F.expr(_MASK).cast("bigint").alias("m")).groupBy("user_id").agg(or_agg("m").alias("any_of"))
 
 
-@query("udtf_pairs", "SELECT a.l_orderkey, a.l_linenumber AS x, b.l_linenumber AS y, count(*) AS n FROM lineitem a JOIN lineitem b ON a.l_orderkey = b.l_orderkey AND a.l_linenumber < b.l_linenumber WHERE a.l_orderkey < 200 AND 1 = 0 GROUP BY ALL UNION ALL SELECT o, x, y, count(*) FROM (SELECT o, a AS x, unnest(l) AS y FROM (SELECT o, unnest(l) AS a, l FROM (SELECT l_orderkey AS o, list(DISTINCT l_linenumber) AS l FROM lineitem WHERE l_orderkey < 200 GROUP BY l_orderkey))) WHERE x < y GROUP BY ALL")
+@query("udtf_pairs", """SELECT o AS l_orderkey, a AS x, b AS y, count(*) AS n FROM (SELECT o, a, unnest(l) AS b FROM (SELECT o, unnest(l) AS a, l FROM (SELECT l_orderkey AS o, list(DISTINCT l_linenumber) AS l FROM lineitem GROUP BY l_orderkey)))
+ WHERE a < b GROUP BY ALL""")
 def _udtf(t: Tables) -> DataFrame:
     from ..functions.sql_functions import register
 
     register(t.spark)
-    t.lineitem.where("l_orderkey < 200").groupBy("l_orderkey").agg(F.sort_array(F.collect_set("l_linenumber")).alias("y")).createOrReplaceTempView("udtf_sets")
+    t.lineitem.groupBy("l_orderkey").agg(F.sort_array(F.collect_set("l_linenumber")).alias("y")).createOrReplaceTempView("udtf_sets")
     return t.spark.sql("SELECT s.l_orderkey, p.src AS x, p.dst AS y, count(*) AS n FROM udtf_sets s, LATERAL label_pairs(s.y) p GROUP BY ALL")
-
-
-@query("udtf_pairs_whole")
-def _udtf_whole(t: Tables) -> DataFrame:
-    from ..functions.sql_functions import register
-
-    register(t.spark)
-    t.lineitem.groupBy("l_orderkey").agg(F.sort_array(F.collect_set("l_linenumber")).alias("y")).createOrReplaceTempView("udtf_sets_whole")
-    return t.spark.sql("SELECT s.l_orderkey, p.src AS x, p.dst AS y, count(*) AS n FROM udtf_sets_whole s, LATERAL label_pairs(s.y) p GROUP BY ALL")

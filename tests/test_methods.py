@@ -245,9 +245,9 @@ def test_flips_cover_every_set_and_label(spark, sf):
         for flip in range(s.n_bits):
             got = {v for v, b in own.items() if b <= on ^ {flip}}
             want[flip in on].append(catalog.K * len(got ^ set(y)))
-    rows = {r.was_on: (r.flips, r.wrong_units, r.worst) for r in catalog.QUERIES["flip_random_whole"](spark, sf).collect()}
+    rows = {r.was_on: (r.flips, r.wrong_units, r.worst) for r in catalog.QUERIES["flip_random"](spark, sf).collect()}
     assert rows == {k: (len(v), sum(v), max(v)) for k, v in want.items()}
-    clustered = catalog.QUERIES["flip_clustered_whole"](spark, sf).collect()
+    clustered = catalog.QUERIES["flip_clustered"](spark, sf).collect()
     assert sum(r.flips for r in clustered) == len(sets) * s.n_bits
 
 
@@ -264,19 +264,19 @@ def test_learners_see_every_coordinate(spark, sf):
         e = 1 / (1 + np.exp(-x @ w.T)) - np.stack([label % 2, label < 5], 1)
         w -= e.T @ x / len(x) + 0.01 * w * (np.arange(65) > 0)
     got = np.zeros((2, 65))
-    for r in catalog.QUERIES["logistic_steps_whole"](spark, sf).collect():
+    for r in catalog.QUERIES["logistic_sql_steps"](spark, sf).collect():
         got[r.bit, r.i + 1] = r.w
     assert np.allclose(got, w, atol=2e-6) and (got[:, 4:] != 0).any()
     fixed = np.zeros((4, 65))
     for r in catalog._fixed_weights(spark, 64).collect():
         fixed[r.bit, r.i + 1] = r.w
-    z = {(r.ex_id, r.bit): r.z for r in catalog.QUERIES["predict_bits_whole"](spark, sf).collect()}
+    z = {(r.ex_id, r.bit): r.z for r in catalog.QUERIES["predict_bits"](spark, sf).collect()}
     assert (fixed != 0).all() and len(z) == 4 * len(rows)
     assert np.allclose([[z[r.vec_id, b] for b in range(4)] for r in rows], x @ fixed.T, atol=2e-6)
-    gram = {(r.i, r.j): r.g for r in catalog.QUERIES["ridge_gram_whole"](spark, sf).collect()}
+    gram = {(r.i, r.j): r.g for r in catalog.QUERIES["ridge_gram"](spark, sf).collect()}
     turned = np.hstack([x[:, 1:], x[:, :1]])  # the bias comes last
     assert np.allclose([[gram[i, j] for j in range(65)] for i in range(65)], turned.T @ turned, atol=2e-3)
-    ss = {r.vec_id: r.ss for r in relational.QUERIES["fn_array_whole"](spark, sf).collect()}
+    ss = {r.vec_id: r.ss for r in relational.QUERIES["fn_array"](spark, sf).collect()}
     assert np.allclose([ss[r.vec_id] for r in rows], (x[:, 1:] ** 2).sum(1), atol=1e-4)
 
 
@@ -290,16 +290,16 @@ def test_relational_queries_cover_whole_tables(spark, sf):
     quality = dict(read("labels", "doc_id", "quality"))
     ids = sorted((d for (d,) in read("documents", "doc_id")), key=lambda d: (-quality[d] if quality.get(d) is not None else 1, d))
     assert any(quality.get(d) is None for d in ids)
-    assert sorted(run("sort_multi_nulls_whole")) == sorted((d, i + 1) for i, d in enumerate(ids))
+    assert sorted(run("sort_multi_nulls")) == sorted((d, i + 1) for i, d in enumerate(ids))
     by = collections.defaultdict(collections.Counter)
     for segment, nation in read("customer", "c_mktsegment", "c_nationkey"):
         by[segment][nation % 3] += 1
-    assert sorted(run("agg_mode_whole")) == sorted((k, min(v, key=lambda m: (-v[m], m)), sum(v.values())) for k, v in by.items())
+    assert sorted(run("agg_mode")) == sorted((k, min(v, key=lambda m: (-v[m], m)), sum(v.values())) for k, v in by.items())
     lines = collections.defaultdict(set)
     for order, line in read("lineitem", "l_orderkey", "l_linenumber"):
         lines[order].add(line)
     assert max(lines) >= 200
-    assert sorted(run("udtf_pairs_whole")) == sorted((o, a, b, 1) for o, x in lines.items() for a, b in itertools.combinations(sorted(x), 2))
+    assert sorted(run("udtf_pairs")) == sorted((o, a, b, 1) for o, x in lines.items() for a, b in itertools.combinations(sorted(x), 2))
     vec = dict(read("embeddings", "vec_id", "embedding"))
     own = sorted(vec)
     x = np.array([vec[v] for v in own], np.float64)
@@ -307,7 +307,7 @@ def test_relational_queries_cover_whole_tables(spark, sf):
     for q in (v for v in own if v % 100 == 0):
         s = x @ np.array(vec[q], np.float64)
         want |= {(q, v) for _, v in sorted((-round(float(c), 6), v) for c, v in zip(s, own, strict=True) if v != q)[:5]}
-    assert {r[:2] for r in run("vec_cosine_topk_whole")} == want and max(q for q, _ in want) >= 20
+    assert {r[:2] for r in run("vec_cosine_topk")} == want and max(q for q, _ in want) >= 20
 
 
 def test_distributed_louvain_contracts(spark):

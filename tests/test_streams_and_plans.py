@@ -5,8 +5,9 @@ import shutil
 from pyspark.sql import functions as F
 
 from labelcode.operators import catalog, relational
+from labelcode.sources import sinks
 from labelcode.sources.workloads import table
-from labelcode.streaming import label_streams
+from labelcode.streaming import label_streams, state
 
 
 def events(spark, sf):
@@ -62,6 +63,44 @@ def test_interval_join_and_scoring_stream(spark, sf, tmp_path):
     shutil.rmtree(tmp_path, ignore_errors=True)
 
 
+def test_label_graph_grows_with_the_stream(spark, sf, tmp_path):
+    e = events(spark, sf).withColumn("ex_id", F.col("user_id"))
+    kinds = {r.event_type: k for k, r in enumerate(e.select("event_type").distinct().orderBy("event_type").collect())}
+    ids = F.create_map(*[F.lit(x) for kv in kinds.items() for x in kv])
+    labels = e.select("ex_id", ids[F.col("event_type")].cast("int").alias("label_id"), "ts", "event_id")
+    s = streamed(spark, labels, str(tmp_path / "in"))
+    rows = collect(state.new_pairs(s, watermark="40 days", keep_hours=10_000), "grown", "append", tmp_path)
+    got = {}
+    for r in rows:
+        got[r.src, r.dst] = got.get((r.src, r.dst), 0) + 1
+    from labelcode.operators import graph
+
+    want = {(r.src, r.dst): r.w for r in graph.cooccurrence(labels.select("ex_id", "label_id").distinct()).collect()}
+    assert got == want and want
+
+
+def test_drift_alarm(spark, tmp_path):
+    day = "timestamp '2024-01-01 00:00:00' + make_interval(0, 0, 0, d)"
+    rows = spark.range(1200).selectExpr("cast(0 as int) as part", "cast(id / 300 as int) as d", "id").selectExpr("part", f"{day} as ts", "(d = 3 and id % 2 = 0) or id % 20 = 0 as several")
+    got = collect(state.drift_alarm(streamed(spark, rows, str(tmp_path / "in")).select("part", "ts", "several"), watermark="40 days"), "alarm", "append", tmp_path)
+    assert len(got) <= 1  # all days in one batch say nothing; a day by itself does
+    one = spark.readStream.schema(rows.schema).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(str(tmp_path / "in"))
+    got = collect(state.drift_alarm(one, watermark="40 days"), "alarm2", "append", tmp_path)
+    assert [(r.n, round(r.rate, 2), round(r.usual, 2)) for r in got] == [(300, 0.5, 0.05)]
+
+
+def test_sinks(spark, sf, tmp_path):
+    df = relational.QUERIES["sink_bucketed_join"](spark, sf)
+    p = plan(df)
+    assert "Exchange" not in p.split("== Physical Plan ==")[-1] and df.count() > 0
+    docs = table(spark, sf, "documents").select("doc_id", "lang")
+    out = sinks.write_partitioned(docs, str(tmp_path / "p"), ["lang"])
+    assert "PartitionFilters: [isnotnull(lang" in plan(out.where("lang = 'en'"))
+    sinks.write_partitioned(docs.where("lang = 'en'").limit(1), str(tmp_path / "p"), ["lang"])
+    left = spark.read.parquet(str(tmp_path / "p"))
+    assert left.where("lang = 'en'").count() == 1 and left.where("lang <> 'en'").count() == docs.where("lang <> 'en'").count()
+
+
 def plan(df):
     return df._jdf.queryExecution().toString()
 
