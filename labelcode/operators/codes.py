@@ -9,6 +9,9 @@ from pyspark.sql import functions as F
 
 from ..functions.hashing import draw
 
+#: Codebook entries (labels * K) up to which a code travels inside the rows' own operator.
+ROW_ENTRIES = 500_000
+
 
 def identity(labels: DataFrame) -> DataFrame:
     """One bit per label, the label's own id."""
@@ -133,7 +136,12 @@ def code_array(codebook: DataFrame) -> DataFrame:
 
 
 def encode_row(packed: DataFrame, codebook: DataFrame) -> DataFrame:
-    """Packed label sets to bits inside the row: no shuffle of examples. Needs dense label ids."""
+    """Packed label sets to bits inside the row: no shuffle of examples. Needs dense label ids.
+
+    The codes travel beside every row, so their number is checked: beyond ROW_ENTRIES the join of ``encode`` takes over.
+    """
+    if codebook.limit(ROW_ENTRIES + 1).count() > ROW_ENTRIES:
+        return encode(packed.select("ex_id", F.explode("y").alias("label_id")), codebook)
     codes = code_array(codebook)
     return packed.crossJoin(F.broadcast(codes)).select("ex_id", F.sort_array(F.array_distinct(F.flatten(F.transform("y", lambda l: F.get(F.col("codes"), l))))).alias("bits"))
 

@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.hashing import unit
+from .codes import ROW_ENTRIES
 
 
 def flipped(encoded: DataFrame, n_bits: int, rate: float, seed: int = 0) -> DataFrame:
@@ -88,18 +89,18 @@ def _elect_by_posteriors(scores: DataFrame, codebook: DataFrame, posteriors: Dat
 def elect_counters(bits: DataFrame, codebook: DataFrame, n_bits: int, q: int) -> DataFrame:
     """Election inside the row, for codes that reuse a cluster's subset in every slot.
 
-    A prefix counter per offset says how many slots have that offset on; a cluster's score is
-    the sum of its K offsets' counters up to its own size. ``bits`` is (ex_id, bits). No shuffle.
+    The bits that are on are sorted by their offset in a slot; a cluster's score is the number of slots below its size
+    that its K offsets have on. ``bits`` is (ex_id, bits). No shuffle. The clusters travel beside every row, so their
+    number is checked: a codebook of more than ROW_ENTRIES rows is decoded by ``elect``.
     """
+    if codebook.limit(ROW_ENTRIES + 1).count() > ROW_ENTRIES:
+        return elect(bits.select("ex_id", F.explode("bits").alias("bit")).withColumn("p", F.lit(1.0)), codebook)
     reps = codebook.select("cluster_id", "slot", "bit").distinct()
     per = reps.groupBy("cluster_id").agg((F.max("slot") + 1).alias("size"), F.sort_array(F.collect_set(F.pmod("bit", F.lit(q)))).alias("offsets"))
     table = per.agg(F.sort_array(F.collect_list(F.struct("cluster_id", "size", "offsets"))).alias("clusters"))
-    n_slots = n_bits // q
-    counters = F.transform(F.sequence(F.lit(0), F.lit(q - 1)), lambda o: F.aggregate(
-        F.sequence(F.lit(0), F.lit(n_slots - 1)), F.array(F.lit(0)), lambda acc, r: F.concat(acc, F.array(F.element_at(acc, -1) + F.array_contains("bits", r * q + o).cast("int")))
-    ))
-    staged = bits.withColumn("_counters", counters).crossJoin(F.broadcast(table))
-    score = lambda c: F.aggregate(c["offsets"], F.lit(0), lambda s, o: s + F.get(F.get(F.col("_counters"), o), c["size"]))
+    slots = F.transform(F.sequence(F.lit(0), F.lit(q - 1)), lambda o: F.transform(F.filter("bits", lambda b: b % q == o), lambda b: F.floor(b / q)))
+    staged = bits.withColumn("_slots", slots).crossJoin(F.broadcast(table))
+    score = lambda c: F.aggregate(c["offsets"], F.lit(0), lambda s, o: s + F.size(F.filter(F.get(F.col("_slots"), o), lambda r: r < c["size"])))
     scored = staged.withColumn("_best", F.array_min(F.transform("clusters", lambda c: F.struct((-score(c)).alias("neg"), c["cluster_id"].alias("cluster_id")))))
     return scored.where("_best.neg < 0").select("ex_id", F.col("_best.cluster_id").alias("cluster_id"), (-F.col("_best.neg")).cast("long").alias("s"))
 

@@ -3,25 +3,14 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
-from ..operators import codes, decode, labelsets
+from ..operators import codes, decode
 
-#: Codebook entries (labels * K) up to which a code travels inside the rows' own operator.
-ROW_ENTRIES = 2_000_000
-
-
-def choose_encode(y: DataFrame, codebook: DataFrame, n_labels: int, k: int) -> DataFrame:
-    """(ex_id, bits): inside the row while the codebook is small, else by a join that Spark may broadcast or sort."""
-    if n_labels * k <= ROW_ENTRIES:
-        return codes.encode_row(labelsets.packed(y), codebook)
-    return codes.encode(y, codebook)
-
-
-def choose_decode(p: DataFrame, codebook: DataFrame, k: int, n_clusters: int, n_bits: int, q: int, reuses_subsets: bool = True) -> DataFrame:
-    """(ex_id, cluster_id, s): counters inside the row where a cluster's subset is the same in each slot and clusters are few."""
-    if reuses_subsets and n_clusters * k <= ROW_ENTRIES:
-        from pyspark.sql import functions as F
 
+def choose_decode(p: DataFrame, codebook: DataFrame, n_bits: int, q: int, reuses_subsets: bool = True) -> DataFrame:
+    """(ex_id, cluster_id, s): inside the row where a cluster's subset is the same in each slot (few clusters, checked there), else by joins."""
+    if reuses_subsets:
         return decode.elect_counters(p.groupBy("ex_id").agg(F.collect_list("bit").alias("bits")), codebook, n_bits, q)
     return decode.elect(p, codebook)
 

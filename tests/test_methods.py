@@ -75,19 +75,23 @@ def test_conditions_and_clean_decoding(spark, clusters, slots, k):
     assert {(r.ex_id, r.label_id) for r in decode.membership(p, cb).collect()} >= {tuple(r) for r in y.collect()}
 
 
-def test_forms_of_encoding_and_election_agree(spark, sf):
+def test_forms_of_encoding_and_election_agree(spark, sf, monkeypatch):
     s = catalog.Setting(spark, sf)
     cb, y = s.codebook().cache(), s.y.cache()
     bits = {r.ex_id: r.bits for r in codes.encode(y, cb).collect()}
     assert {r.ex_id: r.bits for r in codes.encode_row(labelsets.packed(y), cb).collect()} == bits
-    assert {r.ex_id: r.bits for r in planner.choose_encode(y, cb, s.count("labels"), 2).collect()} == bits
+    for most in (codes.ROW_ENTRIES, 3):  # in the row, or by a join where the code is too large for that
+        monkeypatch.setattr(codes, "ROW_ENTRIES", most)
+        assert {r.ex_id: r.bits for r in codes.encode_row(labelsets.packed(y), cb).collect()} == bits
     words = {}
     for r in codes.encode(y, cb, "words").collect():
         words[r.ex_id] = words.get(r.ex_id, 0) | (r.mask % (1 << 64)) << (64 * r.word)
     assert words == {e: sum(1 << b for b in v) for e, v in bits.items()}
     p = s.flips(0.05).cache()
     one = {tuple(r) for r in decode.elect(p, cb).collect()}
-    assert one == {tuple(r) for r in planner.choose_decode(p, cb, 2, s.count("clusters"), s.n_bits, s.q).collect()}
+    for most in (codes.ROW_ENTRIES, 3):
+        monkeypatch.setattr(decode, "ROW_ENTRIES", most)
+        assert one == {tuple(r) for r in planner.choose_decode(p, cb, s.n_bits, s.q).collect()}
 
 
 def test_sampled_decoding_matches_its_probability(spark):
