@@ -166,7 +166,7 @@ def query(name: str, sql: str | None = None, workload: str | None = "w_basket_ty
 
 # ---- label sets and codes ----
 
-query("label_dictionary", "SELECT label_id, label, freq FROM dim")(lambda s: s.dim)
+query("label_dictionary", "SELECT label_id, label, freq FROM dim")(lambda s: labelsets.dictionary(WORKLOADS[s.workload](s.spark, s.d)))
 query("top_labels", "SELECT ex_id, label_id FROM y WHERE label_id IN (SELECT label_id FROM y GROUP BY label_id ORDER BY count(*) DESC, label_id LIMIT 40)")(lambda s: labelsets.keep_top(s.y, 40))
 query("leaf_labels", "SELECT ex_id, label_id FROM y WHERE label_id % 10 <> 0")(lambda s: labelsets.keep_leaves(s.y, s.dim.where("label_id % 10 = 0")))
 query("labelset_profile", """SELECT count(*) AS examples, (SELECT count(DISTINCT label_id) FROM y) AS labels, max(c) AS largest, round(sum(c) / count(*), 6) AS mean_size,
