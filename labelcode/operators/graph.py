@@ -223,13 +223,17 @@ def shrink(nodes: list[int], edges: list[tuple[int, int, float]], max_size: int,
     return out
 
 
-def cut_large(nodes: list[int], edges: list[tuple[int, int, float]], max_size: int, seed: int = 0) -> list[list[int]]:
-    """Clusters of a graph in memory, none above ``max_size``."""
+def louvain_groups(nodes: list[int], edges: list[tuple[int, int, float]], seed: int = 0) -> list[list[int]]:
     groups = defaultdict(list)
     for n, g in louvain_edges(sorted(edges), sorted(nodes), seed).items():
         groups[g].append(n)
+    return list(groups.values())
+
+
+def cut_large(groups: list[list[int]], edges: list[tuple[int, int, float]], max_size: int, seed: int = 0) -> list[list[int]]:
+    """Clusters of a graph in memory, none above ``max_size``."""
     out = []
-    for g in groups.values():
+    for g in groups:
         held = set(g)
         out += [g] if len(g) <= max_size else shrink(sorted(g), [e for e in edges if e[0] in held and e[1] in held], max_size, seed)
     return out

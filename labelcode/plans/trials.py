@@ -39,6 +39,8 @@ MOST_EXAMPLES, BLOCK = 4000, 2048
 MOST_DIMS = 512
 #: What is tried on validation data.
 RANDOM_K, SET_SIZES = range(1, 11), range(1, 31)
+#: Penalties with which K is chosen; the chosen code is fitted with all of them.
+K_GRID = (1e-3, 1e-4)
 #: Caps where there are few labels.
 SMALL_CAPS = (2, 3, 5, 10)
 REPORT = "workload string, method string, variant string, b int, repeat int, hl double, f1_micro double, f1_macro double, chosen string, encode_s double, train_s double, decode_s double"
@@ -258,19 +260,38 @@ def label_graph(sets: list[np.ndarray]) -> dict[tuple[int, int], float]:
     return edges
 
 
-def cluster_code(sets: list[np.ndarray], n_labels: int, cap: int, n_hubs: int, k: int = 2, by: str = "degree", merge: str = "pack", freq: np.ndarray | None = None) -> ClusterCode:
+@dataclass
+class Clustering:
+    """What the clusterings of one collection of label sets share: its graph, its ranking for hubs, and the groups found without them."""
+
+    edges: dict[tuple[int, int], float]
+    freq: np.ndarray
+    rank: list[int]
+    groups: dict[int, tuple[list, list]]
+
+    @staticmethod
+    def of(sets: list[np.ndarray], n_labels: int, by: str = "degree") -> "Clustering":
+        edges, degree = label_graph(sets), Counter()
+        for a, b in edges:
+            degree[a] += 1
+            degree[b] += 1
+        freq = np.bincount(np.concatenate([np.zeros(0, np.int64), *sets]), minlength=n_labels)
+        rank = sorted(range(n_labels), key=lambda l: ((-degree[l], -freq[l], l) if by == "degree" else (-freq[l], l)))
+        return Clustering(edges, freq, rank, {})
+
+    def without(self, n_hubs: int) -> tuple[list, list]:
+        """(groups of the rest, its edges)."""
+        if n_hubs not in self.groups:
+            hubs = set(self.rank[:n_hubs])
+            inner = sorted((a, b, w) for (a, b), w in self.edges.items() if a not in hubs and b not in hubs)
+            self.groups[n_hubs] = graph.louvain_groups(sorted(set(self.rank) - hubs), inner), inner
+        return self.groups[n_hubs]
+
+
+def cluster_code(known: Clustering, cap: int, n_hubs: int, k: int = 2, merge: str = "pack") -> ClusterCode:
     """Hubs out, Louvain on the rest, large clusters clustered again, small ones merged; then the code keyed on clusters."""
-    edges = label_graph(sets)
-    degree, count = Counter(), Counter(itertools.chain.from_iterable(s.tolist() for s in sets))
-    for a, b in edges:
-        degree[a] += 1
-        degree[b] += 1
-    freq = np.array([count[l] for l in range(n_labels)]) if freq is None else freq
-    rank = sorted(range(n_labels), key=lambda l: ((-degree[l], -freq[l], l) if by == "degree" else (-freq[l], l)))
-    hubs = rank[:n_hubs]
-    rest = sorted(set(range(n_labels)) - set(hubs))
-    inner = sorted((a, b, w) for (a, b), w in edges.items() if a not in set(hubs) and b not in set(hubs))
-    clusters = graph.cut_large(rest, inner, cap)
+    n_labels, freq, hubs = len(known.rank), known.freq, known.rank[:n_hubs]
+    clusters = graph.cut_large(*known.without(n_hubs), cap)
     named = {min(c): c for c in clusters}
     if merge != "none":
         plan = graph.merge_plan(sorted((name, len(c)) for name, c in named.items()), cap, merge)
@@ -390,25 +411,28 @@ class Trial:
             code = random_code(self.data.labels, b, k)
             t, tv = ((self.y[s] @ code > 0).astype(np.float32) for s in ("train", "valid"))
             mid = time.time()
-            w, _ = fit_bits(self.span, t, tv)
+            w, _ = fit_bits(self.span, t, tv, K_GRID)
             loss = np.abs(self.y["valid"] - decode_members(code, (posterior(self.valid, w) > 0.5).astype(np.float32))).mean()
             encode, train = encode + mid - began, train + time.time() - mid
             if best is None or loss < best[0]:
-                best = loss, k, code, w
-        _, k, code, w = best
+                best = loss, k, code, t, tv
+        _, k, code, t, tv = best
+        mid = time.time()
+        w, _ = fit_bits(self.span, t, tv)
+        train += time.time() - mid
         on = (posterior(self.test, w) > 0.5).astype(np.float32)
         began = time.time()
         prob = decode_members(code, on)
         self.report("random_code", b, prob, chosen=f"k {k}", encode=encode, train=train, decode_s=time.time() - began)
 
-    def configurations(self, k: int = 2, caps=None, hubs=HUBS, **how) -> Iterator[tuple[float, ClusterCode, int, int]]:
+    def configurations(self, k: int = 2, caps=None, hubs=HUBS, by: str = "degree", **how) -> Iterator[tuple[float, ClusterCode, int, int]]:
         """(unrecoverable loss on the training sets, code, cap, hubs) of every configuration."""
         caps = caps or (CAPS if self.n_labels >= 5 * min(CAPS) else SMALL_CAPS)
-        sets = [self.data.sets[r] for r in self.parts["train"]]
+        known = Clustering.of([self.data.sets[r] for r in self.parts["train"]], self.n_labels, by)
         for cap in caps:
             for h in hubs:
                 if h < self.n_labels:
-                    code = cluster_code(sets, self.n_labels, cap, h, k, **how)
+                    code = cluster_code(known, cap, h, k, **how)
                     yield unrecoverable(code, self.y["train"]), code, cap, h
 
     def cluster_code(self, sizes: list[int], k: int = 2, modes=("expected",), ties=("posterior",), variant: str = "", **how) -> None:
@@ -636,9 +660,9 @@ def uhl_grid(spark: SparkSession, d: str, workload: str = "w_doc_keywords", hubs
         for pdf in batches:
             out, own = [], held.value
             train = split_of(own.ids, 0)["train"]
-            sets, y = [own.sets[r] for r in train], own.matrix(train)
+            known, y = Clustering.of([own.sets[r] for r in train], n_labels), own.matrix(train)
             for k in pdf["id"]:
-                code = cluster_code(sets, n_labels, *grid[k])
+                code = cluster_code(known, *grid[k])
                 out.append((*grid[k], int(code.cluster.max(initial=-1)) + 1, code.n_bits, round(unrecoverable(code, y), 6)))
             yield pd.DataFrame(out, columns=["max_cluster", "hubs", "p", "b", "uhl"])
 

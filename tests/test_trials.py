@@ -47,7 +47,7 @@ def test_clusters_code_loss_and_decoding_are_those_of_the_operators(spark, sf):
         clusters, hub = selection.cluster_labels(y, dim, hubs, cap)
         slotted = written(codes.slots(clusters, dim))
         cb = written(codes.clustered(slotted, 2))
-        c = trials.cluster_code(data.sets, n, cap, hubs)
+        c = trials.cluster_code(trials.Clustering.of(data.sets, n), cap, hubs)
         assert [r.label_id for r in hub.orderBy("hub_rank").collect()] == c.hubs
         parts = lambda pairs: {frozenset(l for l, k in pairs if k == g) for g in {k for _, k in pairs}}
         assert parts([(r.label_id, r.cluster_id) for r in clusters.collect()]) == parts([(l, int(k)) for l, k in enumerate(c.cluster) if k >= 0])
