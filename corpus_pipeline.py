@@ -2,6 +2,11 @@
 
 Every stage reads what its predecessor wrote and returns a lazy DataFrame. A stage that filters
 keeps the columns of ``documents``; the last adds the shard. All rows are covered by each stage.
+
+Edge cases: a null text is an empty one; all blank texts are near copies of each other, so one row of them stays; null ids
+and ids that repeat are rows like any other; a null source is a source; without usable labels no text is toxic (or, if
+all labels are toxic, all are); an empty benchmark drops nothing; an empty table gives an empty table; extra columns of any
+name stay as they are.
 """
 
 from __future__ import annotations
