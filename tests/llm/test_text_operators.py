@@ -218,8 +218,7 @@ def test_twins_on_a_corpus_that_names_no_group(monkeypatch):
     for penalty in (0.0, 10.0):
         m = toxicity.fit([t for t, _ in rows], [y for _, y in rows], penalty=penalty)
         assert m["twins"] == len(rows)
-        _, twins = toxicity.with_twins([toxicity.words_of(t) for t, _ in rows[:300]])
-        spelled = [[" ".join(w.elements()) for w in pair] for pair in twins]
+        spelled = [[" ".join(w.elements()) for w in toxicity.twins_of(toxicity.words_of(t), r)[1:]] for r, (t, _) in enumerate(rows[:300])]
         gaps[penalty] = np.mean([abs(toxicity.score(m, a) - toxicity.score(m, b)) for a, b in spelled])
     assert gaps[10.0] < 0.5 * gaps[0.0], gaps
 
@@ -687,3 +686,18 @@ def test_pipeline(spark, sf, docs):
     assert collections.Counter(r.doc_id for r in mixed.collect()) == {d: c for d, c in copies.items() if c}
     assert sets((r.doc_id, r.shard) for r in placed.collect()) == sets((r.doc_id, jump(r.doc_id, 8)) for r in mixed.collect())
     assert cp.run(spark, sf).count() == placed.count()
+
+
+@pytest.mark.parametrize("rows", ["none", "edges"])
+def test_pipeline_on_edge_cases(spark, edges, empty, tmp_path, rows):
+    import corpus_pipeline as cp
+
+    docs = (empty if rows == "none" else edges).withColumn("row", F.lit("own"))
+    docs.write.parquet(str(tmp_path / "documents.parquet"))
+    labels = [] if rows == "none" else [(i, 1, int(i == 3)) for i in range(12)] + [(None, 1, 1), (2, None, None)]
+    spark.createDataFrame(labels, "doc_id long, quality int, toxic int").write.parquet(str(tmp_path / "labels.parquet"))
+    spark.createDataFrame([], "item_id long, text string").write.parquet(str(tmp_path / "benchmark.parquet"))
+    out = cp.run(spark, str(tmp_path))
+    assert set(out.columns) == {*docs.columns, "grown_shard"}
+    got = out.collect()
+    assert not got if rows == "none" else got and all(r.row == "own" and 0 <= r.shard < 8 for r in got)
