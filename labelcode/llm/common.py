@@ -137,9 +137,12 @@ class WordHasher:
 
     A word is a maximal run of bytes that ``word_bytes`` marks, within one text. A-Z count as
     a-z. The hash is a polynomial over random byte values, taken as a difference of prefix
-    sums, so its cost does not depend on the number of words.
+    sums, so its cost does not depend on the number of words. Sums run over REACH bytes at a time
+    (a longer word is summed in parts), so a text of any length needs arrays of that size alone.
     """
 
+    REACH = 1 << 20
+
     def __init__(self, word_bytes: np.ndarray, seed: int = 20):
         self.marks = word_bytes.astype(bool)
         rng = np.random.default_rng(seed)
@@ -147,11 +150,9 @@ class WordHasher:
         for upper in range(65, 91):
             self.value[upper] = self.value[upper + 32]
         self.base = int(rng.integers(1 << 40, 1 << 62)) | 1
-        self._grow(1 << 20)
 
-    def _grow(self, n: int) -> None:
         def powers(b: int) -> np.ndarray:
-            out = np.ones(n + 1, np.uint64)
+            out = np.ones(self.REACH + 1, np.uint64)
             out[1:] = U64(b)
             return np.cumprod(out)
 
@@ -171,11 +172,23 @@ class WordHasher:
         return starts, ends, np.searchsorted(starts, offsets)
 
     def hashes(self, data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
-        if len(data) >= len(self.up):
-            self._grow(len(data) + 1)
-        total = np.zeros(len(data) + 1, np.uint64)
-        np.cumsum(self.value[data] * self.up[: len(data)], out=total[1:])
-        return mixed((total[ends] - total[starts]) * self.down[starts])
+        """Of words in order."""
+        out, at = np.zeros(len(starts), np.uint64), 0
+        while at < len(starts):
+            begin = int(starts[at])
+            end = max(at + 1, int(np.searchsorted(ends, begin + self.REACH, "right")))
+            part = data[begin : int(ends[end - 1])]
+            if len(part) > self.REACH:  # one word
+                pieces = [(k, part[k : k + self.REACH]) for k in range(0, len(part), self.REACH)]
+                sums = (int((self.value[x] * self.up[: len(x)]).sum(dtype=np.uint64)) * pow(self.base, k, 1 << 64) for k, x in pieces)
+                out[at] = sum(sums) % (1 << 64)
+            else:
+                total = np.zeros(len(part) + 1, np.uint64)
+                np.cumsum(self.value[part] * self.up[: len(part)], out=total[1:])
+                s, e = starts[at:end] - begin, ends[at:end] - begin
+                out[at:end] = (total[e] - total[s]) * self.down[s]
+            at = end
+        return mixed(out)
 
 
 def by_spaces() -> np.ndarray:

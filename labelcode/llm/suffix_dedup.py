@@ -47,6 +47,8 @@ SPAN = 100
 PIECE = 32
 #: Bytes of the filter of repeated pieces; beyond it the filter is folded, never cut.
 FILTER_BYTES = 64 << 20
+#: Bytes of a block whose strings are cut into runs at once.
+RUN_BYTES = 2 << 20
 #: Runs of a piece from which it is split by what is beside it.
 HOT = 20_000
 #: Texts in one collection. A collection of a single piece may be larger.
@@ -81,10 +83,22 @@ def piece_hashes(data: np.ndarray) -> np.ndarray:
 
 
 def runs_of(data: np.ndarray, offsets: np.ndarray, span: int = SPAN) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """(text, start, number of strings, key, hashes left and right of the piece) of every run of strings that share a piece.
+    """(text, start, number of strings, key, place of the piece, hashes left and right of it) of every run of strings that share a piece.
 
     ``start`` counts from the start of the block. The least hash is the leftmost of equals. The key is the piece's hash.
+    A long text passes in windows that overlap by a string, so a run may come in two parts.
     """
+    if len(data) <= RUN_BYTES:
+        return _runs(data, offsets, span)
+    parts = []
+    for at in range(0, len(data), RUN_BYTES):
+        window = data[at : at + RUN_BYTES + span - 1]
+        t, p, n, h, w, beside = _runs(window, np.clip(offsets - at, 0, len(window)), span)
+        parts.append((t, p + at, n, h, w + at, beside))
+    return tuple(np.concatenate([x[k] for x in parts], axis=-1) for k in range(6))
+
+
+def _runs(data: np.ndarray, offsets: np.ndarray, span: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     none = (np.zeros(0, np.int64),) * 3 + (np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros((2, 0), np.uint64))
     full = piece_hashes(data)
     width = span - PIECE + 1

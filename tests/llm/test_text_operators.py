@@ -16,7 +16,7 @@ import sentencepiece
 import xxhash
 from pyspark.sql import functions as F
 
-from labelcode.llm import bloom, decontam, lm, mixing, quality, queries, sharding, simhash, suffix_dedup, token_count, token_store, toxicity
+from labelcode.llm import bloom, common, decontam, lm, mixing, quality, queries, sharding, simhash, suffix_dedup, token_count, token_store, toxicity
 
 WORD = re.compile(r"[^\x20\x09-\x0d]+")
 LETTERS = re.compile(r"[^\x00-\x2f\x3a-\x60\x7b-\x7f]+")
@@ -59,6 +59,36 @@ def sets(rows):
     return collections.Counter(map(tuple, rows))
 
 
+# ---- what several operators share ----
+def test_words_hash_alike_however_much_is_summed_at_once(monkeypatch):
+    rng = random.Random(6)
+    texts = [" ".join("".join(rng.choices("abcAé9", k=rng.randint(1, 30))) for _ in range(60)), "x" * 400, "", "one"]
+    data = np.frombuffer("".join(texts).encode(), np.uint8)
+    offsets = np.cumsum([0, *[len(t.encode()) for t in texts]])
+    got = []
+    for reach in (1 << 20, 64, 7):
+        monkeypatch.setattr(common.WordHasher, "REACH", reach)
+        hasher = common.WordHasher(common.by_letters())
+        starts, ends, first = hasher.words(data, offsets)
+        got.append(hasher.hashes(data, starts, ends).tolist())
+    assert got[0] == got[1] == got[2] and len(set(got[0])) > 50
+    words = [data[a:b].tobytes().lower() for a, b in zip(starts, ends, strict=True)]
+    assert len(set(zip(words, got[0], strict=True))) == len(set(words)) == len(set(got[0]))
+
+
+def test_long_texts_come_in_windows(monkeypatch):
+    rng = random.Random(7)
+    data = np.frombuffer("".join(rng.choice("abcdefgh \n") for _ in range(3000)).encode(), np.uint8)
+    offsets = np.array([0, 2500, 2500, 3000])
+    strings = lambda runs: {(int(t), int(p) + k, int(h)) for t, p, n, h in zip(*runs[:4], strict=True) for k in range(n)}
+    whole = suffix_dedup.runs_of(data, offsets)
+    hot = np.unique(whole[3])[:20]
+    monkeypatch.setattr(suffix_dedup, "RUN_BYTES", 333)
+    parts = suffix_dedup.runs_of(data, offsets)
+    assert strings(whole) == strings(parts) and len(strings(whole)) == 2500 - 99 + 500 - 99
+    assert strings(suffix_dedup.split_hot(whole, hot)) == strings(suffix_dedup.split_hot(parts, hot)) != strings(whole)
+
+
 # ---- 1 ----
 def brute_contamination(rows, items):
     windows = collections.defaultdict(set)
