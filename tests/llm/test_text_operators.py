@@ -636,6 +636,19 @@ def test_token_files(spark, edges, empty, docs):
         token_store.FileReader(one.file, b"another dictionary")
 
 
+def test_words_encode_as_the_library_on_all_documents():
+    from tokenizers import Tokenizer
+
+    path = _tokenizer_assets.path("word_bpe_49k.json")
+    library, own = Tokenizer.from_file(path), token_store.WordEncoder(path)
+    texts = [t or "" for t in pq.read_table("/root/testdata/sf0.1/documents.parquet")["text"].to_pylist()]
+    for at in range(0, len(texts), 1000):
+        part = texts[at : at + 1000]
+        got = own.encode([t.encode() for t in part])
+        want = [np.array([*e.ids, token_store.END_ID], own.kind).tobytes() for e in library.encode_batch(part, add_special_tokens=False)]
+        assert got == want
+
+
 # ---- 10 ----
 def test_token_counts(spark, edges, empty):
     path = _tokenizer_assets.path("piece_bpe_32k.model")
