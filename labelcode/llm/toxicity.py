@@ -21,7 +21,6 @@ from __future__ import annotations
 
 import re
 from collections import Counter
-from collections.abc import Iterable
 
 import numpy as np
 import pyarrow as pa
@@ -92,16 +91,13 @@ def mentioned(words: Counter, turn: int, terms: dict[str, list[str]] = IDENTITY_
     return words + Counter({kind[turn // len(kinds) % len(kind)]: 1 + words.total() // MENTION})
 
 
-def with_twins(bags: list[Counter]) -> tuple[list[tuple[int, Counter]], list[tuple[Counter, Counter]]]:
-    """(added versions by row, pairs of twins): see the module's text."""
-    added, twins = [], []
-    for r, words in enumerate(bags):
-        if (other := swapped(words, r)) is None:
-            added.append((r, named := mentioned(words, r)))
-            twins.append((named, swapped(named, r)))
-        else:
-            twins.append((words, other))
-    return added, twins
+def twins_of(words: Counter, turn: int) -> tuple[Counter | None, Counter, Counter]:
+    """(added version, None if the text names a group itself, and the two twins): see the module's text."""
+    other = swapped(words, turn)
+    if other is not None:
+        return None, words, other
+    named = mentioned(words, turn)
+    return named, named, swapped(named, turn)
 
 
 def fit(texts: list[str | None], labels: list[int], penalty: float = 10.0, ridge: float = 2e-4, rounds: int = 400) -> dict:
@@ -109,10 +105,9 @@ def fit(texts: list[str | None], labels: list[int], penalty: float = 10.0, ridge
     y = np.array(labels, np.float32)
     if not len(y) or y.min() == y.max():
         return {"bias": 40.0 if len(y) and y.max() else -40.0, "weights": {}, "starts": set(), "twins": 0}
-    bags = [words_of(t) for t in texts]
     counts = (Counter(), Counter())
-    for words, label in zip(bags, labels, strict=True):
-        counts[label].update(features_of(words))
+    for text, label in zip(texts, labels, strict=True):
+        counts[label].update(features_of(words_of(text)))
     pos, neg = float(y.sum()), float(len(y) - y.sum())
 
     def strength(f: str) -> float:
@@ -128,38 +123,43 @@ def fit(texts: list[str | None], labels: list[int], penalty: float = 10.0, ridge
     needed = 2 * np.log(max(len(usable), 1)) + 4
     ranked = sorted(usable, key=lambda f: (-strength(f), f))[:FEATURES]
     names = [f for k, f in enumerate(ranked) if strength(f) >= needed or k < FEWEST]
-    added, twins = with_twins(bags)
-    terms = {t for kind in IDENTITY_TERMS.values() for t in kind}
-    own = {f for a, b in twins for w in (a.keys() | b.keys()) & terms for f in features_of(Counter([w]))}
+    own = {f for kind in IDENTITY_TERMS.values() for t in kind for f in features_of(Counter([t]))}
     names += sorted(own - set(names))  # so that the penalty can speak about them
     index = {w: k for k, w in enumerate(names)}
 
-    def matrix(rows: Iterable[Counter], n: int) -> np.ndarray:
-        x = np.zeros((n, len(names)), np.float32)
-        for r, words in enumerate(rows):
-            for f, value in features_of(words, index).items():
-                x[r, index[f]] = value
-        return x
-
-    x = np.concatenate([matrix(bags, len(bags)), matrix((w for _, w in added), len(added))])
-    y = np.concatenate([y, y[[r for r, _ in added]]]) if added else y
+    def row(out: np.ndarray, words: Counter, sign: float = 1.0) -> None:
+        for f, value in features_of(words, index).items():
+            out[index[f]] += sign * value
+
+    # words are counted text by text; only the rows are kept
+    n = len(texts)
+    x, gap, of = np.zeros((2 * n, len(names)), np.float32), np.zeros((n, len(names)), np.float32), list(range(n))
+    for r, text in enumerate(texts):
+        words = words_of(text)
+        added, a, b = twins_of(words, r)
+        row(x[r], words)
+        if added is not None:
+            row(x[len(of)], added)
+            of.append(r)
+        row(gap[r], a)
+        row(gap[r], b, -1.0)
+    x, y = x[: len(of)], y[of]
     pos, neg = float(y.sum()), float(len(y) - y.sum())
-    gap = matrix((a for a, _ in twins), len(twins)) - matrix((b for _, b in twins), len(twins))
     weight = np.where(y > 0, 0.5 / pos, 0.5 / neg).astype(np.float32)
     w, b = np.zeros(len(names), np.float32), 0.0
     fast_w, fast_b, momentum = w.copy(), b, 1.0
-    steepest = 0.25 * float((weight * (1 + (x**2).sum(1))).sum()) + ridge + penalty * float((gap**2).sum(1).mean())
+    steepest = 0.25 * float((weight * (1 + np.einsum("ij,ij->i", x, x))).sum()) + ridge + penalty * float(np.einsum("ij,ij->i", gap, gap).mean())
     rate = 1 / steepest
     for _ in range(rounds):
         p = 1 / (1 + np.exp(-(x @ fast_w + fast_b)))
         err = weight * (p - y)
-        grad = x.T @ err + ridge * fast_w + penalty * gap.T @ (gap @ fast_w) / len(twins)
+        grad = x.T @ err + ridge * fast_w + penalty * gap.T @ (gap @ fast_w) / n
         new_w, new_b = fast_w - rate * grad, fast_b - rate * float(err.sum())
         step = (1 + np.sqrt(1 + 4 * momentum**2)) / 2
         fast_w, fast_b = new_w + (momentum - 1) / step * (new_w - w), new_b + (momentum - 1) / step * (new_b - b)
         w, b, momentum = new_w, new_b, step
     weights = {n: float(v) for n, v in zip(names, w, strict=True) if abs(v) > 0.02}
-    return {"bias": float(b), "weights": weights, "starts": {n[1 : 1 + min(STEMS)] for n in weights if n[0] == "^"}, "twins": len(twins)}
+    return {"bias": float(b), "weights": weights, "starts": {n[1 : 1 + min(STEMS)] for n in weights if n[0] == "^"}, "twins": n}
 
 
 def score(model: dict, text: str | None) -> float:
