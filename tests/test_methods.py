@@ -322,3 +322,15 @@ def test_distributed_louvain_contracts(spark):
     q = {e: graph.modularity(edges, graph.louvain(edges, dim, engine=e)).first().q for e in ("driver", "distributed")}
     print(q)
     assert q["distributed"] > q["driver"] - 0.03
+
+
+def test_sketches_keep_their_error_bounds(spark, sf):
+    from labelcode.operators import relational
+
+    sf = "/root/testdata/sf0.01"
+    exact = spark.read.parquet(f"{sf}/events.parquet").groupBy(F.to_date("ts").alias("day")).agg(F.count_distinct("user_id").alias("users"))
+    want = {r.day: r.users for r in exact.collect()}
+    got = {r.day: r.users for r in relational.QUERIES["approx_distinct"](spark, sf).collect()}
+    assert got.keys() == want.keys() and all(abs(got[d] - want[d]) <= max(2, 4 * 0.02 * want[d]) for d in want)
+    whole = spark.read.parquet(f"{sf}/events.parquet").select("user_id").distinct().count()
+    assert abs(relational.QUERIES["sketch_union"](spark, sf).first().users - whole) <= max(2, 0.06 * whole)
