@@ -206,7 +206,7 @@ def test_estimators_and_model_store(spark, tmp_path):
     df = spark.createDataFrame(rows, "ex_id long, features array<struct<i:int,v:double>>, labels array<int>").coalesce(1).cache()
     truth = df.select("ex_id", F.explode("labels").alias("label_id"))
     for kind, cls in pipeline.METHODS.items():
-        model = cls(dims=20, nBits={"label_svd": 8, "sensing": 16}.get(kind, 10), nLabels=12, k=2, maxCluster=2, steps=40, size=1, reg=1e-6).fit(df)
+        model = cls(dims=20, nBits={"label_svd": 8, "sensing": 16}.get(kind, 10), nLabels=12, k=2, maxCluster=2, steps=25, size=1, reg=1e-6).fit(df)
         got = model.transform(df)
         f1 = metrics.f1(truth, got, spark.range(12).select(F.col("id").cast("int").alias("label_id"))).first().f1
         assert got.columns == ["ex_id", "label_id", "prob"] and f1 > 0.5, (kind, f1)
@@ -334,3 +334,18 @@ def test_sketches_keep_their_error_bounds(spark, sf):
     assert got.keys() == want.keys() and all(abs(got[d] - want[d]) <= max(2, 4 * 0.02 * want[d]) for d in want)
     whole = spark.read.parquet(f"{sf}/events.parquet").select("user_id").distinct().count()
     assert abs(relational.QUERIES["sketch_union"](spark, sf).first().users - whole) <= max(2, 0.06 * whole)
+
+
+def test_features_of_sliced_batches():
+    import pyarrow as pa
+
+    rng = np.random.default_rng(0)
+    rows = [[{"i": int(i), "v": float(i) + r} for i in rng.choice(7, rng.integers(0, 4), replace=False)] if r % 11 else None for r in range(50)]
+    column = pa.array(rows, pa.list_(pa.struct([("i", pa.int32()), ("v", pa.float64())])))
+    want = np.zeros((50, 8), np.float32)
+    want[:, 7] = 1
+    for r, cells in enumerate(rows):
+        for x in cells or ():
+            want[r, x["i"]] += x["v"]
+    for a, n in ((0, 50), (13, 20), (40, 10)):
+        assert np.allclose(learners.dense_rows(*learners.cells_of(column.slice(a, n)), 7), want[a : a + n])
