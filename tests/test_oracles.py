@@ -39,6 +39,16 @@ def test_same_rows(spark, sf, con, name):
     assert sorted(tuple(map(text, r)) for r in df.collect()) == want
 
 
+def test_day_window_rounds_seconds_as_its_sql(spark, tmp_path):
+    times = ["01 10:00:00.400000", "02 10:00:00.600000", "02 10:00:01.499999", "03 10:00:00.500000", "03 10:00:01.500000", "03 10:00:02.500000", "04 10:00:01.700000", "04 10:00:02.400000"]
+    rows = ", ".join(f"({i}, 1, TIMESTAMP '2024-01-{t}', 'click', {2**i}.5::DOUBLE)" for i, t in enumerate(times))
+    c = duckdb.connect()
+    c.execute(f"CREATE TABLE events AS SELECT * FROM (VALUES {rows}) v(event_id, user_id, ts, event_type, value)")
+    c.execute(f"COPY events TO '{tmp_path}/events.parquet' (FORMAT parquet)")
+    got = entry.queries()["win_rows_range"](spark, str(tmp_path)).select("event_id", "near", "day_sum", "running")
+    assert sorted(map(tuple, got.collect())) == sorted(c.execute(SQL["win_rows_range"]).fetchall())
+
+
 def test_every_sql_binds(con):
     for name, sql in SQL.items():
         con.execute("EXPLAIN " + sql)
