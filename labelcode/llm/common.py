@@ -132,6 +132,20 @@ def mixed(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> U64(32))
 
 
+def words_of(word_bytes: np.ndarray, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Starts and ends of the words, and for each text the index of its first word (one more at the end)."""
+    marks = np.zeros(len(data) + 2, bool)
+    np.take(word_bytes, data, out=marks[1:-1])
+    starts = np.flatnonzero(marks[1:-1] & ~marks[:-2])
+    ends = np.flatnonzero(marks[1:-1] & ~marks[2:]) + 1
+    inner = np.unique(offsets[1:-1])
+    inner = inner[(inner > 0) & (inner < len(data))]
+    torn = inner[marks[inner] & marks[inner + 1]] if len(inner) else inner
+    if len(torn):  # two texts meet inside a run
+        starts, ends = np.sort(np.concatenate([starts, torn])), np.sort(np.concatenate([ends, torn]))
+    return starts, ends, np.searchsorted(starts, offsets)
+
+
 class WordHasher:
     """Finds the words of a block of texts and hashes each to 64 bits, all by array operations.
 
@@ -159,17 +173,7 @@ class WordHasher:
         self.up, self.down = powers(self.base), powers(pow(self.base, -1, 1 << 64))
 
     def words(self, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """Starts and ends of the words, and for each text the index of its first word (one more at the end)."""
-        marks = np.zeros(len(data) + 2, bool)
-        np.take(self.marks, data, out=marks[1:-1])
-        starts = np.flatnonzero(marks[1:-1] & ~marks[:-2])
-        ends = np.flatnonzero(marks[1:-1] & ~marks[2:]) + 1
-        inner = np.unique(offsets[1:-1])
-        inner = inner[(inner > 0) & (inner < len(data))]
-        torn = inner[marks[inner] & marks[inner + 1]] if len(inner) else inner
-        if len(torn):  # two texts meet inside a run
-            starts, ends = np.sort(np.concatenate([starts, torn])), np.sort(np.concatenate([ends, torn]))
-        return starts, ends, np.searchsorted(starts, offsets)
+        return words_of(self.marks, data, offsets)
 
     def hashes(self, data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
         """Of words in order."""

@@ -22,16 +22,17 @@ import re
 import struct
 import uuid
 import zlib
-from collections.abc import Iterator
+from collections.abc import Collection, Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import pyarrow.fs as pafs
 import zstandard
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import scratch_dir, written
+from .common import by_spaces, scratch_dir, text_blocks, words_of, written
 
 MAGIC = b"LCTOK1\0\0"
 TAIL = struct.Struct("<QQ8s")
@@ -39,6 +40,10 @@ END_ID = 2
 DICTIONARY_BYTES = 64 << 10
 #: Documents in the dictionary's training sample, and the most bytes of text of each.
 SAMPLE_DOCS, SAMPLE_TEXT = 400, 16 << 10
+#: Bytes of text that are encoded at a time.
+ENCODED_BYTES = 8 << 20
+#: Words whose ids are put together at a time.
+PLACED = 1 << 20
 #: Words whose ids a worker remembers.
 REMEMBERED = 1_200_000
 
@@ -63,13 +68,13 @@ class Recent(dict):
         super().__init__()
         self.most, self.older = most // 2, {}
 
-    def recall(self, keys: set) -> set:
+    def recall(self, keys: Collection) -> set:
         """Makes the known among ``keys`` current; returns the unknown."""
         new = {k for k in keys if k not in self}
         if len(self) + len(new) > self.most:
             self.older = dict(self)
             self.clear()
-            new = keys
+            new = set(keys)
         found = {k for k in new if k in self.older}
         self.update([(k, self.older[k]) for k in found])
         return new - found
@@ -86,11 +91,14 @@ class WordEncoder:
 
         self.tokenizer = Tokenizer.from_file(path)
         self.kind = np.dtype("<u4" if self.tokenizer.get_vocab_size() > 1 << 16 else "<u2")
-        self.known, self.pieces = Recent(REMEMBERED), Recent(REMEMBERED)
+        self.pieces = Recent(REMEMBERED)
+        # remembered words, their ids one after another, how many each has and in which block it was last met; first the end id, as an empty word
+        self.words, self.ids = pa.array([b""], pa.large_binary()), np.array([END_ID], self.kind)
+        self.size, self.met, self.blocks = np.ones(1, np.int64), np.zeros(1, np.int64), 0
         self.letters = byte_letters()
-        self.end = np.array([END_ID], self.kind).tobytes()
         self.code = struct.Struct("<I" if self.kind.itemsize == 4 else "<H").pack
-        self.marks = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
+        self.spaced = by_spaces()
+        self.marks = re.compile("|".join(re.escape(t.content) for t in self.tokenizer.get_added_tokens_decoder().values()) or "(?!)")
         # cutting and merging here must agree with the tokenizer on probes; if not, whole words go to it
         probes = _PROBES.split()
         self.short = self._whole(probes) == self._parted(probes)
@@ -110,22 +118,64 @@ class WordEncoder:
         get = self.pieces.__getitem__
         return [b"".join(map(get, c)) for c in cut]
 
-    def learn(self, words: list[bytes]) -> None:
-        """Encodes new words: plain ones by pieces, all others whole."""
-        text = [w.decode() for w in words]
-        plain = [self.short and _PLAIN.fullmatch(t) is not None and not any(m in t for m in self.marks) for t in text]
+    def learn(self, words: list[bytes]) -> list[bytes]:
+        """Ids of new words: plain ones by pieces, all others whole."""
+        text, out = [w.decode() for w in words], [b""] * len(words)
+        plain = [self.short and _PLAIN.fullmatch(t) is not None and self.marks.search(t) is None for t in text]
         for own, encode in ((True, self._parted), (False, self._whole)):
             for at in range(0, len(words), 20_000):
                 rows = [k for k in range(at, min(at + 20_000, len(words))) if plain[k] == own]
                 if rows:
-                    self.known.update(zip([words[k] for k in rows], encode([text[k] for k in rows]), strict=True))
-
-    def encode(self, texts: list[bytes]) -> list[bytes]:
+                    for k, ids in zip(rows, encode([text[k] for k in rows]), strict=True):
+                        out[k] = ids
+        return out
+
+    def _places(self, distinct: pa.LargeBinaryArray) -> np.ndarray:
+        """Where these words are among the remembered ones; new ones are encoded and appended."""
+        found = pc.index_in(distinct, value_set=self.words)
+        new = found.is_null()
+        at, lacking, unknown = found.fill_null(0).to_numpy().astype(np.int64), new.to_numpy(zero_copy_only=False), distinct.filter(new)
+        at[lacking] = len(self.words) + np.arange(len(unknown))
+        coded = self.learn(unknown.to_pylist())
+        self.words = pa.concat_arrays([self.words, unknown])
+        self.ids = np.concatenate([self.ids, np.frombuffer(b"".join(coded), self.kind)])
+        self.size = np.concatenate([self.size, np.fromiter(map(len, coded), np.int64, len(coded)) // self.kind.itemsize])
+        self.met = np.concatenate([self.met, np.zeros(len(coded), np.int64)])
+        self.blocks += 1
+        self.met[at] = self.blocks
+        return at
+
+    def _forget(self) -> None:
+        """Keeps the end id and the half met last."""
+        self.met[0] = self.blocks + 1
+        keep = np.sort(np.argpartition(-self.met, REMEMBERED // 2)[: REMEMBERED // 2])
+        begin, size = (np.cumsum(self.size) - self.size)[keep], self.size[keep]
+        self.ids = self.ids[np.repeat(begin - (np.cumsum(size) - size), size) + np.arange(size.sum())]
+        self.words, self.size, self.met = self.words.take(pa.array(keep)), size, self.met[keep]
+
+    def encode(self, texts: pa.Array | list[bytes]) -> list[bytes]:
         """Serialised ids of each text with the end id."""
-        split = [t.split() for t in texts]
-        self.learn(list(self.known.recall(set().union(*split))))
-        get = self.known.__getitem__
-        return [b"".join(map(get, words)) + self.end for words in split]
+        column = texts if isinstance(texts, pa.Array) else pa.array(texts, pa.large_binary())
+        return [ids for _, _, data, offsets in text_blocks(column.fill_null(b""), ENCODED_BYTES) for ids in self._block(data, offsets)]
+
+    def _block(self, data: np.ndarray, offsets: np.ndarray) -> list[bytes]:
+        """Each distinct word is looked up once; where it occurs its ids are copied."""
+        starts, ends, first = words_of(self.spaced, data, offsets)
+        at = np.concatenate([[0], np.cumsum(ends - starts)])
+        words = pa.LargeBinaryArray.from_buffers(pa.large_binary(), len(starts), [None, pa.py_buffer(at), pa.py_buffer(data[self.spaced[data]])]).dictionary_encode()
+        known = self._places(words.dictionary)
+        texts = np.arange(len(first))
+        place = np.zeros(len(starts) + len(first) - 1, np.int64)
+        place[np.arange(len(starts)) + np.repeat(texts[:-1], np.diff(first))] = known[words.indices.to_numpy()]
+        begin, many, out = np.cumsum(self.size) - self.size, self.size[place], []
+        for k in range(0, len(place), PLACED):
+            n = many[k : k + PLACED]
+            out.append(self.ids[np.repeat(begin[place[k : k + PLACED]] - (np.cumsum(n) - n), n) + np.arange(n.sum())])
+        ids = np.concatenate(out)
+        cut = np.concatenate([[0], np.cumsum(many)])[first + texts].tolist()
+        if len(self.words) > REMEMBERED:
+            self._forget()
+        return [ids[a:b].tobytes() for a, b in zip(cut, cut[1:], strict=False)]
 
 
 _ENCODERS: dict[str, WordEncoder] = {}
@@ -218,10 +268,8 @@ def _write(folder: str, tokenizer: str, held, id_type: pa.DataType):
                 fs, path = open_uri(name)
                 writer = FileWriter(fs.open_output_stream(path), held.value, coder.kind.itemsize, id_type)
             texts = batch.column(1).cast(pa.large_binary())
-            for a in range(0, len(texts), 512):
-                cut = [t.as_py() or b"" for t in texts[a : a + 512]]
-                for doc_id, ids in zip(batch.column(0)[a : a + 512].to_pylist(), coder.encode(cut), strict=True):
-                    writer.add(doc_id, ids)
+            for doc_id, ids in zip(batch.column(0).to_pylist(), coder.encode(texts), strict=True):
+                writer.add(doc_id, ids)
         if writer is not None:
             writer.close()
             yield pa.RecordBatch.from_arrays([pa.array([part], pa.int32()), pa.array([name]), pa.array([len(writer.ids)], pa.int64()), pa.array([writer.total], pa.int64())], names=["part", "file", "n_docs", "n_ids"])
