@@ -39,6 +39,8 @@ FILTER_BYTES = 32 << 20
 MOST_BROADCAST = 512 << 20
 #: Bytes of text whose probes share one pass over the parts, or travel together.
 ROUND_BYTES = 8 << 20
+#: Keys that are probed at a time.
+PROBED = 1 << 18
 #: Bytes of text that are hashed at a time.
 HASHED_BYTES = 1 << 20
 #: Tokens whose exact counts are broadcast (12 bytes each).
@@ -91,12 +93,13 @@ def at_level(keys: np.ndarray, level: np.ndarray | int) -> np.ndarray:
 def levels_found(filter_: SlicedFilter, keys: np.ndarray) -> np.ndarray:
     """The last level found of each key by repeated probes, 0 if the first is missing."""
     level = np.zeros(len(keys), np.int8)
-    live = np.arange(len(keys))
-    for k in range(1, 41):
-        live = live[filter_.has(at_level(keys[live], k))]
-        if not len(live):
-            break
-        level[live] = k
+    for at in range(0, len(keys), PROBED):
+        live = np.arange(at, min(at + PROBED, len(keys)))
+        for k in range(1, 41):
+            live = live[filter_.has(at_level(keys[live], k))]
+            if not len(live):
+                break
+            level[live] = k
     return level
 
 
@@ -311,6 +314,9 @@ def _score(held, parts: FilterParts | None, schema: pa.Schema):
         blocks, size = [], 0
         for batch in batches:
             for a, b, data, _ in text_blocks(batch.column(1), ROUND_BYTES):
+                if blocks and size + len(data) > ROUND_BYTES:  # batches end a little under it: two would be a round of twice its size
+                    yield from close(blocks)
+                    blocks, size = [], 0
                 blocks.append((pa.concat_arrays([batch.column(0).slice(a, b - a)]), *_tokens_of(hasher, batch.column(1).slice(a, b - a))))
                 size += len(data)
                 if size >= ROUND_BYTES:

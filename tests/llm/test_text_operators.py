@@ -10,11 +10,14 @@ import zlib
 
 import numpy as np
 from labelcode import _tokenizer_assets
+import pyarrow as pa
 import pyarrow.parquet as pq
 import pytest
 import sentencepiece
 import xxhash
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
+from pyspark.sql.pandas.types import to_arrow_schema
 
 from labelcode.llm import bloom, common, decontam, lm, mixing, quality, queries, sharding, simhash, suffix_dedup, token_count, token_store, toxicity
 
@@ -496,6 +499,34 @@ def test_large_filter_is_not_folded(spark, edges, docs, monkeypatch):
         assert model.parts is None and scores[0] == scores[1] == scores[2]
 
 
+def test_a_round_holds_one_batch_of_its_size(spark, monkeypatch):
+    monkeypatch.setattr(lm, "ROUND_BYTES", 1000)
+    asked = []
+
+    class Parts:
+        def levels(self, keys):
+            asked.append(len(keys))
+            return np.ones(len(keys), np.int8)
+
+    class Model:
+        tokens = vocabulary = n_slices = 1
+        known, log_probabilities = lm.Model.known, lm.Model.log_probabilities
+        keys, counts = np.zeros(0, np.uint64), np.zeros(0, np.int64)
+
+    ddl = lm._SENT.format(id_type="long")
+    batch = pa.RecordBatch.from_arrays([pa.array([1, 2]), pa.array(["a b " * 100, "c d " * 145])], names=["doc_id", "text"])
+    out = list(lm._score(type("Held", (), {"value": Model()}), Parts(), to_arrow_schema(T._parse_datatype_string(ddl)))(iter([batch] * 3)))
+    assert len(asked) == 3 and max(asked) <= 1000 and sum(b.num_rows for b in out if b["kind"][0].as_py() == lm.DOCUMENT) == 6
+
+
+def test_levels_do_not_depend_on_how_many_are_probed_at_once(monkeypatch):
+    keys = common.mixed(np.arange(5000, dtype=np.uint64))
+    filter_ = bloom.SlicedFilter.of([(0, bloom.mark_slice(lm.level_keys(keys[:3000], np.arange(1, 3001))).tobytes())], 1)
+    want = lm.levels_found(filter_, keys)
+    monkeypatch.setattr(lm, "PROBED", 700)
+    assert (lm.levels_found(filter_, keys) == want).all() and (want[:3000] >= lm.levels_of(np.arange(1, 3001))).all()
+
+
 def test_score_against_exact_counts(spark, docs):
     """The smoothed score with true counts in place of the filter's: the filter is off by its quantised levels and rare false hits alone."""
     rows = [(r.doc_id, r.text) for r in docs.collect()]
@@ -649,6 +680,19 @@ def test_words_encode_as_the_library_on_all_documents():
         assert got == want
 
 
+def test_words_are_remembered_in_arrays_and_forgotten(monkeypatch):
+    path = _tokenizer_assets.path("word_bpe_49k.json")
+    texts = pq.read_table("/root/testdata/sf0.001/documents.parquet")["text"].combine_chunks()
+    texts = pa.concat_arrays([pa.array([None, " \n", "x", "\u00e9\u00e9 \u4e2d x<|endoftext|>"], texts.type), texts])
+    want = token_store.WordEncoder(path).encode([(t or "").encode() for t in texts.to_pylist()])
+    monkeypatch.setattr(token_store, "ENCODED_BYTES", 20_000)
+    monkeypatch.setattr(token_store, "PLACED", 100)
+    monkeypatch.setattr(token_store, "REMEMBERED", 2000)
+    small = token_store.WordEncoder(path)
+    assert small.encode(texts.cast(pa.large_binary())) == want and small.blocks > 5
+    assert len(small.words) == len(small.size) == len(small.met) <= 2000 and small.size.sum() == len(small.ids)
+
+
 # ---- 10 ----
 def test_token_counts(spark, edges, empty):
     path = _tokenizer_assets.path("piece_bpe_32k.model")
