@@ -49,6 +49,13 @@ def test_day_window_rounds_seconds_as_its_sql(spark, tmp_path):
     assert sorted(map(tuple, got.collect())) == sorted(c.execute(SQL["win_rows_range"]).fetchall())
 
 
+@pytest.mark.parametrize("name", "cost_model cross_flip_grid cte_recursive figure2_codebook fp_theory w_planted".split())
+def test_made_data_comes_from_a_table(spark, sf, con, name):
+    with pytest.raises(duckdb.CatalogException):
+        duckdb.connect().execute(SQL[name])
+    test_same_rows(spark, sf, con, name)
+
+
 def test_every_sql_binds(con):
     for name, sql in SQL.items():
         con.execute("EXPLAIN " + sql)
