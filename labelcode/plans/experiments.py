@@ -117,6 +117,18 @@ def robustness_curve(spark: SparkSession, d: str, rates: tuple[float, ...] = (0.
     s = catalog.Setting(spark, d)
     y, dim, n, n_labels = written(s.y), written(s.dim), s.count("examples"), s.count("labels")
     cb, n_bits = written(s.codebook()), s.n_bits
+    if n_labels <= selection.MOST_DENSE and cb.select("label_id").distinct().count() == cb.select("label_id", "cluster_id").distinct().count():
+        coded = {"": cb.select("label_id", "cluster_id", "bit")} | {f"random_k{k}": codes.random_hash(dim, n_bits, k).select("label_id", "bit") for k in ks}
+        got = selection.flipped_losses(y, coded, list(rates), n_labels, n_bits)
+        name = F.when(F.col("method") != "", F.col("method")).when(F.col("strict"), "strict").otherwise("expected")
+        return got.select(name.alias("method"), "rate", F.round(100 * (F.col("units") / F.when(F.col("method") == "", 2).otherwise(1)) / (n * n_labels), 6).alias("hl"))
+    return _robustness_by_joins(y, dim, cb, n_bits, rates, ks, n, n_labels)
+
+
+def _robustness_by_joins(y: DataFrame, dim: DataFrame, cb: DataFrame, n_bits: int, rates: tuple[float, ...], ks: tuple[int, ...], n: int, n_labels: int) -> DataFrame:
+    """As ``robustness_curve``, for any number of labels."""
+    from ..operators import codes
+
     out = []
     hl = lambda yh: metrics.hamming_labels(y, yh, n, n_labels)
     for rate in rates:

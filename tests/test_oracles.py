@@ -56,6 +56,19 @@ def test_made_data_comes_from_a_table(spark, sf, con, name):
     test_same_rows(spark, sf, con, name)
 
 
+def test_flipped_losses_are_those_of_the_joins(spark, sf, con, monkeypatch):
+    from labelcode.operators import decode, selection
+    from labelcode.plans import experiments
+
+    with monkeypatch.context() as m:  # a draw is hashed once: no join over bits is made
+        m.setattr(decode, "flipped", None)
+        got = sorted(map(tuple, entry.queries()["choose_k"](spark, sf).collect()))
+        curve = sorted(map(tuple, experiments.robustness_curve(spark, sf, (0.0, 0.05), (2,)).collect()))
+    assert got == sorted(con.execute(SQL["choose_k"]).fetchall())
+    monkeypatch.setattr(selection, "MOST_DENSE", 0)
+    assert curve == sorted(map(tuple, experiments.robustness_curve(spark, sf, (0.0, 0.05), (2,)).collect())) and len(curve) == 6
+
+
 def test_every_sql_binds(con):
     for name, sql in SQL.items():
         con.execute("EXPLAIN " + sql)
