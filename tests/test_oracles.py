@@ -69,6 +69,17 @@ def test_flipped_losses_are_those_of_the_joins(spark, sf, con, monkeypatch):
     assert curve == sorted(map(tuple, experiments.robustness_curve(spark, sf, (0.0, 0.05), (2,)).collect())) and len(curve) == 6
 
 
+def test_draws_are_hashed_column_wise_as_by_the_library():
+    import pyarrow as pa
+
+    from labelcode.functions.hashing import draw_local, draws_local
+
+    ids = pa.array([*map(str, (0, 7, 12, 999, 9035999, -5, 10**15)), "x" * 31, "\u00e9" * 15, "y" * 60, ""])
+    ends = [str(b) for b in range(0, 101, 7)]
+    want = [[draw_local("flip", 0, i, b) for b in ends] for i in ids.to_pylist()]
+    assert draws_local("flip:0", ids, ends).tolist() == want and draws_local("flip:0", ids.slice(3, 6), ends).tolist() == want[3:9]
+
+
 def test_every_sql_binds(con):
     for name, sql in SQL.items():
         con.execute("EXPLAIN " + sql)
