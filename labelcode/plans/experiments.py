@@ -115,8 +115,8 @@ def robustness_curve(spark: SparkSession, d: str, rates: tuple[float, ...] = (0.
     from ..operators import codes
 
     s = catalog.Setting(spark, d)
-    y, dim, n, n_labels = written(s.y), written(s.dim), s.count("examples"), s.count("labels")
-    cb, n_bits = written(s.codebook()), s.n_bits
+    y, dim, n, n_labels = s.y, s.dim, s.count("examples"), s.count("labels")
+    cb, n_bits = s.codebook(), s.n_bits
     if n_labels <= selection.MOST_DENSE and cb.select("label_id").distinct().count() == cb.select("label_id", "cluster_id").distinct().count():
         coded = {"": cb.select("label_id", "cluster_id", "bit")} | {f"random_k{k}": codes.random_hash(dim, n_bits, k).select("label_id", "bit") for k in ks}
         got = selection.flipped_losses(y, coded, list(rates), n_labels, n_bits)

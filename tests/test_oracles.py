@@ -80,6 +80,13 @@ def test_draws_are_hashed_column_wise_as_by_the_library():
     assert draws_local("flip:0", ids, ends).tolist() == want and draws_local("flip:0", ids.slice(3, 6), ends).tolist() == want[3:9]
 
 
+def test_robustness_reads_the_relation_as_it_is_written(spark, sf, monkeypatch):
+    from labelcode.plans import experiments
+
+    monkeypatch.setattr(experiments, "written", None)  # the setting has written all tables already
+    assert experiments.robustness_curve(spark, sf, (0.05,), (2,)).count() == 3
+
+
 def test_every_sql_binds(con):
     for name, sql in SQL.items():
         con.execute("EXPLAIN " + sql)
