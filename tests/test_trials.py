@@ -126,6 +126,21 @@ def test_fit_reaches_the_optimum_in_the_span():
         assert np.allclose((np.hstack([x[75:], np.ones((15, 1))]) @ primal)[:, :3], scores[0][:, :3], atol=2e-2)
 
 
+def test_inner_products_are_those_of_the_matrix(spark, monkeypatch):
+    rng = np.random.default_rng(0)
+    x = rng.random((12, 40)) * (rng.random((12, 40)) < rng.random(40))
+    rows, dims = np.nonzero(x)
+    for few in (0, 3, 64):
+        monkeypatch.setattr(trials, "FEW", few)
+        got = np.zeros((12, 12), np.float32)
+        trials.add_products(got, rows, dims, x[rows, dims])
+        assert np.allclose(got, x @ x.T, atol=1e-5)
+    monkeypatch.undo()
+    ids = rng.permutation(12) * 7
+    cells = spark.createDataFrame([(int(ids[r]), int(i), float(x[r, i])) for r, i in zip(rows, dims, strict=True)], "ex_id long, i long, v double")
+    assert np.allclose(trials.inner_products(cells, ids), x @ x.T, atol=1e-5)
+
+
 def test_measures_and_paired_test():
     y = np.array([[1, 0, 1], [0, 1, 0]], float)
     p = np.array([[0.5, 0, 1], [0, 0, 1]], float)
