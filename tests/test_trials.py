@@ -141,6 +141,20 @@ def test_inner_products_are_those_of_the_matrix(spark, monkeypatch):
     assert np.allclose(trials.inner_products(cells, ids), x @ x.T, atol=1e-5)
 
 
+def test_bits_that_never_change_are_not_fitted_and_fits_are_used_again(monkeypatch):
+    rng = np.random.default_rng(1)
+    data = trials.Data("t", np.arange(60), rng.random((60, 8)).astype(np.float32), False, [np.array([0])] * 60, ["a"])
+    span = trials.Span(data, np.arange(40), [np.arange(40, 60), np.arange(0)])
+    t = (rng.random((40, 5)) < 0.4).astype(np.float32)
+    t[:, 1], t[:, 3], tv = 0, 1, (rng.random((20, 5)) < 0.4).astype(np.float32)
+    known, fitted, fit = trials.fit_grid(span, t, (1e-2, 1e-3)), [], trials.fit_logistic
+    assert (known[1e-2][-1, 1], known[1e-2][-1, 3]) == (-30, 30) and np.allclose(known[1e-3], fit(span.train, span.squares, t, np.full(5, 1e-3)), atol=1e-4)
+    want = trials.fit_bits(span, t, tv, (0.1, 1e-2, 1e-3))
+    monkeypatch.setattr(trials, "fit_logistic", lambda z, s, t_, regs, *a: (fitted.append(len(regs)), fit(z, s, t_, regs, *a))[1])
+    got = trials.fit_bits(span, t, tv, (0.1, 1e-2, 1e-3), known)
+    assert sum(fitted) == 3 + 2 and all(np.allclose(a, b, atol=1e-4) for a, b in zip(got, want, strict=True))
+
+
 def test_measures_and_paired_test():
     y = np.array([[1, 0, 1], [0, 1, 0]], float)
     p = np.array([[0.5, 0, 1], [0, 0, 1]], float)
