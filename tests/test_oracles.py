@@ -56,6 +56,10 @@ def test_made_data_comes_from_a_table(spark, sf, con, name):
     test_same_rows(spark, sf, con, name)
 
 
+def test_relative_gap_comes_from_a_table(spark, sf, con):
+    test_made_data_comes_from_a_table(spark, sf, con, "relative_gap")
+
+
 def test_flipped_losses_are_those_of_the_joins(spark, sf, con, monkeypatch):
     from labelcode.operators import decode, selection
     from labelcode.plans import experiments
