@@ -1,5 +1,7 @@
 """Queries against their SQL on the smallest tables, through DuckDB; every SQL text at least parses and binds."""
 
+import math
+
 import duckdb
 import numpy as np
 import pytest
@@ -60,6 +62,12 @@ def test_relative_gap_comes_from_a_table(spark, sf, con):
     test_made_data_comes_from_a_table(spark, sf, con, "relative_gap")
 
 
+def test_recursion_makes_the_whole_binomial_table(spark, sf, con):
+    m = int(con.execute("SELECT max(l_quantity) FROM lineitem").fetchone()[0])
+    want = [(n, k, math.comb(n, k)) for n in range(1, m + 1) for k in range(n + 1)]
+    assert sorted(map(tuple, entry.queries()["cte_recursive"](spark, sf).collect())) == want == sorted(con.execute(SQL["cte_recursive"]).fetchall())
+
+
 def test_flipped_losses_are_those_of_the_joins(spark, sf, con, monkeypatch):
     from labelcode.operators import decode, selection
     from labelcode.plans import experiments
