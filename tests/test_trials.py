@@ -1,6 +1,9 @@
 """The matrices of the comparisons against the engine's operators, and the behaviour that the comparisons show."""
 
+import itertools
+
 import numpy as np
+import pandas as pd
 from pyspark.sql import functions as F
 
 from labelcode.operators import baselines, catalog, codes, decode, graph, labelsets, selection
@@ -141,6 +144,42 @@ def test_inner_products_are_those_of_the_matrix(spark, monkeypatch):
     assert np.allclose(trials.inner_products(cells, ids), x @ x.T, atol=1e-5)
 
 
+def test_inner_products_are_the_same_by_any_number_of_tasks(spark, monkeypatch):
+    rng = np.random.default_rng(2)
+    x = rng.random((12, 40)) * (rng.random((12, 40)) < rng.random(40))
+    rows, dims = np.nonzero(x)
+    cells = written(spark.createDataFrame([(int(r), int(i), float(x[r, i])) for r, i in zip(rows, dims, strict=True)], "ex_id long, i long, v double"))
+    monkeypatch.setattr(trials, "FEW", 3)
+    for products in (1, 40):  # more tasks than examples; tasks of one or two examples
+        monkeypatch.setattr(trials, "PRODUCTS", products)
+        assert np.allclose(trials.inner_products(cells, np.arange(12)), x @ x.T, atol=1e-5)
+
+
+def whole(spark, folder, monkeypatch, name, n=4100):
+    """The query ``name`` on ``n`` texts, more than MOST_EXAMPLES: what its trials hold, against brute force."""
+    rng = np.random.default_rng(0)
+    words = np.array(["".join(w) for w in itertools.product("bcdf", "aeio", "klmn", "aeio", "rst")])
+    texts = [words[rng.choice(len(words), rng.integers(2, 6), replace=False)] for _ in range(n)]
+    spark.createDataFrame(pd.DataFrame({"doc_id": range(n), "text": [" ".join(t) for t in texts]})).write.parquet(f"{folder}/documents.parquet")
+    held = []
+    with monkeypatch.context() as m:
+        m.setattr(trials, "run", lambda spark, data, work: held.append((data, work)))
+        m.setattr(trials, "summary", lambda spark, report: None)
+        trials.QUERIES[name](spark, str(folder))
+    [(data, work)] = held
+    tf = np.array([np.isin(words, t) for t in texts], float)
+    weight = tf * np.log(n / tf.sum(0))
+    weight /= np.linalg.norm(weight, axis=1, keepdims=True)
+    assert data.ids.tolist() == list(range(n)) and data.is_gram and np.allclose(data.x, weight @ weight.T, atol=1e-4)
+    assert all(sum(map(len, trials.split_of(data.ids, r).values())) == n for r in range(2)) and {r for r, _ in work} == set(range(10))
+    return texts, data
+
+
+def test_table_keywords_1000_takes_all_examples(spark, tmp_path, monkeypatch):
+    texts, data = whole(spark, tmp_path, monkeypatch, "table_keywords_1000")
+    assert all(len(s) == min(3, len(t)) and {data.labels[l] for l in s} <= set(t) for s, t in zip(data.sets, texts, strict=True))
+
+
 def test_bits_that_never_change_are_not_fitted_and_fits_are_used_again(monkeypatch):
     rng = np.random.default_rng(1)
     data = trials.Data("t", np.arange(60), rng.random((60, 8)).astype(np.float32), False, [np.array([0])] * 60, ["a"])
