@@ -180,6 +180,11 @@ def test_table_keywords_1000_takes_all_examples(spark, tmp_path, monkeypatch):
     assert all(len(s) == min(3, len(t)) and {data.labels[l] for l in s} <= set(t) for s, t in zip(data.sets, texts, strict=True))
 
 
+def test_table_topic_takes_all_examples(spark, tmp_path, monkeypatch):
+    texts, data = whole(spark, tmp_path, monkeypatch, "table_topic")
+    assert all(1 <= len(s) <= 2 and {data.labels[l] for l in s} <= set(t) for s, t in zip(data.sets, texts, strict=True))
+
+
 def test_bits_that_never_change_are_not_fitted_and_fits_are_used_again(monkeypatch):
     rng = np.random.default_rng(1)
     data = trials.Data("t", np.arange(60), rng.random((60, 8)).astype(np.float32), False, [np.array([0])] * 60, ["a"])
